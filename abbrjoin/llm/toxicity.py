@@ -64,13 +64,20 @@ def _sigmoid(z: np.ndarray) -> np.ndarray:
     return 1 / (1 + np.exp(-np.clip(z, -30, 30)))
 
 
-def train(positive: list[np.ndarray], unlabelled: list[np.ndarray], prior: float, bits: int = BITS, steps: int = 300, rate: float = 0.05, decay: float = 2e-4, least: int = 5, floor: float = 0.0) -> Model:
-    """Adam on the non-negative risk with the logistic loss; words in fewer than ``least`` of the sampled rows have no weight."""
+def train(positive: list[np.ndarray], unlabelled: list[np.ndarray], prior: float, bits: int = BITS, steps: int = 400, rate: float = 0.05, decay: float = 5e-5, share: float = 0.02, clear: float = 5.0, floor: float = 0.0) -> Model:
+    """Adam on the non-negative risk with the logistic loss.
+
+    Only words that set the positives apart have a weight: in ``share`` of them or more, and more frequent there than in
+    unlabelled texts by ``clear`` standard errors. Rare words would let a sample of some hundred positives be learnt by heart.
+    """
     rows = positive + unlabelled
-    seen = np.bincount(np.concatenate([np.zeros(0, np.int64), *rows]).astype(np.int64), minlength=1 << bits)
     if not positive or not unlabelled:
         return Model(np.zeros(1 << bits, np.float32), -30.0, prior)
-    use = np.flatnonzero(seen >= least)
+    here, there = (np.bincount(np.concatenate([np.zeros(0, np.int64), *x]).astype(np.int64), minlength=1 << bits) for x in (positive, unlabelled))
+    rate_p, rate_u = here / len(positive), there / len(unlabelled)
+    pooled = (here + there) / len(rows)
+    error = np.sqrt(np.maximum(pooled * (1 - pooled), 1e-12) * (1 / len(positive) + 1 / len(unlabelled)))
+    use = np.flatnonzero((here >= max(3, share * len(positive))) & (rate_p - rate_u >= clear * error))
     at = np.full(1 << bits, -1)
     at[use] = np.arange(len(use))
     own = [x[x >= 0] for x in (at[r] for r in rows)]
@@ -124,10 +131,13 @@ def score(docs: DataFrame, model: Model) -> DataFrame:
     def over(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         weights, intercept = held.value
         for batch in batches:
-            row, word = word_features(*K.text_buffer(batch.column("text")))
-            weighed = weights[word] != 0
-            key = np.unique((row[weighed] << 32) | word[weighed])
-            total = np.bincount(key >> 32, weights=weights[key & 0xFFFFFFFF], minlength=batch.num_rows)
+            data, offsets = K.text_buffer(batch.column("text"))
+            total = np.zeros(batch.num_rows)
+            for a, b in K.chunks(offsets):
+                row, word = word_features(data[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a])
+                weighed = weights[word] != 0
+                key = np.unique((row[weighed] << 32) | word[weighed])
+                total[a:b] = np.bincount(key >> 32, weights=weights[key & 0xFFFFFFFF], minlength=b - a)
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(_sigmoid(total + intercept))], names=["doc_id", "score"])
 
     return K.clean_ids(docs, "doc_id", "text").mapInArrow(over, "doc_id long, score double")
