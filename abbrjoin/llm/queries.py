@@ -31,6 +31,13 @@ def op3_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(table(spark, sf_dir, "documents"))
 
 
+def op4_pseudo_likelihood(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from abbrjoin.llm.pseudo_likelihood import fit, score
+
+    docs = table(spark, sf_dir, "documents")
+    return score(docs, fit(docs))
+
+
 def op5_best_two_fit(spark: SparkSession, sf_dir: str) -> DataFrame:
     from abbrjoin.llm.packing import pack
 
@@ -79,6 +86,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_suffix_dedup": op1_suffix_dedup,
     "op2_decontaminate": op2_decontaminate,
     "op3_ngram_join": op3_ngram_join,
+    "op4_pseudo_likelihood": op4_pseudo_likelihood,
     "op5_best_two_fit": op5_best_two_fit,
     "op6_toxicity": op6_toxicity,
     "op7_fingerprints": op7_fingerprints,
