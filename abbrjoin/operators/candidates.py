@@ -38,7 +38,7 @@ def prefix(sig_pf: DataFrame) -> DataFrame:
 def salted(sig_a: DataFrame, sig_b: DataFrame, salts: int = 16) -> DataFrame:
     """derive_id, plain_id by a salted join: a hot token's list is dealt into parts, the shorter side is copied to each."""
     a = sig_a.select(F.col("str_id").alias("derive_id"), "tok", F.pmod(F.xxhash64("str_id"), F.lit(salts)).alias("salt"))
-    b = sig_b.select(F.col("str_id").alias("plain_id"), "tok", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))).cast("long").alias("salt"))
+    b = sig_b.select(F.col("str_id").alias("plain_id"), "tok", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(salts - 1).cast("long"))).alias("salt"))
     return a.join(b, ["tok", "salt"]).filter("derive_id <> plain_id").select("derive_id", "plain_id").distinct()
 
 

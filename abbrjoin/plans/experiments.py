@@ -113,13 +113,13 @@ def dictionary_profile(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def _bench_strings(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
     strings = cut(V.catalog(spark, sf_dir))
-    return strings, cut(refine.apply(learn.trie(strings, 0, **LEARNING), ("vowel_consonant", "no_self_token")))
+    return strings, cut(refine.apply(learn.trie(strings, 0, **LEARNING), PATTERNS))
 
 
-def signature_time(spark: SparkSession, sf_dir: str, thetas: tuple[str, ...] = THETAS, percent: int = 5) -> DataFrame:
-    """algo, theta, seconds of the signature step over a fixed share of the catalog and a dense learned dictionary."""
+def signature_time(spark: SparkSession, sf_dir: str, thetas: tuple[str, ...] = THETAS) -> DataFrame:
+    """algo, theta, seconds of the signature step over the catalog and its learned dictionary."""
     strings, rules = _bench_strings(spark, sf_dir)
-    prepared = cut(applicable.prepare(metrics.part(strings, "str_id", percent), rules))
+    prepared = cut(applicable.prepare(strings, rules))
     metrics.timed(signatures.union_sig(prepared, thetas[0], "dp_compressed"))  # workers start
     rows = [(algo, t, metrics.timed(signatures.union_sig(prepared, t, algo, "sequence"))) for algo in ("dp", "dp_compressed") for t in thetas]
     return _rows(spark, rows, "algo string, theta string, seconds double")
@@ -139,10 +139,10 @@ def candidate_counts(spark: SparkSession, sf_dir: str, thetas: tuple[str, ...] =
     return _union(out)
 
 
-def verification_time(spark: SparkSession, sf_dir: str, theta: str = "0.7", percent: int = 10) -> DataFrame:
-    """method, candidates, mean seconds a pair, over the pairs of a fixed share of the catalog."""
+def verification_time(spark: SparkSession, sf_dir: str, theta: str = "0.7") -> DataFrame:
+    """method, candidates, mean seconds a pair, over the candidates of the whole catalog."""
     strings, rules = _bench_strings(spark, sf_dir)
-    prepared = cut(applicable.prepare(metrics.part(strings, "str_id", percent), rules))
+    prepared = cut(applicable.prepare(strings, rules))
     ways = cut(join.directed_candidates(prepared, prepared, ratio(theta)))
     out = []
     for method, got in (("osd", verify.greedily(ways, prepared)), ("expand_both", verify.expand_both(ways, prepared))):
