@@ -30,7 +30,7 @@ from abbrjoin.llm import kernels as K
 
 MATCH, GRAM = 50, 16
 #: Documents' shards for each shuffle partition: a shard is held in memory by one task.
-SHARDS_A_PARTITION = 4
+SHARDS_A_PARTITION = 2
 ENTRY = np.dtype([("h1", "<u4"), ("h2", "<u2"), ("c", "<u4"), ("doc", "<i8"), ("copy", "<u4"), ("home", "<u4"), ("at", "<u4"), ("n", "u1")])
 MARK = np.dtype([("doc", "<i8"), ("copy", "<u4"), ("at", "<u4"), ("n", "<u4"), ("key", "<u4")])
 PLACE = np.dtype([("doc", "<i8"), ("copy", "<u4"), ("home", "<u4"), ("at", "<u4"), ("n", "u1")])
@@ -142,20 +142,37 @@ def _pieces(offsets: np.ndarray, match: int) -> Iterator[tuple[int, int, int, in
                 yield a, b, x, min(hi, x + K.CHUNK_BYTES + match - 1)
 
 
-def _entries(table: pa.Table, shards: int, match: int, gram: int) -> pa.Table:
-    home = table.column("shard")[0].as_py() if len(table) else 0
-    _, ids, copy, data, offsets = _sorted_rows(table)
+def _entries(ids: np.ndarray, copy: np.ndarray, home: np.ndarray, data: np.ndarray, offsets: np.ndarray, shards: int, match: int, gram: int) -> pa.RecordBatch:
+    """The anchors of some rows, for the anchors' shards."""
     parts = []
     for a, b, lo, hi in _pieces(offsets, match):
         own = np.clip(offsets[a : b + 1], lo, hi) - lo
         row, first, count, h, c = window_anchors(data[lo:hi], own, match, gram)
         out = np.empty(len(row), ENTRY)
         out["h1"], out["h2"] = h >> np.uint64(32), (h >> np.uint64(16)) & np.uint64(0xFFFF)
-        out["c"], out["doc"], out["copy"], out["home"], out["n"] = c, ids[row + a], copy[row + a], home, count
+        out["c"], out["doc"], out["copy"], out["home"], out["n"] = c, ids[row + a], copy[row + a], home[row + a], count
         out["at"] = first + lo - offsets[row + a]
         parts.append(out)
     found = np.concatenate(parts) if parts else np.zeros(0, ENTRY)
-    return pa.Table.from_batches([K.blocks((found["h1"] % np.uint32(shards)).astype(np.int64), found)])
+    return K.blocks((found["h1"] % np.uint32(shards)).astype(np.int64), found)
+
+
+def _entries_of_batches(shards: int, match: int, gram: int):
+    """For ids that no other row has: rows as they are scanned."""
+
+    def over(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            ids = K.ids_of(batch.column("doc_id"))
+            data, offsets = K.text_buffer(batch.column("text"))
+            yield _entries(ids, np.zeros(len(ids), np.int64), batch.column("shard").to_numpy(), data, offsets, shards, match, gram)
+
+    return over
+
+
+def _entries_of_shard(table: pa.Table, shards: int, match: int, gram: int) -> pa.Table:
+    """For ids that several rows have: they are in one shard, where they are numbered."""
+    table, ids, copy, data, offsets = _sorted_rows(table)
+    return pa.Table.from_batches([_entries(ids, copy, table.column("shard").to_numpy(), data, offsets, shards, match, gram)])
 
 
 def _repeated(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -244,7 +261,7 @@ def _factored(batches: Iterator[pa.RecordBatch], match: int) -> Iterator[pa.Reco
 
 
 def _removed(table: pa.Table, marks: pa.Table, match: int, schema: pa.Schema) -> pa.Table:
-    """Rows with their removed spans and what is left."""
+    """Rows with their removed spans and what is left, as bytes or, less characters cut in two, as text."""
     if not len(table):
         return schema.empty_table()
     table, ids, copy, data, offsets = _sorted_rows(table)
@@ -268,14 +285,19 @@ def _removed(table: pa.Table, marks: pa.Table, match: int, schema: pa.Schema) ->
         "spans": pa.ListArray.from_arrays(pa.array(np.searchsorted(row, np.arange(len(ids) + 1)).astype(np.int32)), spans),
         "kept": pa.LargeBinaryArray.from_buffers(pa.large_binary(), len(ids), [None, pa.py_buffer(kept.astype(np.int64).tobytes()), pa.py_buffer(data[~gone].tobytes())]),
     }
+    if "kept_text" in schema.names:
+        left, view = kept.tolist(), memoryview(data[~gone]).tobytes()
+        columns["kept_text"] = pa.array([view[a:b].decode("utf-8", "ignore") for a, b in zip(left[:-1], left[1:], strict=True)], pa.large_string())
     if "carried" in schema.names:
         columns["carried"] = table.column("carried")
     return pa.table([columns[k].cast(schema.field(k).type) for k in schema.names], schema=schema)
 
 
-def dedup(docs: DataFrame, match: int = MATCH, gram: int = GRAM, carry: tuple[str, ...] = ()) -> DataFrame:
+def dedup(docs: DataFrame, match: int = MATCH, gram: int = GRAM, carry: tuple[str, ...] = (), as_text: bool = False) -> DataFrame:
     """doc_id, n_bytes, n_removed, spans (array of start and end in bytes), kept (binary); with carry, also a struct of those columns as they came.
 
+    as_text: kept_text (string) in place of kept; a character of which only some bytes are left goes.
+
     docs: doc_id (integer), text (string). An empty table gives no rows.
     """
     spark = docs.sparkSession
@@ -284,13 +306,17 @@ def dedup(docs: DataFrame, match: int = MATCH, gram: int = GRAM, carry: tuple[st
     own = K.clean_ids(docs, "doc_id", "text") if not carry else docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string"), F.struct(*[F.col(f"`{c}`") for c in carry]).alias("carried"))
     own = own.withColumn("shard", F.pmod(F.xxhash64("doc_id"), F.lit(homes)).cast("int"))
     plain = own.drop("carried")
-    entries = plain.groupBy("shard").applyInArrow(lambda t: _entries(t, shards, match, gram), "shard int, payload binary")
+    block = "shard int, payload binary"
+    if plain.groupBy("doc_id").count().filter("count > 1").limit(1).count():
+        entries = plain.groupBy("shard").applyInArrow(lambda t: _entries_of_shard(t, shards, match, gram), block)
+    else:
+        entries = plain.mapInArrow(_entries_of_batches(shards, match, gram), block)
     marks = K.cut(K.to_shards(entries, shards).mapInArrow(_repeated, "shard int, kind int, payload binary"))
     around = plain.groupBy("shard").cogroup(marks.filter("kind = 1").groupBy("shard")).applyInArrow(lambda t, m: _surroundings(t, m, shards, match), "shard int, head binary, payload binary")
     factored = K.to_shards(around, shards).mapInArrow(lambda b: _factored(b, match), "shard int, kind int, payload binary")
     every = marks.filter("kind = 0").unionByName(factored)
-    out = "doc_id long, n_bytes long, n_removed long, spans array<struct<start: long, end: long>>, kept binary"
-    fields = [("doc_id", pa.int64()), ("n_bytes", pa.int64()), ("n_removed", pa.int64()), ("spans", pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())]))), ("kept", pa.binary())]
+    out = "doc_id long, n_bytes long, n_removed long, spans array<struct<start: long, end: long>>, " + ("kept_text string" if as_text else "kept binary")
+    fields = [("doc_id", pa.int64()), ("n_bytes", pa.int64()), ("n_removed", pa.int64()), ("spans", pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())]))), ("kept_text", pa.string()) if as_text else ("kept", pa.binary())]
     if carry:
         from pyspark.sql.pandas.types import to_arrow_type
 
