@@ -33,6 +33,8 @@ WORDS = 5
 NUM, DEN = 3, 4
 #: A token with this many sets in a batch is passed on without asking the shard that counts it.
 LOCAL_HOT = 8
+#: Tokens that a task holds before it passes them on.
+TOKENS_AT_ONCE = 1_200_000
 #: Tokens of at least this many remaining sets are frequent; the most frequent ones are broadcast, at most this many.
 FREQUENT, MOST_FREQUENT = 256, 200_000
 #: (least n, first n beyond, classes): neighbouring ranges overlap so that any two similar sets share one.
@@ -108,51 +110,62 @@ def _bucket(row: np.ndarray, shards: int) -> np.ndarray:
     return (K.mix(row.astype(np.uint64)) % np.uint64(shards)).astype(np.int64)
 
 
+def _told(part: list[tuple[int, np.ndarray, np.ndarray]], running: int, shards: int) -> Iterator[pa.RecordBatch]:
+    """The blocks of some chunks of rows, each (number of rows, row, token), numbered from running."""
+    heads, rows, toks, at = [], [], [], running
+    for count, row, tok in part:
+        n, s1, s2 = signatures(row, tok, count)
+        head = np.empty(count, HEAD)
+        head["row"], head["s1"], head["s2"], head["n"] = at + np.arange(count), s1, s2, n
+        heads.append(head)
+        rows.append(row + (at - running))
+        toks.append(tok)
+        at += count
+    head, row, tok = np.concatenate(heads), np.concatenate(rows), np.concatenate(toks)
+    _, first = np.unique(head[["s1", "s2"]], return_index=True)  # of equal sets the first speaks
+    speaks = np.zeros(len(head), dtype=bool)
+    speaks[first] = True
+    speaks &= head["n"] > 0
+    use = speaks[row]
+    row, tok = row[use], tok[use]
+    order = np.argsort(tok, kind="stable")
+    new = K.starts_of(tok[order])
+    count = np.diff(np.append(new, len(order)))
+    times = np.empty(len(order), np.int64)
+    times[order] = np.repeat(count, count)
+    hot = times >= LOCAL_HOT
+    asks = ~hot
+    asks[order[new]] = True
+    times[~hot] = 1
+    shard, low = _short(tok, shards)
+    ask = np.empty(int(asks.sum()), TOKEN)
+    ask["tok"] = np.ascontiguousarray(low[asks].view(np.uint8).reshape(-1, 8)[:, :6]).view("V6").reshape(-1)
+    ask["row"], ask["count"] = row[asks] + running, times[asks]
+    yield K.blocks(shard[asks], ask, kind=0)
+    if hot.any():
+        held = np.empty(int(hot.sum()), HELD)
+        held["tok"], held["row"] = (shard[hot] << 48) | low[hot].astype(np.int64), row[hot] + running
+        yield K.blocks(_bucket(held["row"], shards), held, kind=1)
+    yield K.blocks(_bucket(head["row"][speaks], shards), head[speaks], kind=2)
+
+
 def _tokens(shards: int):
     """kind 0: tokens for the shards that count them; 1: tokens known to be shared; 2: the sets' sizes and hashes."""
 
     def over(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
 
-        running = TaskContext.get().partitionId() << 36
+        running, part, tokens = TaskContext.get().partitionId() << 36, [], 0
         for batch in batches:
-            rows, toks, heads = [], [], []
             for a, b, row, tok in _chunked(batch):
-                n, s1, s2 = signatures(row, tok, b - a)
-                head = np.empty(b - a, HEAD)
-                head["row"], head["s1"], head["s2"], head["n"] = running + np.arange(a, b), s1, s2, n
-                heads.append(head)
-                rows.append(row + a)
-                toks.append(tok)
-            if not heads:
-                continue
-            head, row, tok = np.concatenate(heads), np.concatenate(rows), np.concatenate(toks)
-            _, first = np.unique(head[["s1", "s2"]], return_index=True)  # of equal sets in the batch the first speaks
-            speaks = np.zeros(len(head), dtype=bool)
-            speaks[first] = True
-            speaks &= head["n"] > 0
-            use = speaks[row]
-            row, tok = row[use], tok[use]
-            order = np.argsort(tok, kind="stable")
-            new = K.starts_of(tok[order])
-            count = np.diff(np.append(new, len(order)))
-            times = np.empty(len(order), np.int64)
-            times[order] = np.repeat(count, count)
-            asks = times < LOCAL_HOT
-            asks[order[new]] = True
-            times[times < LOCAL_HOT] = 1
-            shard, low = _short(tok, shards)
-            ask = np.empty(int(asks.sum()), TOKEN)
-            ask["tok"] = np.ascontiguousarray(low[asks].view(np.uint8).reshape(-1, 8)[:, :6]).view("V6").reshape(-1)
-            ask["row"], ask["count"] = row[asks] + running, times[asks]
-            yield K.blocks(shard[asks], ask, kind=0)
-            hot = times >= LOCAL_HOT
-            if hot.any():
-                held = np.empty(int(hot.sum()), HELD)
-                held["tok"], held["row"] = (shard[hot] << 48) | low[hot].astype(np.int64), row[hot] + running
-                yield K.blocks(_bucket(held["row"], shards), held, kind=1)
-            yield K.blocks(_bucket(head["row"][speaks], shards), head[speaks], kind=2)
-            running += len(head)
+                part.append((b - a, row, tok))
+                tokens += len(tok)
+                if tokens >= TOKENS_AT_ONCE:
+                    yield from _told(part, running, shards)
+                    running += sum(n for n, _, _ in part)
+                    part, tokens = [], 0
+        if part:
+            yield from _told(part, running, shards)
 
     return over
 
