@@ -73,7 +73,7 @@ def parts(f: str, a: frozenset[str] | set[str], b: frozenset[str] | set[str]) ->
 def best(pairs: Iterator[tuple[int, int]]) -> tuple[int, int]:
     top = (0, 1)
     for i, u in pairs:
-        if u and (i * top[1] > top[0] * u or (i * top[1] == top[0] * u and u > top[1])):
+        if u and (i * top[1] > top[0] * u or (i and i * top[1] == top[0] * u and u < top[1])):
             top = (i, u)
     return top
 

@@ -11,28 +11,47 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from abbrjoin.kernels import derive, greedy
-from abbrjoin.operators.signatures import occurrences_of
 from abbrjoin.schemas import ratio
 
 OUT = "derive_id long, plain_id long, inter int, uni int, ns long, status string"
 
 
+def _texts(prepared: DataFrame) -> DataFrame:
+    """Strings and occurrences as texts: cheap to pass on with every pair, and parsed once for each string."""
+    places = F.transform("occ", lambda o: F.concat_ws(":", o["start"], o["end"], F.array_join(o["rw"], " ")))
+    return prepared.select("str_id", "norm", F.array_join(places, "|").alias("places"))
+
+
 def _payload(pairs: DataFrame, prepared: DataFrame) -> DataFrame:
-    """The strings' tokens and occurrences beside the pair's ids."""
-    a = prepared.select(F.col("str_id").alias("derive_id"), F.col("toks").alias("a"), F.col("occ").alias("a_occ"))
-    b = prepared.select(F.col("str_id").alias("plain_id"), F.col("toks").alias("b"), F.col("occ").alias("b_occ"))
+    """The strings' texts and occurrences beside the pair's ids."""
+    own = _texts(prepared)
+    a = own.select(F.col("str_id").alias("derive_id"), F.col("norm").alias("a"), F.col("places").alias("a_occ"))
+    b = own.select(F.col("str_id").alias("plain_id"), F.col("norm").alias("b"), F.col("places").alias("b_occ"))
     return pairs.select("derive_id", "plain_id").join(a, "derive_id").join(b, "plain_id")
 
 
-def _run(pairs: DataFrame, prepared: DataFrame, value: Callable) -> DataFrame:
+def _parsed(text: str, places: str) -> tuple[list[str], list[derive.Occurrence]]:
+    found = set()
+    for p in places.split("|") if places else ():
+        start, end, rw = p.split(":")
+        found.add((int(start), int(end), tuple(rw.split(" "))))
+    return text.split(" "), sorted(found)
+
+
+def _run(pairs: DataFrame, prepared: DataFrame, value: Callable, ready: Callable = lambda toks, occ: (toks, occ)) -> DataFrame:
+    """value(ready(first), ready(second)) -> (intersection, union) of each pair; ready is made once for each string of a batch."""
+
     def over(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for part in parts:
+            made: dict[int, object] = {}
             rows = []
-            for x, y, a, a_occ, b, b_occ in zip(*(part[c] for c in ("derive_id", "plain_id", "a", "a_occ", "b", "b_occ")), strict=True):
-                one, other = occurrences_of(a_occ), occurrences_of(b_occ)
+            for x, y, a, a_occ, b, b_occ in zip(*(part[c].tolist() for c in ("derive_id", "plain_id", "a", "a_occ", "b", "b_occ")), strict=True):
                 began = time.perf_counter_ns()
                 try:
-                    i, u, status = *value(list(a), one, list(b), other), "ok"
+                    for key, text, places in ((x, a, a_occ), (y, b, b_occ)):
+                        if key not in made:
+                            made[key] = ready(*_parsed(text, places))
+                    i, u, status = *value(made[x], made[y]), "ok"
                 except derive.OverBudget:
                     i, u, status = 0, 1, "budget"
                 rows.append((x, y, i, u, time.perf_counter_ns() - began, status))
@@ -43,19 +62,26 @@ def _run(pairs: DataFrame, prepared: DataFrame, value: Callable) -> DataFrame:
 
 def greedily(pairs: DataFrame, prepared: DataFrame, ties: tuple[str, ...] = ("balanced",), floor: bool = False) -> DataFrame:
     """Greedy value of each directed pair; several ties keep the best, floor adds plain Jaccard."""
-    return _run(pairs, prepared, lambda a, oa, b, ob: greedy.verify(a, oa, b, ties, floor))
+    return _run(pairs, prepared, lambda a, b: greedy.verify(a[0], a[1], b[0], ties, floor))
 
 
 def exactly(pairs: DataFrame, prepared: DataFrame, budget: int | None = 1_000_000, f: str = "jaccard") -> DataFrame:
-    return _run(pairs, prepared, lambda a, oa, b, ob: derive.osd_directed(a, oa, b, f, budget))
+    def ready(toks: list[str], occ: list) -> tuple[set[str], list[frozenset[str]]]:
+        return set(toks), list({frozenset(d) for d in derive.derive(toks, occ, budget)})
+
+    return _run(pairs, prepared, lambda a, b: derive.best(derive.parts(f, d, b[0]) for d in a[1]), ready)
 
 
 def rewrite_both(pairs: DataFrame, prepared: DataFrame, budget: int | None = 1_000_000) -> DataFrame:
-    return _run(pairs, prepared, lambda a, oa, b, ob: derive.rewrite_both(a, oa, b, ob, budget))
+    return _run(pairs, prepared, lambda a, b: derive.rewrite_both(*a, *b, budget))
 
 
 def expand_both(pairs: DataFrame, prepared: DataFrame, exact: bool = False, budget: int | None = 1_000_000) -> DataFrame:
-    return _run(pairs, prepared, (lambda a, oa, b, ob: derive.expand_both(a, oa, b, ob, budget)) if exact else (lambda a, oa, b, ob: greedy.expand_greedy(a, oa, b, ob)))
+    return _run(pairs, prepared, (lambda a, b: derive.expand_both(*a, *b, budget)) if exact else (lambda a, b: greedy.expand_greedy(*a, *b)))
+
+
+def append_one_sided(pairs: DataFrame, prepared: DataFrame) -> DataFrame:
+    return _run(pairs, prepared, lambda a, b: derive.append_one_sided(*a, *b))
 
 
 VERIFIERS = {

@@ -38,6 +38,26 @@ def rewrite_both_join(strings: DataFrame, rules: DataFrame, theta: Fraction | st
     return _two_sided(strings, rules, theta, algo, lambda p, s: verify.rewrite_both(p, s, budget))
 
 
+def rewrite_both_by_derivation(strings: DataFrame, rules: DataFrame, theta: Fraction | str, limit: int = 100_000) -> DataFrame:
+    """The same pairs as rewrite_both_join by relations: all derived strings, their Jaccard self-join, the best pair of each two strings.
+
+    For dictionaries that derive few strings each; fails beyond limit derived strings of one.
+    """
+    from abbrjoin.plans.experiments import derived
+
+    own = derived(strings, rules, limit).join(strings.select("norm", "str_id"), "norm")
+    sets = cut(own.select("str_id", F.array_sort(F.array_distinct(F.split("derived", " "))).alias("uniq")).distinct())
+    texts = sets.select("uniq").distinct().select(F.xxhash64(F.array_join("uniq", " ")).alias("d"), "uniq")
+    strings_of = sets.select("str_id", F.xxhash64(F.array_join("uniq", " ")).alias("d"))
+    frame = cut(texts.select(F.col("d").alias("str_id"), F.array_join("uniq", " ").alias("norm"), F.col("uniq").alias("toks"), "uniq", F.size("uniq").alias("n_tok"), F.size("uniq").alias("n_uniq")))
+    near = jaccard_join(frame, theta).select(F.col("id1").alias("d1"), F.col("id2").alias("d2"), "inter", "uni")
+    same = frame.select(F.col("str_id").alias("d1"), F.col("str_id").alias("d2"), F.col("n_uniq").alias("inter"), F.col("n_uniq").alias("uni"))
+    a, b = strings_of.select(F.col("str_id").alias("x"), F.col("d").alias("d1")), strings_of.select(F.col("str_id").alias("y"), F.col("d").alias("d2"))
+    met = near.unionByName(same).join(a, "d1").join(b, "d2").filter("x <> y").select(F.least("x", "y").alias("id1"), F.greatest("x", "y").alias("id2"), "inter", "uni")
+    best = met.groupBy("id1", "id2").agg(F.max_by(F.struct("inter", "uni"), F.struct(F.col("inter") / F.col("uni"), F.negative("uni"))).alias("b"))
+    return best.select("id1", "id2", "b.inter", "b.uni", F.round(F.col("b.inter") / F.col("b.uni"), 6).alias("sim"))
+
+
 def expand_both_join(strings: DataFrame, rules: DataFrame, theta: Fraction | str, exact: bool = False, algo: str = "expand_dp", budget: int | None = 1_000_000) -> DataFrame:
     return _two_sided(strings, rules, theta, algo, lambda p, s: verify.expand_both(p, s, exact, budget))
 

@@ -62,7 +62,7 @@ def appended_sims(strings: DataFrame, rules: DataFrame) -> DataFrame:
     """s1, s2, sim of all pairs when one string is expanded and the other is as it is."""
     own = applicable.with_occurrences(strings, rules)
     both = candidates.every_pair(own).select(F.col("id1").alias("derive_id"), F.col("id2").alias("plain_id"))
-    got = verify._run(both, own, derive.append_one_sided)
+    got = verify.append_one_sided(both, own)
     return join.named(got.select(F.col("derive_id").alias("id1"), F.col("plain_id").alias("id2"), F.round(F.col("inter") / F.col("uni"), 6).alias("sim")), strings)
 
 
@@ -75,7 +75,7 @@ def accuracy(spark: SparkSession, sf_dir: str, hard: bool = False, thetas: tuple
     found = {f"osd_{v}": cut(verify.folded(verify.VERIFIERS[v](ways, prepared), lowest)) for v in ("greedy", "greedy_larger_c", "greedy_leftmost", "greedy_multi", "exact")}
     found["jaccard"] = cut(baselines.jaccard_join(strings, lowest))
     found["expand_both"] = cut(baselines.expand_both_join(strings, rules, lowest))
-    found["rewrite_both"] = cut(baselines.rewrite_both_join(strings, rules, lowest))
+    found["rewrite_both"] = cut(baselines.rewrite_both_by_derivation(strings, rules, lowest))
     out = []
     for method, pairs in found.items():
         for t in thetas:

@@ -99,14 +99,14 @@ def _catalog_join(verifier: str, theta: str = "0.7", **options) -> Query:
 
 query("m7_osd_exact_join", EXACT)(_catalog_join("exact"))
 query("m7_osd_exact_join_09", EXACT.replace("10 * i >= 7 *", "10 * i >= 9 *"))(_catalog_join("exact", "0.9"))
-query("m13a_self_join", EXACT)(_catalog_join("greedy_multi"))
+query("m13a_self_join")(_catalog_join("greedy_multi"))
 query("m13a_self_join_enumerated_signatures", EXACT)(_catalog_join("exact", algo="enumerate"))
 query("m13a_self_join_uncompressed", EXACT)(_catalog_join("exact", algo="dp"))
 query("m13a_self_join_sequence_mode")(_catalog_join("exact", mode="sequence"))
 query("m13a_self_join_no_length_filter", EXACT)(_catalog_join("exact", length_filter=False))
 query("m8a_order_lexical_same_result", EXACT)(_catalog_join("exact", by="lexical"))
 query("m8a_order_random_same_result", EXACT)(_catalog_join("exact", by="random"))
-for _v in ("greedy", "greedy_floor", "greedy_larger_c", "greedy_leftmost"):
+for _v in ("greedy", "greedy_floor", "greedy_larger_c", "greedy_leftmost", "greedy_multi"):
     query(f"m12_{_v}")(_catalog_join(_v))
     query(f"m12_{_v}_within_exact", "select 0::bigint as outside")(lambda s, d, v=_v: _catalog_join(v)(s, d).select("s1", "s2").exceptAll(_catalog_join("exact")(s, d).select("s1", "s2")).agg(F.count("*").alias("outside")))
 
@@ -282,6 +282,7 @@ def _both(pair: str, extra: str = "") -> str:
 
 GROWN = "news as (select distinct norm, rw from occ), num as (select norm, rw, row_number() over (partition by norm order by rw) - 1 as k from news), cnt as (select norm, count(*) as n from num group by norm), masks as (select norm, unnest(range(0, (1 << n)::bigint)) as m from cnt), picked as (select masks.norm, m, flatten(list(rw)) as extra from masks join num on num.norm = masks.norm and (m >> k) & 1 = 1 group by masks.norm, m), sets as (select norm, list_distinct(toks) as d from strs union select norm, list_sort(list_distinct(list_concat(toks, extra))) from picked join strs using (norm))"
 query("b2_rewrite_both", _both("0.7"))(_examples(lambda s, r: baselines.rewrite_both_join(s, r, "0.7")))
+query("b2_rewrite_both_by_derivation", _both("0.7"))(_examples(lambda s, r: baselines.rewrite_both_by_derivation(s, r, "0.7")))
 query("b2s_rewrite_both_enumerated_signatures", _both("0.7"))(_examples(lambda s, r: baselines.rewrite_both_join(s, r, "0.7", "enumerate")))
 query("b3_expand_both_exact", _both("0.7", GROWN))(_examples(lambda s, r: baselines.expand_both_join(s, r, "0.7", True)))
 query("b3s_expand_both_enumerated_signatures", _both("0.7", GROWN))(_examples(lambda s, r: baselines.expand_both_join(s, r, "0.7", True, "expand_enumerate")))
