@@ -73,3 +73,18 @@ class Trie:
                     for d in self.children[child]:
                         waiting.setdefault(d, []).append(child)
         return {t for x in seen for t in self.ends.get(x, ())}, len(seen)
+
+    def walk_fused(self, full: str) -> tuple[set[str], int]:
+        """The walk with the vowel pattern in it: a vowel matches only behind a matched character or one that is no consonant.
+
+        A state is a node and whether the character before was matched or is no consonant; spaces of the full form count
+        as characters that match nothing.
+        """
+        states = {(0, True)}
+        reached = {0}
+        for c in full:
+            passed = c not in "bcdfghjklmnpqrstvwxyz"
+            moved = {(self.children[x][c], True) for x, free in states if c != " " and c in self.children[x] and (free or c not in "aeiou")}
+            states = {(x, passed) for x, _ in states} | moved
+            reached |= {x for x, _ in moved}
+        return {t for x in reached for t in self.ends.get(x, ())}, len(reached)

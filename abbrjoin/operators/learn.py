@@ -43,12 +43,16 @@ def naive(strings: DataFrame, delta: int = 0, max_full_tokens: int | None = None
     return _found(pairs.filter(hit), "naive")
 
 
-def walked(strings: DataFrame, delta: int = 0, strategy: str = "broadcast", max_full_tokens: int | None = None, min_abbr_chars: int = 1, min_lcs: int = 1, salts: int = 8) -> DataFrame:
+def walked(strings: DataFrame, delta: int = 0, strategy: str = "broadcast", max_full_tokens: int | None = None, min_abbr_chars: int = 1, min_lcs: int = 1, salts: int = 8, fuse: bool = False) -> DataFrame:
     """abbr, full, nodes: the trie walk over every distinct span; nodes is how many trie nodes a span's walk saw.
 
     broadcast: one trie for all workers, only for a vocabulary within the bound; otherwise, and with 'sharded', a trie for
-    each first character, and a span goes to the tries of the characters it holds.
+    each first character, and a span goes to the tries of the characters it holds. fuse: the vowel pattern of the refiner inside the walk, against
+    the matched part of the token where misses are allowed.
     """
+    def of(trie: Trie, full: str) -> tuple[set[str], int]:
+        return trie.walk_fused(full) if fuse else trie.walk(full.replace(" ", ""))
+
     words, texts = vocabulary(strings, min_abbr_chars), distinct_spans(strings, max_full_tokens)
     if strategy == "broadcast" and words.limit(BROADCAST_TOKENS + 1).count() <= BROADCAST_TOKENS:
         tokens = strings.sparkSession.sparkContext.broadcast(sorted(r.abbr for r in words.toLocalIterator()))
@@ -59,7 +63,7 @@ def walked(strings: DataFrame, delta: int = 0, strategy: str = "broadcast", max_
                 trie = trie or Trie(tokens.value, delta, min_lcs)
                 rows = []
                 for full in part["full"]:
-                    hits, nodes = trie.walk(full.replace(" ", ""))
+                    hits, nodes = of(trie, full)
                     rows += [(t, full, nodes) for t in hits]
                 yield pd.DataFrame(rows, columns=["abbr", "full", "nodes"])
 
@@ -74,16 +78,16 @@ def walked(strings: DataFrame, delta: int = 0, strategy: str = "broadcast", max_
         trie = Trie(sorted(tokens["abbr"]), delta, min_lcs) if len(tokens) else None
         rows = []
         for full in fulls["full"] if trie else ():
-            hits, nodes = trie.walk(full.replace(" ", ""))
+            hits, nodes = of(trie, full)
             rows += [(t, full, nodes) for t in hits]
         return pd.DataFrame(rows, columns=["abbr", "full", "nodes"])
 
     return left.groupBy("shard", "salt").cogroup(right.groupBy("shard", "salt")).applyInPandas(shard, "abbr string, full string, nodes int").groupBy("abbr", "full").agg(F.max("nodes").alias("nodes"))
 
 
-def trie(strings: DataFrame, delta: int = 0, strategy: str = "broadcast", max_full_tokens: int | None = None, min_abbr_chars: int = 1, min_lcs: int = 1) -> DataFrame:
+def trie(strings: DataFrame, delta: int = 0, strategy: str = "broadcast", max_full_tokens: int | None = None, min_abbr_chars: int = 1, min_lcs: int = 1, fuse: bool = False) -> DataFrame:
     """Candidate rules by the trie walk."""
-    return _found(walked(strings, delta, strategy, max_full_tokens, min_abbr_chars, min_lcs), f"learned_{delta}")
+    return _found(walked(strings, delta, strategy, max_full_tokens, min_abbr_chars, min_lcs, fuse=fuse), f"learned_{delta}")
 
 
 def relational(strings: DataFrame, max_full_tokens: int | None = None, min_abbr_chars: int = 1) -> DataFrame:

@@ -258,6 +258,10 @@ for _p, _c in _TESTS.items():
     query(f"m16_refine_{_p}", L3 + f" where {_c}")(lambda s, d, p=_p: refine.apply(learn.trie(V.catalog(s, d), max_full_tokens=3), (p,)).select("abbr", "full"))
 query("m16a_refine_default", L3 + f" where {_TESTS['vowel_consonant']} and {_TESTS['no_self_token']}")(lambda s, d: refine.apply(learn.trie(V.catalog(s, d), max_full_tokens=3)).select("abbr", "full"))
 
+query("m16d_fused_walk", L3 + f" where {_TESTS['vowel_consonant']}")(_learned(V.catalog, learn.trie, max_full_tokens=3, fuse=True))
+query("m16e_fused_walk_delta_1")(_learned(V.codes, learn.trie, delta=1, max_full_tokens=2, fuse=True))
+query("p1_token_bounds", Q.with_(Q.SENTENCES) + "select norm, n_tok::int as n_tok from strs where n_tok between 3 and 6")(lambda s, d: V.sentences(s, d).filter("n_tok between 3 and 6").select("norm", "n_tok"))
+
 WORKLOAD_PATTERNS = ("vowel_consonant", "no_self_token", "initials")
 
 

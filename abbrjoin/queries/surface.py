@@ -130,6 +130,12 @@ def u3(spark, sf):
     return results.dedup(strings, baselines.jaccard_join(strings, "0.4")).agg(F.count("*").alias("n"))
 
 
+@query("u4_explained_pair", "select 'first' as direction, 4::int as inter, 4::int as uni, 'us=urban studies,p=planning' as applied")
+def u4(spark, sf):
+    got = results.explain_pair("us and p", "urban studies and planning", V.EXAMPLE_RULES)
+    return spark.createDataFrame([(got["direction"], got["inter"], got["uni"], ",".join(f"{a}={b}" for a, b in got["applied"]))], "direction string, inter int, uni int, applied string")
+
+
 query("u5_ambiguous", Q.with_(Q.catalog(), Q.PLANTED) + "select abbr, count(*) as forms from rules group by abbr having count(*) > 1")(lambda s, d: results.ambiguous(V.planted(s, d), 1))
 
 
