@@ -87,7 +87,7 @@ def accuracy(spark: SparkSession, sf_dir: str, hard: bool = False, thetas: tuple
 
 def _dictionaries(spark: SparkSession, sf_dir: str, strings: DataFrame) -> dict[str, DataFrame]:
     learned = {d: refine.apply(learn.trie(strings, d, **LEARNING), PATTERNS) for d in (0, 1)}
-    examples = {f"examples_{t}": learn.from_examples(baselines.jaccard_join(strings, t), strings) for t in ("0.4", "0.6", "0.8")}
+    examples = {f"examples_{t}": learn.from_examples(baselines.jaccard_join(strings, t), strings, max_rules=200) for t in ("0.4", "0.6", "0.8")}
     return examples | {"general": dictionaries.general(spark), "handcrafted": V.planted(spark, sf_dir), "learned_0": learned[0], "learned_1": learned[1]}
 
 
