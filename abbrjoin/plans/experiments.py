@@ -66,8 +66,11 @@ def appended_sims(strings: DataFrame, rules: DataFrame) -> DataFrame:
     return join.named(got.select(F.col("derive_id").alias("id1"), F.col("plain_id").alias("id2"), F.round(F.col("inter") / F.col("uni"), 6).alias("sim")), strings)
 
 
-def accuracy(spark: SparkSession, sf_dir: str, hard: bool = False, thetas: tuple[str, ...] = THETAS) -> DataFrame:
-    """method, theta, n_out, n_truth, n_hit, p, r, f of the join under each tie policy, plain Jaccard and both two-sided measures."""
+def accuracy(spark: SparkSession, sf_dir: str, hard: bool = False, thetas: tuple[str, ...] = THETAS, rewriting: bool = False) -> DataFrame:
+    """method, theta, n_out, n_truth, n_hit, p, r, f of the join under each tie policy, plain Jaccard and two-sided expansion.
+
+    rewriting: two-sided rewriting as well, which joins all derived strings and takes minutes even on small tables.
+    """
     strings, rules, truth = cut(V.catalog(spark, sf_dir, hard)), cut(V.planted(spark, sf_dir)), cut(V.catalog_truth(spark, sf_dir, hard))
     prepared = cut(applicable.prepare(strings, rules))
     lowest = ratio(thetas[0])
@@ -75,7 +78,8 @@ def accuracy(spark: SparkSession, sf_dir: str, hard: bool = False, thetas: tuple
     found = {f"osd_{v}": cut(verify.folded(verify.VERIFIERS[v](ways, prepared), lowest)) for v in ("greedy", "greedy_larger_c", "greedy_leftmost", "greedy_multi", "exact")}
     found["jaccard"] = cut(baselines.jaccard_join(strings, lowest))
     found["expand_both"] = cut(baselines.expand_both_join(strings, rules, lowest))
-    found["rewrite_both"] = cut(baselines.rewrite_both_by_derivation(strings, rules, lowest))
+    if rewriting:
+        found["rewrite_both"] = cut(baselines.rewrite_both_by_derivation(strings, rules, lowest))
     out = []
     for method, pairs in found.items():
         for t in thetas:
