@@ -149,6 +149,7 @@ def decontaminate(docs: DataFrame, items: DataFrame, width: int = WIDTH, share:
     contaminated: n_hit > 0 and share * n_hit >= n_words.
     """
     spark = docs.sparkSession
+    K.bound_batches(spark)
     state = docs.select(
         F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), *([F.struct(*[F.col(f"`{c}`") for c in carry]).alias("carried")] if carry else []),
         F.lit(0).cast("long").alias("n_words"), F.lit(b"").alias("hits"), F.array().cast("array<string>").alias("items"),

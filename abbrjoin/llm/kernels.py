@@ -18,8 +18,11 @@ from pyspark.sql import functions as F
 BASE = 0x9E3779B97F4A7C15 | 1
 BASE_INVERSE = pow(BASE, -1, 1 << 64)
 #: Bytes hashed in one go: eight-byte arrays of this length are what a worker holds.
-CHUNK_BYTES = 1 << 21
+CHUNK_BYTES = 1 << 20
 NO_ID = np.iinfo(np.int64).max
+#: Bytes of an Arrow batch between the JVM and a Python worker, unless the session has set fewer.
+BATCH_BYTES = 4 << 20
+BATCH_SETTING = "spark.sql.execution.arrow.maxBytesPerBatch"
 
 _powers: dict[str, np.ndarray] = {}
 
@@ -152,6 +155,13 @@ def runs(flags: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return start, np.flatnonzero(edge == -1) - start
 
 
+def bound_batches(spark: SparkSession) -> None:
+    """Bounds the memory of Python workers by bytes: rows of texts differ too much for a bound by rows. A runtime setting of the session, which stays."""
+    now = spark.conf.get(BATCH_SETTING, None)
+    if now is None or not now.isdigit() or int(now) > BATCH_BYTES:
+        spark.conf.set(BATCH_SETTING, str(BATCH_BYTES))
+
+
 def partitions(spark: SparkSession) -> int:
     """Shuffle partitions of the session: the number of shards of a block exchange."""
     return max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
@@ -189,6 +199,7 @@ def shared_folder(spark: SparkSession) -> str:
 
 def clean_ids(docs: DataFrame, *columns: str) -> DataFrame:
     """Only the columns an operator needs, whatever else the table carries; ids as long, texts as string."""
+    bound_batches(docs.sparkSession)
     kinds = {"doc_id": "long", "item_id": "long"}
     return docs.select(*[F.col(f"`{c}`").cast(kinds.get(c, "string")).alias(c) for c in columns])
 

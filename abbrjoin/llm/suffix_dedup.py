@@ -301,6 +301,7 @@ def dedup(docs: DataFrame, match: int = MATCH, gram: int = GRAM, carry: tuple[st
     docs: doc_id (integer), text (string). An empty table gives no rows.
     """
     spark = docs.sparkSession
+    K.bound_batches(spark)
     shards = K.partitions(spark)
     homes = shards * SHARDS_A_PARTITION
     own = K.clean_ids(docs, "doc_id", "text") if not carry else docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string"), F.struct(*[F.col(f"`{c}`") for c in carry]).alias("carried"))

@@ -106,6 +106,7 @@ def train(positive: list[np.ndarray], unlabelled: list[np.ndarray], prior: float
 
 def fit(docs: DataFrame, labels: DataFrame, train_rows: Column | None = None, label: str = "toxic", positives: int = 4000, unlabelled: int = 8000, prior: float | None = None) -> Model:
     """train_rows: which rows may teach. prior: the share of toxic texts; by default their share among the labelled rows that may teach."""
+    K.bound_batches(docs.sparkSession)
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     known = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col(f"`{label}`").cast("int").alias("label")).filter("label in (0, 1)").dropDuplicates(["doc_id"])
     if train_rows is not None:
