@@ -5,6 +5,7 @@
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from abbrjoin.kernels import derive, greedy
 from abbrjoin.kernels.trie import lcs
@@ -16,12 +17,12 @@ INLINED = (
 )
 
 
-@F.pandas_udf("int")
+@F.pandas_udf(T.IntegerType())
 def lcs_len(a: pd.Series, b: pd.Series) -> pd.Series:
     return pd.Series([None if x is None or y is None else lcs(x, y) for x, y in zip(a, b, strict=True)], dtype="Int32")
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def osd_text(a: pd.Series, b: pd.Series, rules: pd.Series) -> pd.Series:
     """Greedy similarity of two normalised strings; rules: arrays of 'abbr=full'."""
     out = []
@@ -36,7 +37,7 @@ def osd_text(a: pd.Series, b: pd.Series, rules: pd.Series) -> pd.Series:
     return pd.Series(out)
 
 
-@F.udtf(returnType="start int, end int, span string")
+@F.udtf(returnType=T.StructType().add("start", T.IntegerType()).add("end", T.IntegerType()).add("span", T.StringType()))
 class TokenSpans:
     """All spans of at most max_len tokens."""
 
@@ -46,7 +47,7 @@ class TokenSpans:
                 yield i + 1, j, " ".join(toks[i:j])
 
 
-@F.udtf(returnType="derived string")
+@F.udtf(returnType=T.StructType().add("derived", T.StringType()))
 class Derived:
     """All strings that rules 'abbr=full' derive; fails beyond the limit."""
 
@@ -56,7 +57,7 @@ class Derived:
             yield (" ".join(d),)
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def prf_f(hit: pd.Series, out: pd.Series, truth: pd.Series) -> float:
     """F measure of summed counts, as a grouped aggregate."""
     h, o, t = float(hit.sum()), float(out.sum()), float(truth.sum())
