@@ -8,9 +8,11 @@ prefix: its first tokens in an order shared by all sets, all but ``need(n) - 1``
 2. Of the rest, rare tokens are indexed one by one. Frequent ones come last in the order. A set whose prefix reaches
    them extends it, so that similar sets share g + 1 tokens of their extended prefixes: a rare one, or, since frequent
    tokens are dealt into g classes, two of one class. So rare tokens index singly and frequent ones as pairs in a class.
-3. Sets that share an index key are candidates. First each set meets only its best pivot, the least set of a key's list;
-   that joins a group of near copies without its pairs. Then only pairs of different components are counted over all
-   keys, cut by the positional bound, and verified on their whole sets.
+3. Sets that share an index key are candidates. First each set meets only its hub: of the pivots of its keys' lists, the
+   sets of about its size with the smallest share of tokens of their own, the one it shares most keys with. Most of a
+   group of near copies is joined so. What is not goes to the hub's group: each set is its difference to the hub there,
+   so that all intersections come from a small matrix product and no pair is written. Only pairs of different
+   components and different hubs are then counted over all keys, cut by the positional bound, and verified.
 
 Equal sets are one node from the start, so copies cost nothing after the first pass. The result is the components of the
 links, exact up to collisions of 64-bit hashes. Defined results: a text without words, or none, has an empty set and is
@@ -34,7 +36,7 @@ NUM, DEN = 3, 4
 #: A token with this many sets in a batch is passed on without asking the shard that counts it.
 LOCAL_HOT = 8
 #: Tokens that a task holds before it passes them on.
-TOKENS_AT_ONCE = 1_200_000
+TOKENS_AT_ONCE = 400_000
 #: Tokens of at least this many remaining sets are frequent; the most frequent ones are broadcast, at most this many.
 FREQUENT, MOST_FREQUENT = 256, 200_000
 #: (least n, first n beyond, classes): neighbouring ranges overlap so that any two similar sets share one.
@@ -42,7 +44,9 @@ TIERS = ((1, 32, 2), (24, 1366, 16), (1024, 1 << 62, 512))
 TOKEN = np.dtype([("tok", "V6"), ("row", "<i8"), ("count", "<u4")])
 HELD = np.dtype([("tok", "<i8"), ("row", "<i8")])
 HEAD = np.dtype([("row", "<i8"), ("s1", "<i8"), ("s2", "<i8"), ("n", "<u4")])
-KEY = np.dtype([("key", "<u8"), ("node", "<i8"), ("label", "<i8"), ("n", "<u4"), ("open", "u1")])
+KEY = np.dtype([("key", "<u8"), ("node", "<i8"), ("label", "<i8"), ("hub", "<i8"), ("n", "<u4"), ("own", "<u4"), ("open", "u1")])
+#: Cells of a matrix of differences that a task holds.
+CELLS = 1 << 23
 FOLD = np.uint64(0x2545F4914F6CDD1D)
 
 
@@ -264,10 +268,11 @@ def _index(heavy, shards: int):
             lists = batch.column("toks")
             cut, flat = lists.offsets.to_numpy(), lists.values.to_numpy()
             parts = []
-            for i, (node, label, n) in enumerate(zip(*(batch.column(c).to_pylist() for c in ("s1", "label", "n")), strict=True)):
+            for i, (node, label, hub, n) in enumerate(zip(*(batch.column(c).to_pylist() for c in ("s1", "label", "hub", "n")), strict=True)):
                 keys, reaches = index_keys(np.sort(flat[cut[i] : cut[i + 1]]), n, heavy.value)
                 out = np.empty(len(keys), KEY)
-                out["key"], out["node"], out["label"], out["n"], out["open"] = keys, node, label, n, reaches
+                out["key"], out["node"], out["label"], out["hub"], out["n"], out["open"] = keys, node, label, hub, n, reaches
+                out["own"] = (n - int(cut[i + 1] - cut[i])) * 10_000 // n  # the share of tokens that no other set has
                 parts.append(out)
             if parts:
                 every = np.concatenate(parts)
@@ -287,21 +292,102 @@ def _lists(batches: Iterator[pa.RecordBatch]) -> tuple[np.ndarray, np.ndarray, n
     return got, np.cumsum(size) - size, size
 
 
+def _similar_size(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    a, b = a.astype(np.int64), b.astype(np.int64)
+    return DEN * np.minimum(a, b) >= NUM * np.maximum(a, b)
+
+
 def _pivots(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """(x, pivot, count): the least node of each list is the others' pivot."""
-    got, start, size = _lists(batches)
-    pivot = np.repeat(got["node"][start], size) if len(got) else np.zeros(0, np.int64)
-    similar = (got["node"] != pivot) & (4 * np.minimum(got["n"], np.repeat(got["n"][start], size)).astype(np.int64) >= 3 * np.maximum(got["n"], np.repeat(got["n"][start], size)).astype(np.int64)) if len(got) else np.zeros(0, bool)
-    pair, count = np.unique(np.stack([got["node"][similar], pivot[similar]], axis=1), axis=0, return_counts=True)
+    """(x, y, count, own): y is a pivot of x's lists, own its share of tokens of its own.
+
+    Each list is cut into bands of about one size; a band's pivot has the least share. A set meets the pivots of its own
+    and of the two bands beside it, where sizes allow a link.
+    """
+    got, _, _ = _lists(batches)
+    if not len(got):
+        return
+    band = np.floor(np.log(got["n"]) / np.log(DEN / NUM)).astype(np.int64)
+    order = np.lexsort((got["node"], got["own"], band, got["key"]))
+    got, band = got[order], band[order]
+    new = np.flatnonzero(np.concatenate(([True], (got["key"][1:] != got["key"][:-1]) | (band[1:] != band[:-1]))))
+    run = np.repeat(np.arange(len(new)), np.diff(np.append(new, len(got))))
+    found = []
+    for step in (-1, 0, 1):
+        other = run + step
+        there = (other >= 0) & (other < len(new))
+        pivot = new[np.clip(other, 0, len(new) - 1)]
+        there &= (got["key"][pivot] == got["key"]) & (np.abs(band[pivot] - band) <= 1) & (got["node"][pivot] != got["node"]) & _similar_size(got["n"], got["n"][pivot])
+        found.append(np.stack([got["node"][there], got["node"][pivot[there]], got["own"][pivot[there]].astype(np.int64)], axis=1))
+    pair, count = np.unique(np.concatenate(found), axis=0, return_counts=True)
     if len(pair):
-        yield pa.RecordBatch.from_arrays([pa.array(pair[:, 0]), pa.array(pair[:, 1]), pa.array(count.astype(np.int64))], names=["x", "y", "count"])
+        yield pa.RecordBatch.from_arrays([pa.array(pair[:, 0]), pa.array(pair[:, 1]), pa.array(count.astype(np.int64)), pa.array(pair[:, 2])], names=["x", "y", "count", "own"])
+
+
+def links_of_group(nodes: np.ndarray, n: np.ndarray, labels: np.ndarray, hub_label: int, hub_size: int, lacks: list[np.ndarray], adds: list[np.ndarray]) -> list[tuple[int, int]]:
+    """Links that join the components of a hub's group, from the sets' differences to the hub.
+
+    Sets that are in the hub's component are not compared with each other. A shared token is one that neither lacks, or
+    one that both add.
+    """
+    up = {int(v): int(v) for v in labels}
+
+    def find(v: int) -> int:
+        while up[v] != v:
+            up[v] = up[up[v]]
+            v = up[v]
+        return v
+
+    columns: list[tuple[np.ndarray, np.ndarray, int]] = []
+    for lists in (lacks, adds):
+        flat, row = np.concatenate([np.zeros(0, np.int64), *lists]), np.repeat(np.arange(len(lists)), [len(x) for x in lists])
+        tok, col, times = np.unique(flat, return_inverse=True, return_counts=True)
+        shared = times[col] > 1
+        _, col = np.unique(col[shared], return_inverse=True)
+        columns.append((row[shared], col, int(col.max()) + 1 if len(col) else 1))
+    lack = np.array([len(x) for x in lacks])
+    left = np.flatnonzero(labels != hub_label)
+    step = max(1, CELLS // max(c for _, _, c in columns))
+
+    def rows(which: np.ndarray, k: int) -> np.ndarray:
+        row, col, width = columns[k]
+        at = np.full(len(nodes), -1)
+        at[which] = np.arange(len(which))
+        keep = at[row] >= 0
+        out = np.zeros((len(which), width), np.float32)
+        out[at[row[keep]], col[keep]] = 1
+        return out
+
+    links = []
+    step = min(step, 2048)
+    every = np.arange(len(nodes))
+    for a in range(0, len(left), step):
+        own = left[a : a + step]
+        own_rows = [rows(own, k) for k in (0, 1)]
+        for b in range(0, len(every), step):
+            other = every[b : b + step]
+            both = sum((own_rows[k] @ rows(other, k).T for k in (0, 1)), np.zeros(1, np.float32))
+            common = np.rint(both).astype(np.int64) + hub_size - lack[own][:, None] - lack[other][None, :]
+            good = (DEN * common >= NUM * (n[own][:, None] + n[other][None, :] - common)) & (labels[own][:, None] != labels[other][None, :])
+            for i, j in zip(*np.nonzero(good), strict=True):
+                x, y = find(int(labels[own[i]])), find(int(labels[other[j]]))
+                if x != y:
+                    up[max(x, y)] = min(x, y)
+                    links.append((int(nodes[own[i]]), int(nodes[other[j]])))
+    return links
+
+
+def _hub_links(table: pa.Table) -> pa.Table:
+    lacks, adds = ([np.asarray(x, np.int64) for x in table.column(c).to_pylist()] for c in ("lacks", "adds"))
+    node, n, label = (table.column(c).to_numpy() for c in ("x", "n", "label"))
+    links = links_of_group(node, n, label, table.column("hub_label")[0].as_py(), table.column("hub_size")[0].as_py(), lacks, adds)
+    return pa.table({"x": pa.array([a for a, _ in links], pa.int64()), "y": pa.array([b for _, b in links], pa.int64())})
 
 
 PAIR = np.dtype([("x", "<i8"), ("y", "<i8"), ("nx", "<u4"), ("ny", "<u4"), ("open", "u1")])
 
 
 def _between(batches: Iterator[pa.RecordBatch], at_once: int = 1 << 20) -> Iterator[pa.RecordBatch]:
-    """(x, y, count, nx, ny, open) of nodes that share keys and are in different components."""
+    """(x, y, count, nx, ny, open) of nodes that share keys and are of different components and hubs."""
     got, start, size = _lists(batches)
     if not len(got):
         return
@@ -313,7 +399,7 @@ def _between(batches: Iterator[pa.RecordBatch], at_once: int = 1 << 20) -> Itera
     def add(i: np.ndarray, j: np.ndarray) -> None:
         nonlocal total
         a, b = got[i], got[j]
-        keep = (a["label"] != b["label"]) & (4 * np.minimum(a["n"], b["n"]).astype(np.int64) >= 3 * np.maximum(a["n"], b["n"]).astype(np.int64))
+        keep = (a["label"] != b["label"]) & (a["hub"] != b["hub"]) & _similar_size(a["n"], b["n"])
         out = np.empty(int(keep.sum()), PAIR)
         out["x"], out["y"], out["nx"], out["ny"], out["open"] = a["node"][keep], b["node"][keep], a["n"][keep], b["n"][keep], (a["open"] | b["open"])[keep]
         held.append(out)
@@ -382,20 +468,32 @@ def similar_sets(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
     heavy = spark.sparkContext.broadcast((tok[by_token], (len(tok) - by_token).astype(np.int64)))
 
     def keyed(labelled: DataFrame) -> DataFrame:
-        return K.to_shards(labelled.select("s1", "label", "n", "toks").mapInArrow(_index(heavy, shards), "shard int, payload binary"), shards)
+        return K.to_shards(labelled.select("s1", "label", "hub", "n", "toks").mapInArrow(_index(heavy, shards), "shard int, payload binary"), shards)
 
-    tried = keyed(sets.withColumn("label", F.col("s1"))).mapInArrow(_pivots, "x long, y long, count long")
-    best = tried.groupBy("x", "y").agg(F.sum("count").alias("count")).groupBy("x").agg(F.max_by("y", F.struct("count", F.negative("y"))).alias("y"))
+    tried = keyed(sets.withColumn("label", F.col("s1")).withColumn("hub", F.col("s1"))).mapInArrow(_pivots, "x long, y long, count long, own long")
+    met = tried.groupBy("x", "y").agg(F.sum("count").alias("count"), F.min("own").alias("own"))
+    best = K.cut(met.groupBy("x").agg(F.max_by("y", F.struct("count", F.negative("own"), F.negative("y"))).alias("y")))
     stars = K.cut(_verified(best, sets))
-    labels = components(stars)
-    labelled = sets.join(labels, sets.s1 == labels.node, "left").select("s1", "n", "toks", F.coalesce("label", "s1").alias("label"))
+    first = components(stars)
+    grouped = best.union(best.select(F.col("y").alias("x"), "y")).groupBy("x", "y").agg(F.lit(1).alias("one")).select("x", F.col("y").alias("hub"))
+    known = first.select(F.col("node").alias("x"), "label")
+    member = grouped.join(known, "x", "left").select("x", "hub", F.coalesce("label", "x").alias("label"))
+    split = member.groupBy("hub").agg(F.min("label").alias("low"), F.max("label").alias("high")).filter("low <> high").select("hub")
+    a = sets.select(F.col("s1").alias("x"), "n", F.col("toks").alias("x_toks"))
+    h = sets.select(F.col("s1").alias("hub"), F.col("toks").alias("hub_toks")).join(first.select(F.col("node").alias("hub"), F.col("label").alias("hl")), "hub", "left")
+    apart = member.join(split, "hub", "left_semi").join(a, "x").join(h, "hub")
+    diff = apart.select("hub", "x", "n", "label", F.coalesce("hl", "hub").alias("hub_label"), F.size("hub_toks").cast("long").alias("hub_size"), F.array_except("hub_toks", "x_toks").alias("lacks"), F.array_except("x_toks", "hub_toks").alias("adds"))
+    joined = K.cut(stars.union(diff.groupBy("hub").applyInArrow(_hub_links, "x long, y long")))
+    labels = components(joined)
+    hubs = best.select(F.col("x").alias("s1"), F.col("y").alias("hub"))
+    labelled = sets.join(labels, sets.s1 == labels.node, "left").join(hubs, "s1", "left").select("s1", "n", "toks", F.coalesce("label", "s1").alias("label"), F.coalesce("hub", "s1").alias("hub"))
     pairs = keyed(labelled).mapInArrow(_between, "x long, y long, count long, nx long, ny long, open long")
     met = pairs.groupBy("x", "y").agg(F.sum("count").alias("count"), F.max("nx").alias("nx"), F.max("ny").alias("ny"), F.max("open").alias("open"))
     # Behind the prefix that ends first, a set has need(n) - 1 tokens left.
     least = F.ceil(F.lit(NUM) * (F.col("nx") + F.col("ny")) / F.lit(NUM + DEN))
     most = F.col("count") + F.ceil(F.lit(NUM) * F.greatest("nx", "ny") / F.lit(DEN)) - 1
     rest = met.filter((F.col("open") == 1) | (most >= least)).select("x", "y")
-    return rows, K.cut(stars.union(_verified(rest, sets)))
+    return rows, K.cut(joined.union(_verified(rest, sets)))
 
 
 def near_duplicates(docs: DataFrame) -> DataFrame:

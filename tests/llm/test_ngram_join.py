@@ -102,3 +102,41 @@ def test_similar_sets_share_a_key():
 def test_whole_table(spark, sf):
     rows = [(r.doc_id, r.text) for r in spark.read.parquet(f"{sf}/documents.parquet").collect()]
     assert sorted(map(tuple, op3_ngram_join(spark, sf).select("doc_id", "n_shingles", "component_id").collect())) == brute(rows)
+
+
+def test_group_of_near_copies_around_the_threshold(spark):
+    """Many copies of one text, each edited apart, so that some link to it, some only to others, and some to none."""
+    rng = random.Random(8)
+    base = [f"b{i}" for i in range(70)]
+    rows = []
+    for i in range(150):
+        text = list(base)
+        for _ in range(rng.choice([0, 1, 1, 2, 2, 3])):
+            text[rng.randrange(70)] = rng.choice([f"x{i}", "same"])
+        rows.append((i, " ".join(text[: rng.choice([70, 70, 64, 55])])))
+    assert run(spark, rows) == brute(rows)
+
+
+def test_links_of_group():
+    rng = np.random.default_rng(6)
+    for _ in range(60):
+        hub = np.arange(40, dtype=np.int64)
+        sets = [np.union1d(rng.permutation(hub)[: int(rng.integers(28, 41))], rng.integers(100, 112, int(rng.integers(0, 6)))) for _ in range(30)]
+        n = np.array([len(s) + int(rng.integers(0, 3)) for s in sets])
+        alike = lambda a, b, x, y: 4 * len(np.intersect1d(a, b)) >= 3 * (x + y - len(np.intersect1d(a, b)))  # noqa: B023, E731
+        labels = np.array([1000 if alike(s, hub, k, 40) else i for i, (s, k) in enumerate(zip(sets, n, strict=True))])
+        got = J.links_of_group(np.arange(30), n, labels, 1000, 40, [np.setdiff1d(hub, s) for s in sets], [np.setdiff1d(s, hub) for s in sets])
+        assert all(alike(sets[a], sets[b], n[a], n[b]) for a, b in got)
+
+        def joined(pairs):
+            up = {int(v): int(v) for v in labels}  # noqa: B023
+            def find(v):
+                while up[v] != v:
+                    v = up[v]
+                return v
+            for a, b in pairs:
+                up[find(int(labels[a]))] = find(int(labels[b]))  # noqa: B023
+            return {(a, b) for a in range(30) for b in range(30) if find(int(labels[a])) == find(int(labels[b]))}  # noqa: B023
+
+        every = [(a, b) for a in range(30) for b in range(a) if alike(sets[a], sets[b], n[a], n[b])]
+        assert joined(got) == joined(every)
