@@ -400,6 +400,9 @@ def _between(batches: Iterator[pa.RecordBatch], at_once: int = 1 << 20) -> Itera
         nonlocal total
         a, b = got[i], got[j]
         keep = (a["label"] != b["label"]) & (a["hub"] != b["hub"]) & _similar_size(a["n"], b["n"])
+        # Tokens of one set alone are in no intersection: what the smaller rest allows at most.
+        most = np.minimum(*(x["n"].astype(np.int64) * (10_000 - x["own"].astype(np.int64)) // 10_000 for x in (a, b)))
+        keep &= DEN * most >= NUM * (a["n"].astype(np.int64) + b["n"] - most)
         out = np.empty(int(keep.sum()), PAIR)
         out["x"], out["y"], out["nx"], out["ny"], out["open"] = a["node"][keep], b["node"][keep], a["n"][keep], b["n"][keep], (a["open"] | b["open"])[keep]
         held.append(out)
