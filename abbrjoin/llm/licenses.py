@@ -145,7 +145,8 @@ def scan(docs: DataFrame, model: Model | None = None, confirm: float = 0.6) -> D
     lines = F.when(_tells(paragraph_words(F.col("text"))), F.filter(F.split("text", "\r?\n"), lambda p: _tells(paragraph_words(p)))).otherwise(F.array().cast("array<string>"))
     parts = own.select("doc_id", F.xxhash64("text").alias("h"), F.length("text").alias("n"), F.posexplode_outer(lines).alias("at", "paragraph"))
     known = classify(parts.filter("paragraph is not null"), model, confirm).withColumnRenamed("paragraph", "p")
-    joined = parts.join(known, parts.paragraph == known.p, "left")
+    # Rows without a paragraph get a key of their own, a number and so no paragraph with a telling word, or one task would have them all.
+    joined = parts.join(known, F.coalesce(parts.paragraph, parts.h.cast("string")) == known.p, "left")
     sure = F.col("confirmed") & (F.col("family") != UNKNOWN)
     # Rows of one id and text fall into one group; they were as many as it has first or only lines.
     found = joined.groupBy("doc_id", "h", "n").agg(
