@@ -64,11 +64,12 @@ def _sigmoid(z: np.ndarray) -> np.ndarray:
     return 1 / (1 + np.exp(-np.clip(z, -30, 30)))
 
 
-def train(positive: list[np.ndarray], unlabelled: list[np.ndarray], prior: float, bits: int = BITS, steps: int = 400, rate: float = 0.05, decay: float = 5e-5, share: float = 0.02, clear: float = 5.0, floor: float = 0.0) -> Model:
+def train(positive: list[np.ndarray], unlabelled: list[np.ndarray], prior: float, bits: int = BITS, steps: int = 400, rate: float = 0.05, decay: float = 5e-5, least: int = 5, clear: float = 5.0, floor: float = 0.0) -> Model:
     """Adam on the non-negative risk with the logistic loss.
 
-    Only words that set the positives apart have a weight: in ``share`` of them or more, and more frequent there than in
-    unlabelled texts by ``clear`` standard errors. Rare words would let a sample of some hundred positives be learnt by heart.
+    Only words that set the positives apart have a weight: in ``least`` of them or more, whatever share of all positives
+    that is, and more frequent there than in unlabelled texts by ``clear`` standard errors. Words of a few texts would let
+    a sample of some hundred positives be learnt by heart.
     """
     rows = positive + unlabelled
     if not positive or not unlabelled:
@@ -77,7 +78,7 @@ def train(positive: list[np.ndarray], unlabelled: list[np.ndarray], prior: float
     rate_p, rate_u = here / len(positive), there / len(unlabelled)
     pooled = (here + there) / len(rows)
     error = np.sqrt(np.maximum(pooled * (1 - pooled), 1e-12) * (1 / len(positive) + 1 / len(unlabelled)))
-    use = np.flatnonzero((here >= max(3, share * len(positive))) & (rate_p - rate_u >= clear * error))
+    use = np.flatnonzero((here >= least) & (rate_p - rate_u >= clear * error))
     at = np.full(1 << bits, -1)
     at[use] = np.arange(len(use))
     own = [x[x >= 0] for x in (at[r] for r in rows)]

@@ -78,3 +78,13 @@ def test_margin_is_the_size_difference():
     assert margin == (sizes[1] - sizes[0]) / sum(sizes) > 0
     assert (good, bad) == (sizes[0] / len(text), sizes[1] / len(text))
     assert isinstance(tools[0], zstandard.ZstdCompressor)
+
+
+def test_words_of_a_small_language_have_weights():
+    """What decides is how clearly a word sets positives apart, not the share of all positives that have it."""
+    rng = np.random.default_rng(4)
+    def texts(n, word):
+        return [np.unique(np.append(rng.integers(100, 200, 8), word)).astype(np.int32) for _ in range(n)]
+    model = T.train(texts(985, 7) + texts(15, 9), texts(100, 7) + texts(1900, 8), 0.05, bits=10)
+    assert model.weights[7] > 0 and model.weights[9] > 0 and model.weights[8] == 0
+    assert all(T._sigmoid(model.weights[x].sum() + model.intercept) >= 0.5 for x in texts(20, 9))
