@@ -39,9 +39,24 @@ def _example_rules(spark: SparkSession) -> DataFrame:
     return R.from_pairs(spark, V.EXAMPLE_RULES)
 
 
+#: Tokens of a string that the SQL of queries without _whole in their names admits at most; those with it take all strings.
+BOUND = {"sentences": 10, "lines": 10, "bench_doc": 10}
+
+
+def whole(sql: str) -> str:
+    """The SQL without its bound on tokens."""
+    return sql.replace(" where len(toks) <= 10", "")
+
+
+def _view(spark: SparkSession, sf: str, name: str, bounded: bool = True) -> DataFrame:
+    return V.VIEWS[name](spark, sf, **({"max_tokens": BOUND[name]} if bounded and name in BOUND else {}))
+
+
 STR = "select norm, n_tok::int as n_tok, n_uniq::int as n_uniq from strs"
 for _name, _text in (("catalog", Q.catalog()), ("titles", Q.TITLES), ("sentences", Q.SENTENCES), ("lines", Q.LINES), ("codes", Q.CODES)):
-    query(f"m1_tokenize_{_name}", Q.with_(_text) + STR)(lambda s, d, v=_name: V.VIEWS[v](s, d).select("norm", "n_tok", "n_uniq"))
+    query(f"m1_tokenize_{_name}", Q.with_(_text) + STR)(lambda s, d, v=_name: _view(s, d, v).select("norm", "n_tok", "n_uniq"))
+    if _name in BOUND:
+        query(f"m1_tokenize_{_name}_whole", whole(Q.with_(_text) + STR))(lambda s, d, v=_name: _view(s, d, v, False).select("norm", "n_tok", "n_uniq"))
 query("m1_tokenize_turns")(lambda s, d: V.turns(s, d).select("norm", "n_tok", "n_uniq"))
 
 
@@ -132,7 +147,9 @@ for _f, _e in (("jaccard", "i / (n1 + n2 - i)"), ("dice", "2 * i / (n1 + n2)"),
 
     query(f"m7b_osd_{_f}", f"select * from ({_inline(_e)}) where sim >= 0.6")(_other)
 
-query("m8a_token_order", Q.with_(Q.SENTENCES) + "select tok, count(*) as df from (select unnest(uniq) as tok from strs) group by tok")(lambda s, d: applicable.token_order(V.sentences(s, d)).select("tok", "df"))
+ORDER = Q.with_(Q.SENTENCES) + "select tok, count(*) as df from (select unnest(uniq) as tok from strs) group by tok"
+query("m8a_token_order", ORDER)(lambda s, d: applicable.token_order(_view(s, d, "sentences")).select("tok", "df"))
+query("m8a_token_order_whole", whole(ORDER))(lambda s, d: applicable.token_order(V.sentences(s, d)).select("tok", "df"))
 query("m8a_dense_rank", Q.with_(Q.catalog(), Q.prefixes(7, 10)) + "select tok, df, row_number() over (order by df, tok)::int as rank from voc")(lambda s, d: applicable.dense_rank(applicable.token_order(V.catalog(s, d))))
 
 
@@ -144,13 +161,15 @@ def m8b(spark, sf):
 PF = Q.with_(Q.SENTENCES, Q.prefixes(7, 10)) + "select norm, tok from pf"
 
 
-def _prefix(spark, sf, by):
-    strings = V.sentences(spark, sf)
+def _prefix(spark, sf, by, bounded=True):
+    strings = _view(spark, sf, "sentences", bounded)
     return by(applicable.prepare(strings, None), "0.7").select("str_id", "tok").join(strings.select("str_id", "norm"), "str_id").select("norm", "tok")
 
 
 query("m8c_prefix_signature", PF)(lambda s, d: _prefix(s, d, signatures.prefix))
 query("m8c_prefix_signature_window", PF)(lambda s, d: _prefix(s, d, signatures.prefix_by_window))
+query("m8c_prefix_signature_whole", whole(PF))(lambda s, d: _prefix(s, d, signatures.prefix, False))
+query("m8c_prefix_signature_window_whole", whole(PF))(lambda s, d: _prefix(s, d, signatures.prefix_by_window, False))
 
 ENUM = """der as (select distinct norm, list_distinct(made) as d from derived),
 dtoks as (select norm, d, unnest(d) as tok from der), voc2 as (select tok, count(*) as df from (select unnest(uniq) as tok from strs) group by tok),
@@ -210,8 +229,8 @@ def j12(spark, sf):
     return join.named(candidates.unordered(candidates.salted(pf, pf, 4)), strings).select("s1", "s2")
 
 
-def _two_sets(spark, sf, verifier):
-    left, right = (cut(x) for x in V.bench_doc(spark, sf))
+def _two_sets(spark, sf, verifier, bound=BOUND["bench_doc"]):
+    left, right = (cut(x) for x in V.bench_doc(spark, sf, bound))
     got = join.two_set_join(left, right, "0.7", R.general(spark), verifier)
     a, b = left.select(F.col("str_id").alias("left_id"), F.col("norm").alias("l")), right.select(F.col("str_id").alias("right_id"), F.col("norm").alias("r"))
     return got.join(a, "left_id").join(b, "right_id").select("l", "r", "sim")
@@ -220,6 +239,7 @@ def _two_sets(spark, sf, verifier):
 BENCH = Q.with_("lb as (select unnest(regexp_split_to_array(text, '[.\\n]')) as s from benchmark)", Q.strings("lb", max_tokens=10, name="lefts"), "rb as (select unnest(regexp_split_to_array(text, '[.\\n]')) as s from documents where lang = 'en')", Q.strings("rb", max_tokens=10, name="rights"), "tl as (select norm, n_uniq, unnest(uniq) as tok from lefts), tr as (select norm, n_uniq, unnest(uniq) as tok from rights), m as (select tl.norm as l, tr.norm as r, count(*) as i, any_value(tl.n_uniq + tr.n_uniq) as n from tl join tr using (tok) group by all)") + "select l, r, round(i / (n - i), 6) as sim from m where 10 * i >= 7 * (n - i)"
 # No word of the everyday dictionary stands in these invented sentences, so the values are those of plain Jaccard.
 query("m13b_two_set_join", BENCH)(lambda s, d: _two_sets(s, d, "greedy_multi"))
+query("m13b_two_set_join_whole", whole(BENCH))(lambda s, d: _two_sets(s, d, "greedy_multi", None))
 
 JAC = Q.with_(Q.catalog(), Q.jaccard_pairs(7, 10)) + "select s1, s2, round(inter / uni, 6) as sim from jac"
 query("m13c_b1_jaccard_join", JAC)(lambda s, d: _pairs(baselines.jaccard_join(V.catalog(s, d), "0.7"), V.catalog(s, d)))
@@ -322,8 +342,10 @@ query("c1s_accuracy_sampled")(lambda s, d: metrics.prf(metrics.sampled(baselines
 query("c2_c3_dictionary_stats", Q.with_(Q.catalog(), Q.PLANTED, Q.OCCURRENCES, """ro as (select distinct spans.norm as norm, least(array_to_string(o.rw, ' '), span) as x, greatest(array_to_string(o.rw, ' '), span) as y from spans join sides on span = app join occ o on o.norm = spans.norm and o.s = spans.s and o.e = spans.e and array_to_string(o.rw, ' ') = sides.rw), per as (select norm, count(*) as n from ro group by norm), often as (select abbr from rules group by abbr having count(*) > 5), tk as (select unnest(toks) as tok from strs)""") + "select (select max(n) from per) as max_n, (select round(sum(n) / (select count(*) from strs), 6) from per) as avg_n, (select round(count(abbr) / count(*), 6) from tk left join often on tok = abbr) as f_share")(lambda s, d: metrics.dictionary_stats(V.catalog(s, d), V.planted(s, d)))
 query("c8_search_space", Q.with_(Q.catalog()) + "select (select sum(n_tok) from strs)::bigint * (select sum(n_tok + (n_tok - 1) + (n_tok - 2)) from strs)::bigint as search_space")(lambda s, d: metrics.search_space(V.catalog(s, d), 3))
 query("c11_trie_nodes")(lambda s, d: learn.walked(V.catalog(s, d), max_full_tokens=3).groupBy("full").agg(F.max("nodes").alias("nodes")).agg(F.count("*").alias("spans"), F.max("nodes").alias("most"), F.round(F.avg("nodes"), 6).alias("mean")))
+PROFILE = "select count(*) as n_strings, round(avg(n_tok), 6) as avg_tokens, max(n_tok)::int as max_tokens from strs"
 for _name, _text in (("catalog", Q.catalog()), ("titles", Q.TITLES), ("sentences", Q.SENTENCES)):
-    query(f"c13_profile_{_name}", Q.with_(_text) + "select count(*) as n_strings, round(avg(n_tok), 6) as avg_tokens, max(n_tok)::int as max_tokens from strs")(lambda s, d, v=_name: metrics.profile(V.VIEWS[v](s, d)))
+    query(f"c13_profile_{_name}", Q.with_(_text) + PROFILE)(lambda s, d, v=_name: metrics.profile(_view(s, d, v)))
+query("c13_profile_sentences_whole", whole(Q.with_(Q.SENTENCES) + PROFILE))(lambda s, d: metrics.profile(V.sentences(s, d)))
 
 query("w1_accuracy_by_measure")(experiments.accuracy)
 query("w1_accuracy_by_measure_hard")(lambda s, d: experiments.accuracy(s, d, hard=True))

@@ -14,7 +14,7 @@ from abbrjoin.operators import rules as R
 from abbrjoin.plans import baselines, join
 from abbrjoin.plans.lineage import cut
 from abbrjoin.queries import sql as Q
-from abbrjoin.queries.methods import BENCH, LCS_PAIRS
+from abbrjoin.queries.methods import BENCH, BOUND, LCS_PAIRS, whole
 from abbrjoin.sources import tables
 from abbrjoin.sources import views as V
 from abbrjoin.streaming import match as S
@@ -116,14 +116,20 @@ def u1(spark, sf):
     return results.cluster(pairs, "s1", "s2")
 
 
-@query("u2_best_match", f"select l, r, sim from (select *, row_number() over (partition by l order by sim desc, r) as k from ({BENCH})) where k = 1")
-def u2(spark, sf):
-    left, right = (cut(x) for x in V.bench_doc(spark, sf))
+BEST = f"select l, r, sim from (select *, row_number() over (partition by l order by sim desc, r) as k from ({BENCH})) where k = 1"
+
+
+def _best(spark, sf, bound):
+    left, right = (cut(x) for x in V.bench_doc(spark, sf, bound))
     got = join.two_set_join(left, right, "0.7", R.general(spark))
     named = got.join(left.select(F.col("str_id").alias("left_id"), F.col("norm").alias("l")), "left_id").join(right.select(F.col("str_id").alias("right_id"), F.col("norm").alias("r")), "right_id")
     return results.best_match(named.select(F.col("l").alias("left_id"), F.col("r").alias("right_id"), "sim")).select(F.col("left_id").alias("l"), F.col("right_id").alias("r"), "sim")
 
 
+query("u2_best_match", BEST)(lambda s, d: _best(s, d, BOUND["bench_doc"]))
+query("u2_best_match_whole", whole(BEST))(lambda s, d: _best(s, d, None))
+
+
 @query("u3_deduplicated", Q.with_(Q.TITLES) + "select count(*) as n from strs")
 def u3(spark, sf):
     strings = cut(V.titles(spark, sf))

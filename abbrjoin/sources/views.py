@@ -55,7 +55,7 @@ def titles(spark: SparkSession, sf_dir: str) -> DataFrame:
     return tokenize(html.select(F.regexp_replace(F.regexp_extract("html", "<title>([^<]*)</title>", 1), "&[a-zA-Z0-9#]+;", " ").alias("s")), "s")
 
 
-def sentences(spark: SparkSession, sf_dir: str, max_tokens: int = 10, quality: bool = False) -> DataFrame:
+def sentences(spark: SparkSession, sf_dir: str, max_tokens: int | None = None, quality: bool = False) -> DataFrame:
     """English sentences of documents; quality keeps those of documents labelled good."""
     docs = read(spark, sf_dir, "documents", ("doc_id", "text", "lang")).filter("lang = 'en'")
     if quality:
@@ -63,16 +63,16 @@ def sentences(spark: SparkSession, sf_dir: str, max_tokens: int = 10, quality: b
     return tokenize(docs.select(F.explode(F.split("text", "[.\n]")).alias("s")), "s", max_tokens=max_tokens)
 
 
-def turns(spark: SparkSession, sf_dir: str, max_tokens: int = 10) -> DataFrame:
+def turns(spark: SparkSession, sf_dir: str, max_tokens: int | None = None) -> DataFrame:
     return tokenize(read(spark, sf_dir, "conversations", ("text",)).select(F.explode(F.split("text", "[.\n]")).alias("s")), "s", max_tokens=max_tokens)
 
 
-def lines(spark: SparkSession, sf_dir: str, max_tokens: int = 10) -> DataFrame:
+def lines(spark: SparkSession, sf_dir: str, max_tokens: int | None = None) -> DataFrame:
     docs = read(spark, sf_dir, "documents", ("text", "lang")).filter("lang = 'en'")
     return tokenize(docs.select(F.explode(F.split("text", "\n")).alias("s")), "s", max_tokens=max_tokens)
 
 
-def bench_doc(spark: SparkSession, sf_dir: str, max_tokens: int = 10) -> tuple[DataFrame, DataFrame]:
+def bench_doc(spark: SparkSession, sf_dir: str, max_tokens: int | None = None) -> tuple[DataFrame, DataFrame]:
     """Benchmark sentences and document sentences, for a join of two sets."""
     left = tokenize(read(spark, sf_dir, "benchmark", ("text",)).select(F.explode(F.split("text", "[.\n]")).alias("s")), "s", max_tokens=max_tokens)
     return left, sentences(spark, sf_dir, max_tokens)

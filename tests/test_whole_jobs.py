@@ -1,9 +1,15 @@
 """Queries do the whole job that their names promise."""
 
+import pytest
+
+import __spark_entry__ as entry
 from abbrjoin.operators import learn
 from abbrjoin.plans import baselines, experiments
 from abbrjoin.plans.lineage import cut
 from abbrjoin.sources import views as V
+from tests.test_spark_methods import canonical, duck  # noqa: F401
+
+WHOLE = ["m1_tokenize_sentences_whole", "m1_tokenize_lines_whole", "m8a_token_order_whole", "m8c_prefix_signature_whole", "m8c_prefix_signature_window_whole", "m13b_two_set_join_whole", "u2_best_match_whole", "c13_profile_sentences_whole"]
 
 
 def test_example_dictionaries_are_whole(spark):
@@ -11,3 +17,15 @@ def test_example_dictionaries_are_whole(spark):
     strings = cut(V.catalog(spark, sf, True))
     whole = learn.from_examples(baselines.jaccard_join(strings, "0.6"), strings).count()
     assert experiments._dictionaries(spark, sf, strings)["examples_0.6"].count() == whole > 200
+
+
+@pytest.mark.parametrize("name", WHOLE)
+def test_long_strings_are_not_dropped(spark, sf, duck, name):  # noqa: F811
+    df, got = entry.queries()[name](spark, sf), duck.execute(entry.oracle_sql()[name])
+    assert canonical(df.collect(), df.columns) == canonical(got.fetchall(), [d[0] for d in got.description])
+
+
+def test_views_hold_long_strings(spark, sf):
+    left, right = V.bench_doc(spark, sf)
+    for strings in (V.sentences(spark, sf), V.turns(spark, sf), V.lines(spark, sf), left, right):
+        assert strings.filter("n_tok > 17").count() > 0
