@@ -245,6 +245,8 @@ JAC = Q.with_(Q.catalog(), Q.jaccard_pairs(7, 10)) + "select s1, s2, round(inter
 query("m13c_b1_jaccard_join", JAC)(lambda s, d: _pairs(baselines.jaccard_join(V.catalog(s, d), "0.7"), V.catalog(s, d)))
 for _t, _n in (("0.7", 7), ("0.8", 8), ("0.9", 9)):
     query(f"b1_jaccard_sentences_0{_n}", Q.with_(Q.TITLES, Q.jaccard_pairs(_n, 10)) + "select s1, s2, round(inter / uni, 6) as sim from jac")(lambda s, d, t=_t: _pairs(baselines.jaccard_join(V.titles(s, d), t), V.titles(s, d)))
+    # Over the sentences themselves; SQL without a filter takes too long for an oracle.
+    query(f"b1_jaccard_sentences_0{_n}_whole")(lambda s, d, t=_t: _pairs(baselines.jaccard_join(V.sentences(s, d), t), V.sentences(s, d)))
 
 #: Pairs whose longest common subsequences are known.
 LCS_PAIRS = [("bill", "william", 3), ("te", "database", 2), ("newyork", "new york", 7), ("manuver", "maneuver", 7), ("daper", "athletics phys ed recreation", 4), ("mgmt", "management", 4), ("hst", "health sciences technology", 3)]
@@ -312,6 +314,21 @@ query("b3_expand_both_exact", _both("0.7", GROWN))(_examples(lambda s, r: baseli
 query("b3s_expand_both_enumerated_signatures", _both("0.7", GROWN))(_examples(lambda s, r: baselines.expand_both_join(s, r, "0.7", True, "expand_enumerate")))
 query("b3_expand_both_greedy")(_examples(lambda s, r: baselines.expand_both_join(s, r, "0.7")))
 query("b12_exact_all_pairs", f"select * from ({_inline('i / (n1 + n2 - i)')}) where sim >= 0.7")(_examples(lambda s, r: baselines.exact_join(s, r, "0.7")))
+
+
+def _catalog(join_of) -> Query:
+    """A baseline over the whole catalog with its planted rules."""
+    def run(spark: SparkSession, sf: str) -> DataFrame:
+        strings, rules = cut(V.catalog(spark, sf)), cut(V.planted(spark, sf))
+        return _pairs(join_of(strings, rules), strings)
+
+    return run
+
+
+query("b2_rewrite_both_catalog")(_catalog(lambda s, r: baselines.rewrite_both_join(s, r, "0.7")))
+query("b3_expand_both_exact_catalog")(_catalog(lambda s, r: baselines.expand_both_join(s, r, "0.7", True)))
+query("b3_expand_both_greedy_catalog")(_catalog(lambda s, r: baselines.expand_both_join(s, r, "0.7")))
+query("b12_exact_all_pairs_catalog")(_catalog(lambda s, r: baselines.exact_join(s, r, "0.7")))
 query("b4_append_one_sided")(lambda s, d: experiments.appended_sims(V.examples(s), _example_rules(s)))
 
 
@@ -348,6 +365,7 @@ for _name, _text in (("catalog", Q.catalog()), ("titles", Q.TITLES), ("sentences
 query("c13_profile_sentences_whole", whole(Q.with_(Q.SENTENCES) + PROFILE))(lambda s, d: metrics.profile(V.sentences(s, d)))
 
 query("w1_accuracy_by_measure")(experiments.accuracy)
+query("w1_accuracy_by_measure_two_sided")(lambda s, d: experiments.accuracy(s, d, rewriting=True))
 query("w1_accuracy_by_measure_hard")(lambda s, d: experiments.accuracy(s, d, hard=True))
 query("w2_dictionary_profile")(experiments.dictionary_profile)
 query("w3_signature_time")(experiments.signature_time)

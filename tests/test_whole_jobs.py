@@ -29,3 +29,11 @@ def test_views_hold_long_strings(spark, sf):
     left, right = V.bench_doc(spark, sf)
     for strings in (V.sentences(spark, sf), V.turns(spark, sf), V.lines(spark, sf), left, right):
         assert strings.filter("n_tok > 17").count() > 0
+
+
+def test_plain_jaccard_joins_the_sentences(spark, sf):
+    texts = [r.norm for r in V.sentences(spark, sf).collect()]
+    by = [(t, frozenset(t.split(" "))) for t in sorted(texts)]
+    want = sorted(tuple(sorted((a, b))) for i, (a, x) in enumerate(by) for b, y in by[i + 1 :] if 10 * min(len(x), len(y)) >= 9 * max(len(x), len(y)) and 10 * len(x & y) >= 9 * len(x | y))
+    got = entry.queries()["b1_jaccard_sentences_09_whole"](spark, sf).collect()
+    assert sorted(tuple(sorted((r.s1, r.s2))) for r in got) == want != []
