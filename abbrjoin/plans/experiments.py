@@ -175,14 +175,14 @@ def learn_scale(spark: SparkSession, sf_dir: str, fractions: tuple[int, ...] = (
     return _rows(spark, rows, "percent int, strings long, seconds double")
 
 
-def rule_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+def rule_counts(spark: SparkSession, sf_dir: str, views: tuple[str, ...] = ("catalog", "titles", "codes"), max_full_tokens: int | None = None, min_abbr_chars: int = 1) -> DataFrame:
     """view, delta, search_space, l_rules, r_rules."""
     out = []
-    for view in ("catalog", "titles", "codes"):
+    for view in views:
         strings = cut(V.VIEWS[view](spark, sf_dir))
-        space = metrics.search_space(strings, 2)
+        space = metrics.search_space(strings, max_full_tokens)
         for delta in (0, 1):
-            raw = cut(learn.trie(strings, delta, max_full_tokens=2, min_abbr_chars=2))
+            raw = cut(learn.trie(strings, delta, max_full_tokens=max_full_tokens, min_abbr_chars=min_abbr_chars))
             n = raw.agg(F.count("*").alias("l_rules")).crossJoin(refine.apply(raw).agg(F.count("*").alias("r_rules")))
             out.append(space.crossJoin(n).select(F.lit(view).alias("view"), F.lit(delta).alias("delta"), "search_space", "l_rules", "r_rules"))
     return _union(out)

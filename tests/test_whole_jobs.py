@@ -37,3 +37,12 @@ def test_plain_jaccard_joins_the_sentences(spark, sf):
     want = sorted(tuple(sorted((a, b))) for i, (a, x) in enumerate(by) for b, y in by[i + 1 :] if 10 * min(len(x), len(y)) >= 9 * max(len(x), len(y)) and 10 * len(x & y) >= 9 * len(x | y))
     got = entry.queries()["b1_jaccard_sentences_09_whole"](spark, sf).collect()
     assert sorted(tuple(sorted((r.s1, r.s2))) for r in got) == want != []
+
+
+def test_rules_are_counted_over_all_spans(spark, sf):
+    n = [r.n_tok for r in V.titles(spark, sf).collect()]
+    got = experiments.rule_counts(spark, sf, ("titles",)).collect()
+    bounded = experiments.rule_counts(spark, sf, ("titles",), 2, 2).collect()
+    print([tuple(r) for r in got], [tuple(r) for r in bounded])
+    assert {r.search_space for r in got} == {sum(n) * sum(k * (k + 1) // 2 for k in n)}
+    assert all(a.l_rules > b.l_rules for a, b in zip(sorted(got), sorted(bounded), strict=True))
