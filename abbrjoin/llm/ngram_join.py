@@ -43,6 +43,7 @@ FREQUENT, MOST_FREQUENT = 256, 200_000
 TIERS = ((1, 32, 2), (24, 1366, 16), (1024, 1 << 62, 512))
 TOKEN = np.dtype([("tok", "V6"), ("row", "<i8"), ("count", "<u4")])
 HELD = np.dtype([("tok", "<i8"), ("row", "<i8")])
+COUNT = np.dtype([("tok", "<i8"), ("count", "<u4")])
 HEAD = np.dtype([("row", "<i8"), ("s1", "<i8"), ("s2", "<i8"), ("n", "<u4")])
 KEY = np.dtype([("key", "<u8"), ("node", "<i8"), ("label", "<i8"), ("hub", "<i8"), ("n", "<u4"), ("own", "<u4"), ("open", "u1")])
 #: Cells of a matrix of differences that a task holds.
@@ -227,11 +228,39 @@ def _partnered(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([pa.array(head["s1"][part]), pa.array(head["s2"][part]), pa.array(head["n"][part].astype(np.int64)), pa.array([got["tok"][cut[i] : cut[i + 1]] for i in part], pa.list_(pa.int64()))], names=["s1", "s2", "n", "toks"])
 
 
-def _locally_frequent(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
-        tok, count = np.unique(batch.column("toks").flatten().to_numpy(), return_counts=True)
-        hot = count >= LOCAL_HOT
-        yield pa.RecordBatch.from_arrays([pa.array(tok[hot]), pa.array(count[hot].astype(np.int64))], names=["tok", "count"])
+def _counts(shards: int):
+    """How many sets hold each token, summed over a task's sets, for the shards that add them up."""
+
+    def over(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, tokens = [], 0
+
+        def summed() -> pa.RecordBatch:
+            tok, count = np.unique(np.concatenate(held), return_counts=True)
+            out = np.empty(len(tok), COUNT)
+            out["tok"], out["count"] = tok, count
+            return K.blocks((K.mix(tok.view(np.uint64)) % np.uint64(shards)).astype(np.int64), out)
+
+        for batch in batches:
+            held.append(batch.column("toks").flatten().to_numpy())
+            tokens += len(held[-1])
+            if tokens >= TOKENS_AT_ONCE:
+                yield summed()
+                held, tokens = [], 0
+        if tokens:
+            yield summed()
+
+    return over
+
+
+def _frequent(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Of a shard's tokens the frequent ones, by their exact counts."""
+    got = K.gather(batches, COUNT)
+    got = got[np.argsort(got["tok"])]
+    new = K.starts_of(got["tok"])
+    if len(new):
+        count = np.add.reduceat(got["count"].astype(np.int64), new)
+        often = count >= FREQUENT
+        yield pa.RecordBatch.from_arrays([pa.array(got["tok"][new[often]]), pa.array(count[often])], names=["tok", "count"])
 
 
 def index_keys(toks: np.ndarray, n: int, heavy: np.ndarray) -> tuple[np.ndarray, bool]:
@@ -464,7 +493,7 @@ def similar_sets(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
     told = K.to_shards(own.select("text").mapInArrow(_tokens(shards), block), shards).mapInArrow(_shared(shards), block)
     found = K.to_shards(told, shards).mapInArrow(_partnered, "s1 long, s2 long, n long, toks array<long>")
     sets = K.cut(found.dropDuplicates(["s1", "s2"]))
-    often = sets.select("toks").mapInArrow(_locally_frequent, "tok long, count long").groupBy("tok").agg(F.sum("count").alias("count")).filter(F.col("count") >= FREQUENT)
+    often = K.to_shards(sets.select("toks").mapInArrow(_counts(shards), "shard int, payload binary"), shards).mapInArrow(_frequent, "tok long, count long")
     top = often.orderBy(F.desc("count"), "tok").limit(MOST_FREQUENT).collect()  # bounded: an order of tokens only
     tok = np.array([r.tok for r in top], np.int64)
     by_token = np.argsort(tok)
