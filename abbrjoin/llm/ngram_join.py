@@ -11,8 +11,9 @@ prefix: its first tokens in an order shared by all sets, all but ``need(n) - 1``
 3. Sets that share an index key are candidates. First each set meets only its hub: of the pivots of its keys' lists, the
    sets of about its size with the smallest share of tokens of their own, the one it shares most keys with. Most of a
    group of near copies is joined so. What is not goes to the hub's group: each set is its difference to the hub there,
-   so that all intersections come from a small matrix product and no pair is written. Only pairs of different
-   components and different hubs are then counted over all keys, cut by the positional bound, and verified.
+   so that all intersections come from a small matrix product and no pair is written. A large group is dealt into
+   parts, of which two meet in a task. Only pairs of different components and different hubs are then counted over all
+   keys, cut by the positional bound, and verified.
 
 Equal sets are one node from the start, so copies cost nothing after the first pass. The result is the components of the
 links, exact up to collisions of 64-bit hashes. Defined results: a text without words, or none, has an empty set and is
@@ -46,6 +47,8 @@ HELD = np.dtype([("tok", "<i8"), ("row", "<i8")])
 COUNT = np.dtype([("tok", "<i8"), ("count", "<u4")])
 HEAD = np.dtype([("row", "<i8"), ("s1", "<i8"), ("s2", "<i8"), ("n", "<u4")])
 KEY = np.dtype([("key", "<u8"), ("node", "<i8"), ("label", "<i8"), ("hub", "<i8"), ("n", "<u4"), ("own", "<u4"), ("open", "u1")])
+#: Tokens of a hub's group in one part: two parts are compared in a task.
+TOKENS_A_PART = 1 << 20
 #: Cells of a matrix of differences that a task holds.
 CELLS = 1 << 23
 FOLD = np.uint64(0x2545F4914F6CDD1D)
@@ -252,15 +255,19 @@ def _counts(shards: int):
     return over
 
 
-def _frequent(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def _frequent(least: int):
     """Of a shard's tokens the frequent ones, by their exact counts."""
-    got = K.gather(batches, COUNT)
-    got = got[np.argsort(got["tok"])]
-    new = K.starts_of(got["tok"])
-    if len(new):
-        count = np.add.reduceat(got["count"].astype(np.int64), new)
-        often = count >= FREQUENT
-        yield pa.RecordBatch.from_arrays([pa.array(got["tok"][new[often]]), pa.array(count[often])], names=["tok", "count"])
+
+    def over(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        got = K.gather(batches, COUNT)
+        got = got[np.argsort(got["tok"])]
+        new = K.starts_of(got["tok"])
+        if len(new):
+            count = np.add.reduceat(got["count"].astype(np.int64), new)
+            often = count >= least
+            yield pa.RecordBatch.from_arrays([pa.array(got["tok"][new[often]]), pa.array(count[often])], names=["tok", "count"])
+
+    return over
 
 
 def index_keys(toks: np.ndarray, n: int, heavy: np.ndarray) -> tuple[np.ndarray, bool]:
@@ -352,11 +359,10 @@ def _pivots(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([pa.array(pair[:, 0]), pa.array(pair[:, 1]), pa.array(count.astype(np.int64)), pa.array(pair[:, 2])], names=["x", "y", "count", "own"])
 
 
-def links_of_group(nodes: np.ndarray, n: np.ndarray, labels: np.ndarray, hub_label: int, hub_size: int, lacks: list[np.ndarray], adds: list[np.ndarray]) -> list[tuple[int, int]]:
-    """Links that join the components of a hub's group, from the sets' differences to the hub.
+def links_of_group(nodes: np.ndarray, n: np.ndarray, labels: np.ndarray, hub_size: int, lacks: list[np.ndarray], adds: list[np.ndarray], apart: np.ndarray, every: np.ndarray) -> list[tuple[int, int]]:
+    """Links between the rows ``apart`` and ``every`` that join components, from the sets' differences to their hub.
 
-    Sets that are in the hub's component are not compared with each other. A shared token is one that neither lacks, or
-    one that both add.
+    A shared token is one that neither lacks, or one that both add.
     """
     up = {int(v): int(v) for v in labels}
 
@@ -374,7 +380,6 @@ def links_of_group(nodes: np.ndarray, n: np.ndarray, labels: np.ndarray, hub_lab
         _, col = np.unique(col[shared], return_inverse=True)
         columns.append((row[shared], col, int(col.max()) + 1 if len(col) else 1))
     lack = np.array([len(x) for x in lacks])
-    left = np.flatnonzero(labels != hub_label)
     step = max(1, CELLS // max(c for _, _, c in columns))
 
     def rows(which: np.ndarray, k: int) -> np.ndarray:
@@ -388,9 +393,8 @@ def links_of_group(nodes: np.ndarray, n: np.ndarray, labels: np.ndarray, hub_lab
 
     links = []
     step = min(step, 2048)
-    every = np.arange(len(nodes))
-    for a in range(0, len(left), step):
-        own = left[a : a + step]
+    for a in range(0, len(apart), step):
+        own = apart[a : a + step]
         own_rows = [rows(own, k) for k in (0, 1)]
         for b in range(0, len(every), step):
             other = every[b : b + step]
@@ -407,8 +411,8 @@ def links_of_group(nodes: np.ndarray, n: np.ndarray, labels: np.ndarray, hub_lab
 
 def _hub_links(table: pa.Table) -> pa.Table:
     lacks, adds = ([np.asarray(x, np.int64) for x in table.column(c).to_pylist()] for c in ("lacks", "adds"))
-    node, n, label = (table.column(c).to_numpy() for c in ("x", "n", "label"))
-    links = links_of_group(node, n, label, table.column("hub_label")[0].as_py(), table.column("hub_size")[0].as_py(), lacks, adds)
+    node, n, label, apart = (table.column(c).to_numpy() for c in ("x", "n", "label", "apart"))
+    links = links_of_group(node, n, label, table.column("hub_size")[0].as_py(), lacks, adds, np.flatnonzero(apart == 1), np.flatnonzero(apart == 0))
     return pa.table({"x": pa.array([a for a, _ in links], pa.int64()), "y": pa.array([b for _, b in links], pa.int64())})
 
 
@@ -493,7 +497,7 @@ def similar_sets(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
     told = K.to_shards(own.select("text").mapInArrow(_tokens(shards), block), shards).mapInArrow(_shared(shards), block)
     found = K.to_shards(told, shards).mapInArrow(_partnered, "s1 long, s2 long, n long, toks array<long>")
     sets = K.cut(found.dropDuplicates(["s1", "s2"]))
-    often = K.to_shards(sets.select("toks").mapInArrow(_counts(shards), "shard int, payload binary"), shards).mapInArrow(_frequent, "tok long, count long")
+    often = K.to_shards(sets.select("toks").mapInArrow(_counts(shards), "shard int, payload binary"), shards).mapInArrow(_frequent(FREQUENT), "tok long, count long")
     top = often.orderBy(F.desc("count"), "tok").limit(MOST_FREQUENT).collect()  # bounded: an order of tokens only
     tok = np.array([r.tok for r in top], np.int64)
     by_token = np.argsort(tok)
@@ -510,12 +514,19 @@ def similar_sets(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
     grouped = best.union(best.select(F.col("y").alias("x"), "y")).groupBy("x", "y").agg(F.lit(1).alias("one")).select("x", F.col("y").alias("hub"))
     known = first.select(F.col("node").alias("x"), "label")
     member = grouped.join(known, "x", "left").select("x", "hub", F.coalesce("label", "x").alias("label"))
-    split = member.groupBy("hub").agg(F.min("label").alias("low"), F.max("label").alias("high")).filter("low <> high").select("hub")
+    size = member.join(sets.select(F.col("s1").alias("x"), "n"), "x").groupBy("hub").agg(F.min("label").alias("low"), F.max("label").alias("high"), F.sum("n").alias("tokens"))
+    split = size.filter("low <> high").select("hub", F.ceil(F.col("tokens") / TOKENS_A_PART).cast("int").alias("parts"))
     a = sets.select(F.col("s1").alias("x"), "n", F.col("toks").alias("x_toks"))
     h = sets.select(F.col("s1").alias("hub"), F.col("toks").alias("hub_toks")).join(first.select(F.col("node").alias("hub"), F.col("label").alias("hl")), "hub", "left")
-    apart = member.join(split, "hub", "left_semi").join(a, "x").join(h, "hub")
-    diff = apart.select("hub", "x", "n", "label", F.coalesce("hl", "hub").alias("hub_label"), F.size("hub_toks").cast("long").alias("hub_size"), F.array_except("hub_toks", "x_toks").alias("lacks"), F.array_except("x_toks", "hub_toks").alias("adds"))
-    joined = K.cut(stars.union(diff.groupBy("hub").applyInArrow(_hub_links, "x long, y long")))
+    apart = member.join(split, "hub").join(a, "x").join(h, "hub")
+    own = F.pmod(F.xxhash64("x"), F.col("parts")).cast("int")
+    diff = apart.select("hub", "parts", own.alias("own"), "x", "n", "label", (F.col("label") != F.coalesce("hl", "hub")).alias("outside"), F.size("hub_toks").cast("long").alias("hub_size"), F.array_except("hub_toks", "x_toks").alias("lacks"), F.array_except("x_toks", "hub_toks").alias("adds"))
+    # Parts of a group meet in pairs: the sets outside the hub's component in one, all sets in the other.
+    numbers = F.sequence(F.lit(0), F.col("parts") - 1)
+    met = F.transform(numbers, lambda i: F.struct(i.alias("i"), F.col("own").alias("j"), F.lit(0).alias("apart")))
+    also = F.transform(numbers, lambda j: F.struct(F.col("own").alias("i"), j.alias("j"), F.lit(1).alias("apart")))
+    dealt = diff.withColumn("place", F.explode(F.when(F.col("outside"), F.concat(met, also)).otherwise(met))).select("hub", "place.*", "x", "n", "label", "hub_size", "lacks", "adds")
+    joined = K.cut(stars.union(dealt.groupBy("hub", "i", "j").applyInArrow(_hub_links, "x long, y long")))
     labels = components(joined)
     hubs = best.select(F.col("x").alias("s1"), F.col("y").alias("hub"))
     labelled = sets.join(labels, sets.s1 == labels.node, "left").join(hubs, "s1", "left").select("s1", "n", "toks", F.coalesce("label", "s1").alias("label"), F.coalesce("hub", "s1").alias("hub"))

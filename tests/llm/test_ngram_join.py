@@ -99,13 +99,25 @@ def test_similar_sets_share_a_key():
         assert len(np.intersect1d(ka, kb))
 
 
+def test_frequent_tokens_are_counted_over_all_sets(spark):
+    """A token that no batch holds often is frequent all the same."""
+    import pandas as pd
+
+    sets = spark.createDataFrame(pd.DataFrame({"toks": [[5, 7 + i] for i in range(6)]})).repartition(6)
+    block = "shard int, payload binary"
+    found = J.K.to_shards(sets.mapInArrow(J._counts(3), block), 3).mapInArrow(J._frequent(6), "tok long, count long").collect()
+    assert [tuple(r) for r in found] == [(5, 6)]
+
+
 def test_whole_table(spark, sf):
     rows = [(r.doc_id, r.text) for r in spark.read.parquet(f"{sf}/documents.parquet").collect()]
     assert sorted(map(tuple, op3_ngram_join(spark, sf).select("doc_id", "n_shingles", "component_id").collect())) == brute(rows)
 
 
-def test_group_of_near_copies_around_the_threshold(spark):
-    """Many copies of one text, each edited apart, so that some link to it, some only to others, and some to none."""
+@pytest.mark.parametrize("tokens", [1 << 20, 900])
+def test_group_of_near_copies_around_the_threshold(spark, monkeypatch, tokens):
+    """Many copies of one text, each edited apart, so that some link to it, some only to others, and some to none; the second time in parts."""
+    monkeypatch.setattr(J, "TOKENS_A_PART", tokens)
     rng = random.Random(8)
     base = [f"b{i}" for i in range(70)]
     rows = []
@@ -125,7 +137,7 @@ def test_links_of_group():
         n = np.array([len(s) + int(rng.integers(0, 3)) for s in sets])
         alike = lambda a, b, x, y: 4 * len(np.intersect1d(a, b)) >= 3 * (x + y - len(np.intersect1d(a, b)))  # noqa: B023, E731
         labels = np.array([1000 if alike(s, hub, k, 40) else i for i, (s, k) in enumerate(zip(sets, n, strict=True))])
-        got = J.links_of_group(np.arange(30), n, labels, 1000, 40, [np.setdiff1d(hub, s) for s in sets], [np.setdiff1d(s, hub) for s in sets])
+        got = J.links_of_group(np.arange(30), n, labels, 40, [np.setdiff1d(hub, s) for s in sets], [np.setdiff1d(s, hub) for s in sets], np.flatnonzero(labels != 1000), np.arange(30))
         assert all(alike(sets[a], sets[b], n[a], n[b]) for a, b in got)
 
         def joined(pairs):
