@@ -118,6 +118,27 @@ def unpack(payload: bytes, dtype: np.dtype) -> np.ndarray:
     return np.ascontiguousarray(planes.T).reshape(-1).view(dtype)
 
 
+def release() -> None:
+    """Gives freed memory back to the system: workers are kept between tasks, and allocators keep what they had."""
+    import ctypes
+
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (AttributeError, OSError):  # another C library
+        pass
+
+
+def lean(over):
+    """A task over batches that leaves no freed memory behind."""
+
+    def run(batches):
+        yield from over(batches)
+        release()
+
+    return run
+
+
 def by_shard(shard: np.ndarray, entries: np.ndarray):
     """(shard, entries of it in their order)."""
     order = np.argsort(shard, kind="stable")

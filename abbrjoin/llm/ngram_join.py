@@ -492,21 +492,21 @@ def similar_sets(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
     spark: SparkSession = docs.sparkSession
     shards = K.partitions(spark)
     own = K.clean_ids(docs, "doc_id", "text")
-    rows = K.cut(own.mapInArrow(_heads, "doc_id long, n long, s1 long, s2 long"))
+    rows = K.cut(own.mapInArrow(K.lean(_heads), "doc_id long, n long, s1 long, s2 long"))
     block = "shard int, kind int, payload binary"
-    told = K.to_shards(own.select("text").mapInArrow(_tokens(shards), block), shards).mapInArrow(_shared(shards), block)
-    found = K.to_shards(told, shards).mapInArrow(_partnered, "s1 long, s2 long, n long, toks array<long>")
+    told = K.to_shards(own.select("text").mapInArrow(K.lean(_tokens(shards)), block), shards).mapInArrow(K.lean(_shared(shards)), block)
+    found = K.to_shards(told, shards).mapInArrow(K.lean(_partnered), "s1 long, s2 long, n long, toks array<long>")
     sets = K.cut(found.dropDuplicates(["s1", "s2"]))
-    often = K.to_shards(sets.select("toks").mapInArrow(_counts(shards), "shard int, payload binary"), shards).mapInArrow(_frequent(FREQUENT), "tok long, count long")
+    often = K.to_shards(sets.select("toks").mapInArrow(K.lean(_counts(shards)), "shard int, payload binary"), shards).mapInArrow(K.lean(_frequent(FREQUENT)), "tok long, count long")
     top = often.orderBy(F.desc("count"), "tok").limit(MOST_FREQUENT).collect()  # bounded: an order of tokens only
     tok = np.array([r.tok for r in top], np.int64)
     by_token = np.argsort(tok)
     heavy = spark.sparkContext.broadcast((tok[by_token], (len(tok) - by_token).astype(np.int64)))
 
     def keyed(labelled: DataFrame) -> DataFrame:
-        return K.to_shards(labelled.select("s1", "label", "hub", "n", "toks").mapInArrow(_index(heavy, shards), "shard int, payload binary"), shards)
+        return K.to_shards(labelled.select("s1", "label", "hub", "n", "toks").mapInArrow(K.lean(_index(heavy, shards)), "shard int, payload binary"), shards)
 
-    tried = keyed(sets.withColumn("label", F.col("s1")).withColumn("hub", F.col("s1"))).mapInArrow(_pivots, "x long, y long, count long, own long")
+    tried = keyed(sets.withColumn("label", F.col("s1")).withColumn("hub", F.col("s1"))).mapInArrow(K.lean(_pivots), "x long, y long, count long, own long")
     met = tried.groupBy("x", "y").agg(F.sum("count").alias("count"), F.min("own").alias("own"))
     best = K.cut(met.groupBy("x").agg(F.max_by("y", F.struct("count", F.negative("own"), F.negative("y"))).alias("y")))
     stars = K.cut(_verified(best, sets))
@@ -530,7 +530,7 @@ def similar_sets(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
     labels = components(joined)
     hubs = best.select(F.col("x").alias("s1"), F.col("y").alias("hub"))
     labelled = sets.join(labels, sets.s1 == labels.node, "left").join(hubs, "s1", "left").select("s1", "n", "toks", F.coalesce("label", "s1").alias("label"), F.coalesce("hub", "s1").alias("hub"))
-    pairs = keyed(labelled).mapInArrow(_between, "x long, y long, count long, nx long, ny long, open long")
+    pairs = keyed(labelled).mapInArrow(K.lean(_between), "x long, y long, count long, nx long, ny long, open long")
     met = pairs.groupBy("x", "y").agg(F.sum("count").alias("count"), F.max("nx").alias("nx"), F.max("ny").alias("ny"), F.max("open").alias("open"))
     # Behind the prefix that ends first, a set has need(n) - 1 tokens left.
     least = F.ceil(F.lit(NUM) * (F.col("nx") + F.col("ny")) / F.lit(NUM + DEN))

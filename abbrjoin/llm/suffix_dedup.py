@@ -5,11 +5,12 @@ are global objects, so the corpus is first cut into parts that can be sorted apa
 
 1. Every window of ``match`` bytes has one anchor, its smallest k-gram by hash. Equal windows have equal anchors, so
    windows with one anchor meet in one shard, and an anchor that a single document has needs no more work.
-2. For an anchor that several documents have, windows whose whole surroundings agree with those of an earlier document
-   are earlier matches at once. Where surroundings differ, their bytes go to the anchor's shard.
-3. There a suffix array orders all window starts by prefix doubling. The previous and the next smaller document in
-   suffix order are the two places where the longest earlier factor can be; a start whose longest factor reaches
-   ``match`` is a later copy.
+2. For an anchor that several documents have, windows whose whole surroundings agree by hash with those of an earlier
+   document have an earlier factor of ``match`` bytes at once, and no suffix is ordered for them. Where surroundings
+   differ, their bytes go to the anchor's shard.
+3. There a suffix array orders the window starts of each anchor by prefix doubling. The previous and the next smaller
+   document in suffix order are the two places where the longest earlier factor can be; a start whose longest previous
+   factor, counted up to ``match``, reaches it is a later copy.
 4. The marks return to the documents, which drop what they cover. The first copy stays.
 
 Defined results: a null text is empty and keeps nothing; a null id counts as the greatest; rows that share an id never
@@ -33,7 +34,9 @@ MATCH, GRAM = 50, 16
 SHARDS_A_PARTITION = 2
 ENTRY = np.dtype([("h1", "<u4"), ("h2", "<u2"), ("c", "<u4"), ("doc", "<i8"), ("copy", "<u4"), ("home", "<u4"), ("at", "<u4"), ("n", "u1")])
 MARK = np.dtype([("doc", "<i8"), ("copy", "<u4"), ("at", "<u4"), ("n", "<u4"), ("key", "<u4")])
-PLACE = np.dtype([("doc", "<i8"), ("copy", "<u4"), ("home", "<u4"), ("at", "<u4"), ("n", "u1")])
+PLACE = np.dtype([("key", "<u4"), ("doc", "<i8"), ("copy", "<u4"), ("home", "<u4"), ("at", "<u4"), ("n", "u1")])
+#: Bytes of surroundings whose suffixes are ordered in one go, or those of one anchor.
+ORDERED_BYTES = 1 << 19
 
 
 def window_anchors(data: np.ndarray, offsets: np.ndarray, match: int = MATCH, gram: int = GRAM) -> tuple[np.ndarray, ...]:
@@ -105,19 +108,35 @@ def prefix_ranks(data: np.ndarray, starts: np.ndarray, lengths: np.ndarray, matc
     return rank[K.ranges(starts, lengths)].astype(np.int64)
 
 
-def earlier_factors(data: np.ndarray, starts: np.ndarray, lengths: np.ndarray, docs: np.ndarray, match: int = MATCH) -> np.ndarray:
-    """Whether each of the suffixes has a longest factor of ``match`` bytes or more in an earlier document. docs: of each start, any order of the starts."""
+def longest_previous_factors(data: np.ndarray, starts: np.ndarray, lengths: np.ndarray, docs: np.ndarray, match: int = MATCH) -> np.ndarray:
+    """For each of the suffixes the length, ``match`` at most, of its longest factor in an earlier document. docs: of each start, any order of the starts."""
     if match < 8:
         raise ValueError("match must be 8 or more")
     rank, doc = prefix_ranks(data, starts, lengths, match), np.repeat(docs, lengths)
+    place = K.ranges(starts, lengths)
     order = np.lexsort((doc, rank))
-    value, prefix = doc[order], rank[order]
-    out = np.zeros(len(order), dtype=bool)
+    value, place, rank = doc[order], place[order], rank[order]
+    longest = np.zeros(len(order), np.int64)
     for flip in (slice(None), slice(None, None, -1)):
-        v, p = value[flip], prefix[flip]
+        v, p, r = value[flip], place[flip], rank[flip]
         smaller = previous_smaller(v)
-        found = (smaller >= 0) & (p[np.maximum(smaller, 0)] == p)
-        out[order[flip]] |= found
+        found = np.flatnonzero(smaller >= 0)
+        length = np.full(len(found), match)
+        apart = np.flatnonzero(r[smaller[found]] != r[found])  # equal ranks agree in all of match
+        length[apart] = _common(data, p[found[apart]], p[smaller[found[apart]]], match)
+        at = order[flip][found]
+        longest[at] = np.maximum(longest[at], length)
+    return longest
+
+
+def _common(data: np.ndarray, a: np.ndarray, b: np.ndarray, most: int) -> np.ndarray:
+    """How many bytes, up to ``most``, the suffixes at a and b share."""
+    out, todo = np.zeros(len(a), np.int64), np.arange(len(a))
+    for k in range(most):
+        todo = todo[data[a[todo] + k] == data[b[todo] + k]]
+        if not len(todo):
+            break
+        out[todo] += 1
     return out
 
 
@@ -226,7 +245,7 @@ def _surroundings(table: pa.Table, needs: pa.Table, shards: int, match: int) ->
     row = _lookup(ids, copy, marks)
     begin, length = offsets[row] + marks["at"], marks["n"].astype(np.int64) + match - 1
     place = np.empty(len(marks), PLACE)
-    for k in ("doc", "copy", "at", "n"):
+    for k in ("key", "doc", "copy", "at", "n"):
         place[k] = marks[k]
     place["home"] = home
     shard = (marks["key"] % np.uint32(shards)).astype(np.int64)
@@ -236,7 +255,7 @@ def _surroundings(table: pa.Table, needs: pa.Table, shards: int, match: int) ->
 
 
 def _factored(batches: Iterator[pa.RecordBatch], match: int) -> Iterator[pa.RecordBatch]:
-    """Runs of window starts with an earlier factor, for the documents' shards."""
+    """Runs of window starts with an earlier factor of ``match`` bytes, for the documents' shards."""
     heads, texts = [], []
     for b in batches:
         heads += [K.unpack(x, PLACE) for x in b.column(1).to_pylist()]
@@ -244,9 +263,27 @@ def _factored(batches: Iterator[pa.RecordBatch], match: int) -> Iterator[pa.Reco
     if not heads:
         return
     place, data = np.concatenate(heads), np.concatenate(texts)
+    heads.clear()
+    texts.clear()
+    length = place["n"].astype(np.int64) + match - 1
+    begin = np.cumsum(length) - length
+    order = np.argsort(place["key"], kind="stable")  # windows of one anchor are compared, and no others
+    place, begin, length = place[order], begin[order], length[order]
+    new = K.starts_of(place["key"])
+    stop = np.append(new[1:], len(place))
+    size = np.cumsum(np.add.reduceat(length, new))
+    x = 0
+    while x < len(new):
+        y = max(x + 1, int(np.searchsorted(size, (size[x - 1] if x else 0) + ORDERED_BYTES, side="right")))
+        own = slice(int(new[x]), int(stop[y - 1]))
+        yield _runs_of(place[own], data[K.ranges(begin[own], length[own])], match)
+        x = y
+
+
+def _runs_of(place: np.ndarray, data: np.ndarray, match: int) -> pa.RecordBatch:
     n = place["n"].astype(np.int64)
-    begin = np.concatenate(([0], np.cumsum(n + match - 1)[:-1]))
-    found = earlier_factors(data, begin, n, place["doc"], match)
+    begin = np.cumsum(n + match - 1) - (n + match - 1)
+    found = longest_previous_factors(data, begin, n, place["doc"], match) >= match
     inside = np.zeros(len(found) + len(n), dtype=bool)  # a gap after each stretch, so that runs end there
     inside[np.arange(len(found)) + np.repeat(np.arange(len(n)), n)] = found
     start, length = K.runs(inside)
@@ -256,8 +293,7 @@ def _factored(batches: Iterator[pa.RecordBatch], match: int) -> Iterator[pa.Reco
     for k in ("doc", "copy"):
         marks[k] = place[k][which]
     marks["at"], marks["n"] = place["at"][which] + (start - edge[which]), length
-    if len(marks):
-        yield K.blocks(place["home"][which].astype(np.int64), marks, kind=0)
+    return K.blocks(place["home"][which].astype(np.int64), marks, kind=0)
 
 
 def _removed(table: pa.Table, marks: pa.Table, match: int, schema: pa.Schema) -> pa.Table:
@@ -266,31 +302,53 @@ def _removed(table: pa.Table, marks: pa.Table, match: int, schema: pa.Schema) ->
         return schema.empty_table()
     table, ids, copy, data, offsets = _sorted_rows(table)
     got = K.gather(marks.to_batches(), MARK)
+    row = _lookup(ids, copy, got)
+    order = np.argsort(row, kind="stable")
+    got, row = got[order], row[order]
+    parts = []
+    for a, b in K.chunks(offsets):
+        own = slice(*np.searchsorted(row, [a, b]))
+        columns = _left(data[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a], row[own] - a, got[own], match, "kept_text" in schema.names)
+        columns |= {k: table.column(k).slice(a, b - a) for k in ("doc_id", "carried") if k in table.column_names}
+        parts.append(pa.table([columns[k].cast(schema.field(k).type) for k in schema.names], schema=schema))
+    return pa.concat_tables(parts)
+
+
+def _left(data: np.ndarray, offsets: np.ndarray, row: np.ndarray, marks: np.ndarray, match: int, as_text: bool) -> dict[str, pa.Array]:
+    """What is left of some rows, and the spans that go. row: of each mark."""
+    rows = len(offsets) - 1
     edge = np.zeros(len(data) + 1, np.int32)
-    begin = offsets[_lookup(ids, copy, got)] + got["at"]
+    begin = offsets[row] + marks["at"]
     np.add.at(edge, begin, 1)
-    np.add.at(edge, begin + got["n"].astype(np.int64) + match - 1, -1)
-    gone = np.cumsum(edge[:-1]) > 0
-    padded = np.zeros(len(data) + len(ids), dtype=bool)  # a gap after each row
-    padded[np.arange(len(data)) + np.repeat(np.arange(len(ids)), np.diff(offsets))] = gone
-    start, length = K.runs(padded)
+    np.add.at(edge, begin + marks["n"].astype(np.int64) + match - 1, -1)
+    gone = np.cumsum(edge[:-1], dtype=np.int32) > 0
+    del edge
+    padded = np.zeros(len(data) + rows, dtype=bool)  # a gap after each row
     wide = offsets + np.arange(len(offsets))
+    inner = np.ones(len(padded), dtype=bool)
+    inner[wide[1:] - 1] = False
+    padded[inner] = gone
+    start, length = K.runs(padded)
     row = np.searchsorted(wide, start, side="right") - 1
-    kept = np.concatenate(([0], np.cumsum(~gone)))[offsets]
+    gone_before = np.concatenate(([0], np.cumsum(gone, dtype=np.int64)))[offsets] if len(data) else np.zeros(rows + 1, np.int64)
+    kept = offsets - gone_before
     spans = pa.StructArray.from_arrays([pa.array(start - wide[row]), pa.array(start - wide[row] + length)], names=["start", "end"])
+    rest = data[~gone].tobytes()
     columns = {
-        "doc_id": table.column("doc_id"),
         "n_bytes": pa.array(np.diff(offsets)),
-        "n_removed": pa.array(np.diff(offsets) - np.diff(kept)),
-        "spans": pa.ListArray.from_arrays(pa.array(np.searchsorted(row, np.arange(len(ids) + 1)).astype(np.int32)), spans),
-        "kept": pa.LargeBinaryArray.from_buffers(pa.large_binary(), len(ids), [None, pa.py_buffer(kept.astype(np.int64).tobytes()), pa.py_buffer(data[~gone].tobytes())]),
+        "n_removed": pa.array(np.diff(gone_before)),
+        "spans": pa.ListArray.from_arrays(pa.array(np.searchsorted(row, np.arange(rows + 1)).astype(np.int32)), spans),
     }
-    if "kept_text" in schema.names:
-        left, view = kept.tolist(), memoryview(data[~gone]).tobytes()
-        columns["kept_text"] = pa.array([view[a:b].decode("utf-8", "ignore") for a, b in zip(left[:-1], left[1:], strict=True)], pa.large_string())
-    if "carried" in schema.names:
-        columns["carried"] = table.column("carried")
-    return pa.table([columns[k].cast(schema.field(k).type) for k in schema.names], schema=schema)
+    if as_text:
+        columns["kept_text"] = pa.array([rest[a:b].decode("utf-8", "ignore") for a, b in zip(kept[:-1].tolist(), kept[1:].tolist(), strict=True)], pa.large_string())
+    else:
+        columns["kept"] = pa.LargeBinaryArray.from_buffers(pa.large_binary(), rows, [None, pa.py_buffer(kept.astype(np.int64).tobytes()), pa.py_buffer(rest)])
+    return columns
+
+
+def _released(table: pa.Table) -> pa.Table:
+    K.release()
+    return table
 
 
 def dedup(docs: DataFrame, match: int = MATCH, gram: int = GRAM, carry: tuple[str, ...] = (), as_text: bool = False) -> DataFrame:
@@ -311,10 +369,10 @@ def dedup(docs: DataFrame, match: int = MATCH, gram: int = GRAM, carry: tuple[st
     if plain.groupBy("doc_id").count().filter("count > 1").limit(1).count():
         entries = plain.groupBy("shard").applyInArrow(lambda t: _entries_of_shard(t, shards, match, gram), block)
     else:
-        entries = plain.mapInArrow(_entries_of_batches(shards, match, gram), block)
-    marks = K.cut(K.to_shards(entries, shards).mapInArrow(_repeated, "shard int, kind int, payload binary"))
-    around = plain.groupBy("shard").cogroup(marks.filter("kind = 1").groupBy("shard")).applyInArrow(lambda t, m: _surroundings(t, m, shards, match), "shard int, head binary, payload binary")
-    factored = K.to_shards(around, shards).mapInArrow(lambda b: _factored(b, match), "shard int, kind int, payload binary")
+        entries = plain.mapInArrow(K.lean(_entries_of_batches(shards, match, gram)), block)
+    marks = K.cut(K.to_shards(entries, shards).mapInArrow(K.lean(_repeated), "shard int, kind int, payload binary"))
+    around = plain.groupBy("shard").cogroup(marks.filter("kind = 1").groupBy("shard")).applyInArrow(lambda t, m: _released(_surroundings(t, m, shards, match)), "shard int, head binary, payload binary")
+    factored = K.to_shards(around, shards).mapInArrow(K.lean(lambda b: _factored(b, match)), "shard int, kind int, payload binary")
     every = marks.filter("kind = 0").unionByName(factored)
     out = "doc_id long, n_bytes long, n_removed long, spans array<struct<start: long, end: long>>, " + ("kept_text string" if as_text else "kept binary")
     fields = [("doc_id", pa.int64()), ("n_bytes", pa.int64()), ("n_removed", pa.int64()), ("spans", pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())]))), ("kept_text", pa.string()) if as_text else ("kept", pa.binary())]
@@ -325,4 +383,4 @@ def dedup(docs: DataFrame, match: int = MATCH, gram: int = GRAM, carry: tuple[st
         out += f", carried {kind.simpleString()}"
         fields.append(("carried", to_arrow_type(kind)))
     schema = pa.schema(fields)
-    return own.groupBy("shard").cogroup(every.groupBy("shard")).applyInArrow(lambda t, m: _removed(t, m, match, schema), out)
+    return own.groupBy("shard").cogroup(every.groupBy("shard")).applyInArrow(lambda t, m: _released(_removed(t, m, match, schema)), out)

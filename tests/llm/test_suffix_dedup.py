@@ -78,6 +78,36 @@ def test_previous_smaller():
     assert S.previous_smaller(v).tolist() == want
 
 
+def test_longest_previous_factors():
+    rng = random.Random(3)
+    for _ in range(40):
+        texts = [bytes(rng.choice(b"ab") for _ in range(rng.randint(12, 40))) for _ in range(6)]
+        docs = np.array([rng.randrange(4) for _ in texts])
+        data = np.frombuffer(b"".join(texts), np.uint8)
+        n = np.array([len(t) - 11 for t in texts])
+        begin = np.cumsum([0, *map(len, texts)])[:-1]
+        got = S.longest_previous_factors(data, begin, n, docs, 12)
+        windows = [(d, t[p : p + 12]) for d, t, m in zip(docs, texts, n, strict=True) for p in range(m)]
+        shared = lambda a, b: next((k for k in range(12) if a[k] != b[k]), 12)
+        want = [max((shared(a, b) for e, b in windows if e < d), default=0) for d, a in windows]
+        assert got.tolist() == want
+
+
+def test_surroundings_in_parts(spark, monkeypatch):
+    """Anchors are compared apart, however few bytes are ordered at once."""
+    place = np.zeros(4, S.PLACE)
+    place["key"], place["doc"], place["n"] = [7, 9, 7, 9], [1, 1, 2, 2], [3, 2, 3, 2]
+    text = lambda n, c: bytes([c] * (n + 49))
+    data = text(3, 97) + text(2, 98) + text(3, 97) + text(2, 98)
+    batch = S.pa.RecordBatch.from_pydict({"shard": [0], "head": [S.K.pack(place)], "payload": [data]})
+    found = []
+    for most in (1, 1 << 19):
+        monkeypatch.setattr(S, "ORDERED_BYTES", most)
+        marks = S.K.gather([b.select([0, 2]) for b in S._factored(iter([batch]), 50)], S.MARK)
+        found.append(sorted((int(m["doc"]), int(m["at"]), int(m["n"])) for m in marks))
+    assert found[0] == found[1] == [(2, 0, 2), (2, 0, 3)]
+
+
 def test_whole_table(spark, sf):
     docs = spark.read.parquet(f"{sf}/documents.parquet")
     rows = [(r.doc_id, r.text) for r in docs.collect()]
