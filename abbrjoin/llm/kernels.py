@@ -193,29 +193,36 @@ def to_shards(df: DataFrame, count: int) -> DataFrame:
     return df.repartitionById(count, F.col("shard"))
 
 
-def cut(df: DataFrame) -> DataFrame:
-    """A checkpoint in the shared folder that the session names, or in the one set for it before; a folder of our own only where neither is set."""
-    spark = df.sparkSession
+def _own_folder(spark: SparkSession) -> str:
+    """Where no checkpoint folder is named: beside the session's tables, or in a local session a temporary one."""
+    if spark.sparkContext.master.split("[")[0] == "local":
+        import tempfile
+
+        return tempfile.mkdtemp(prefix="abbrjoin-")
+    return spark.conf.get("spark.sql.warehouse.dir").rstrip("/") + "/abbrjoin-checkpoints"
+
+
+def _checkpoint_folder(spark: SparkSession) -> str:
+    """The folder set for checkpoints, after setting the one that the session names if none is."""
     context = spark.sparkContext
     if context.getCheckpointDir() is None:
-        where = spark.conf.get("spark.checkpoint.dir", None)
-        if not where:
-            import tempfile
+        context.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or _own_folder(spark))
+    return context.getCheckpointDir()
 
-            where = tempfile.mkdtemp(prefix="abbrjoin-")
-        context.setCheckpointDir(where)
+
+def cut(df: DataFrame) -> DataFrame:
+    """A checkpoint in the shared folder that the session names, or in the one set for it before; a folder of our own only where neither is set."""
+    _checkpoint_folder(df.sparkSession)
     return df.checkpoint()
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The URI of the folder that driver and executors share."""
-    where = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
-    if not where:
-        import tempfile
-
-        where = tempfile.mkdtemp(prefix="abbrjoin-")
-        spark.sparkContext.setCheckpointDir(where)
-    return where if "://" in where or where.startswith("file:") else "file://" + where
+    """The URI of the folder that driver and executors share, with the scheme of the cluster's filesystem where it names none."""
+    where = spark.conf.get("spark.checkpoint.dir", None) or _checkpoint_folder(spark)
+    if ":/" not in where:
+        path = spark._jvm.org.apache.hadoop.fs.Path(where)
+        where = path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).makeQualified(path).toString()
+    return "file:///" + where[len("file:/") :].lstrip("/") if where.startswith("file:/") else where
 
 
 def clean_ids(docs: DataFrame, *columns: str) -> DataFrame:

@@ -129,17 +129,30 @@ def pack(docs: DataFrame, path: str | None = None, capacity: int = CAPACITY, end
     shards = max(1, round(total / (capacity * bins_a_shard)))
 
     def over(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        got = list(batches)
-        if not got:
-            return
-        whole = pa.Table.from_batches(got)
-        shard = whole.column("shard")[0].as_py()
-        bin_of, offset = best_two_fit(whole.column("length").to_numpy(), capacity)
-        whole = whole.drop_columns(["shard"]).append_column("sequence_id", pa.array((np.int64(shard) << 40) + bin_of)).append_column("offset", pa.array(offset))
-        yield from whole.to_batches(max_chunksize=50_000)
+        """Packs one shard after the other: rows come ordered by shard."""
+        held: list[pa.RecordBatch] = []
+
+        def packed() -> Iterator[pa.RecordBatch]:
+            whole = pa.Table.from_batches(held)
+            held.clear()
+            shard = whole.column("shard")[0].as_py()
+            bin_of, offset = best_two_fit(whole.column("length").to_numpy(), capacity)
+            whole = whole.drop_columns(["shard"]).append_column("sequence_id", pa.array((np.int64(shard) << 32) + bin_of)).append_column("offset", pa.array(offset))
+            yield from whole.to_batches(max_chunksize=50_000)
+
+        for batch in batches:
+            shard = batch.column("shard").to_numpy()
+            cuts = [*K.starts_of(shard), len(shard)]
+            for a, b in zip(cuts[:-1], cuts[1:], strict=True):
+                if held and held[0].column("shard")[0].as_py() != shard[a]:
+                    yield from packed()
+                held.append(batch.slice(a, b - a))
+        if held:
+            yield from packed()
 
     dealt = cut.withColumn("shard", F.pmod(F.xxhash64("doc_id", "piece", "ids_crc32"), F.lit(shards)).cast("int"))
-    return dealt.repartitionById(shards, F.col("shard")).mapInArrow(over, f"{PIECES}, sequence_id long, offset long")
+    parts = min(shards, K.partitions(docs.sparkSession))
+    return dealt.withColumn("part", F.pmod("shard", F.lit(parts)).cast("int")).repartitionById(parts, F.col("part")).drop("part").sortWithinPartitions("shard").mapInArrow(over, f"{PIECES}, sequence_id long, offset long")
 
 
 def sequences(docs: DataFrame, packed: DataFrame, path: str | None = None, end_id: int = END_ID) -> DataFrame:

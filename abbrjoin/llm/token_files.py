@@ -29,6 +29,8 @@ from abbrjoin.llm.tokenids import default_path, encoder
 END_ID = 2
 MAGIC = b"EFIDS001"
 STEP = 256
+#: Values whose low bits are laid out in one go; a multiple of 8, so that each part ends with a byte.
+CODED_AT_ONCE = 1 << 15
 
 
 class EliasFano:
@@ -45,11 +47,12 @@ class EliasFano:
         n = len(values)
         top = int(values[-1]) if n else 0
         low_bits = max(0, (top // n).bit_length() - 1) if n else 0
-        low = (values[:, None] >> np.arange(low_bits, dtype=np.uint64)) & np.uint64(1) if low_bits else np.zeros((n, 0), np.uint64)
+        shifts = np.arange(low_bits, dtype=np.uint64)
+        low = [np.packbits(((values[i : i + CODED_AT_ONCE, None] >> shifts) & np.uint64(1)).astype(np.uint8).reshape(-1), bitorder="little").tobytes() for i in range(0, n, CODED_AT_ONCE)]
         ones = (values >> np.uint64(low_bits)).astype(np.int64) + np.arange(n)
         high = np.zeros((int(ones[-1]) + 1) if n else 0, np.uint8)
         high[ones] = 1
-        return cls(n, low_bits, np.packbits(low.astype(np.uint8).reshape(-1), bitorder="little").tobytes(), np.packbits(high, bitorder="little").tobytes(), ones[::STEP].astype("<u8").tobytes())
+        return cls(n, low_bits, b"".join(low), np.packbits(high, bitorder="little").tobytes(), ones[::STEP].astype("<u8").tobytes())
 
     def parts(self) -> tuple[bytes, bytes, bytes]:
         return self.low.tobytes(), self.high.tobytes(), self.samples.tobytes()
@@ -119,10 +122,24 @@ class ShardWriter:
         text = json.dumps(footer).encode()
         self.out.write(text + len(text).to_bytes(8, "little") + MAGIC)
         self.out.close()
-        self.fs.move(self.temporary, self.path)
+        self._place()
         return len(docs), self.n_ids
 
 
+    def _place(self) -> None:
+        """A repeated task writes the same bytes, so a shard that is there already stays; not all filesystems move over one."""
+        from pyarrow import fs
+
+        try:
+            if self.fs.get_file_info(self.path).type == fs.FileType.NotFound:
+                self.fs.move(self.temporary, self.path)
+                return
+        except OSError:
+            if self.fs.get_file_info(self.path).type == fs.FileType.NotFound:
+                raise
+        self.fs.delete_file(self.temporary)
+
+
 class ShardReader:
     """Documents of one shard file; reads only what is asked for."""
 

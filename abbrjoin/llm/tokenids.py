@@ -26,16 +26,20 @@ def default_path() -> str:
 
 
 class Encoder:
-    """ids of batches of texts; memory is bounded by the cache and by the batch."""
+    """ids of batches of texts; memory is bounded by the cache and by the batch.
 
-    def __init__(self, path: str, most: int = CACHE_PIECES):
+    special_as_text: the strings of special tokens in a text are ordinary text; by default they get the special ids, as
+    the library gives them.
+    """
+
+    def __init__(self, path: str, most: int = CACHE_PIECES, special_as_text: bool = False):
         import os
 
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         from tokenizers import Tokenizer
 
         self.library = Tokenizer.from_file(path)
-        self.library.encode_special_tokens = True
+        self.library.encode_special_tokens = special_as_text
         self.most = most
         self.kind = np.uint16 if self.library.get_vocab_size() <= 1 << 16 else np.uint32
         self._clear()

@@ -5,6 +5,7 @@ import numpy as np
 import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
+from tokenizers import Tokenizer
 
 from abbrjoin.llm import kernels as K
 from abbrjoin.llm import packing, token_files
@@ -17,8 +18,12 @@ def tool():
     return Encoder(default_path())
 
 
+LIBRARY = Tokenizer.from_file(default_path())
+
+
 def plain(tool, text):
-    return tool.library.encode(text or "", add_special_tokens=False).ids
+    """By a tokenizer of the library's own, loaded apart."""
+    return LIBRARY.encode(text or "", add_special_tokens=False).ids
 
 
 def encode(tool, texts):
@@ -41,6 +46,17 @@ def test_random_texts(tool, texts):
     assert encode(tool, texts) == [plain(tool, t) for t in texts]
 
 
+@settings(max_examples=200, deadline=None)
+@given(st.lists(st.lists(st.sampled_from(["<|endoftext|>", "<|endoftext", "|>", " ", "  ", "a", "é", "!", "\n"]), max_size=9).map("".join), min_size=1, max_size=3))
+def test_special_tokens_in_texts(tool, texts):
+    assert encode(tool, texts) == [plain(tool, t) for t in texts]
+
+
+def test_special_tokens_as_text():
+    ids = encode(Encoder(default_path(), special_as_text=True), ["a <|endoftext|> b"])[0]
+    assert 50256 not in ids and 50256 in plain(None, "a <|endoftext|> b")
+
+
 def test_long_text_and_small_cache(monkeypatch):
     small = Encoder(default_path(), most=50)
     monkeypatch.setattr(K, "CHUNK_BYTES", 500)
@@ -127,6 +143,22 @@ def test_files_whole_table(spark, sf, tool):
     check_files(op8_token_files(spark, sf).select("doc_id", "start", "n_tokens", "ids_crc32").collect(), texts, tool)
 
 
+def test_low_bits_in_chunks(monkeypatch):
+    values = np.sort(np.random.default_rng(8).integers(0, 1 << 30, 3000)).astype(np.uint64)
+    whole = token_files.EliasFano.of(values).parts()
+    monkeypatch.setattr(token_files, "CODED_AT_ONCE", 64)
+    assert token_files.EliasFano.of(values).parts() == whole
+
+
+def test_a_repeated_task_finds_its_shard(spark, tmp_path):
+    for _ in range(2):
+        out = token_files.ShardWriter(f"file://{tmp_path}", "ids-000000.bin", 2)
+        out.add(np.array([3, 5]), np.array([7, 2, 2]), np.array([2, 1]))
+        assert out.close() == (2, 3)
+    assert [p.name for p in tmp_path.iterdir()] == ["ids-000000.bin"]
+    assert token_files.ShardReader(f"file://{tmp_path}", "ids-000000.bin").document(0).tolist() == [7, 2]
+
+
 def test_files_edges(spark, tool):
     from pyspark.sql import functions as F
 
