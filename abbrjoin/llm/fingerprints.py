@@ -1,10 +1,11 @@
 """Document fingerprints: threshold-scaled sketches, in DataFrame functions only.
 
 A document's sketch keeps every shingle hash below a fixed fraction of the hash range (one in 2^``SCALE_BITS``), so that
-two sketches can be compared or merged whatever the documents' sizes: the union of two sketches is the sketch of both
-texts, and shares of common hashes estimate resemblance and containment. Words are split at white space and lower-cased;
+two sketches can be compared or merged whatever the documents' sizes: merged, they are the sketch of all shingles of
+both, and shares of common hashes estimate resemblance and containment. Words are split at white space and lower-cased;
 shingles have five words, and a text of fewer words is one shingle. A text none of whose hashes is below the fraction
-keeps its smallest one, so that short texts compare too.
+keeps its smallest one as a stand-in, so that short texts compare too; a merge drops stand-ins once it has a retained
+hash, and a stand-in alone says nothing about containment in a text of retained hashes.
 
 Defined results: a null text is empty; an empty text has an empty sketch, which is like another empty one (1) and unlike
 any other (0); rows that share an id follow each other by text; a null id comes last.
@@ -39,16 +40,24 @@ def shingle_hashes(text: Column, words: int = WORDS) -> Column:
     return let(hashes, shingles)
 
 
-def sketch(text: Column, words: int = WORDS, bits: int = SCALE_BITS) -> Column:
-    """The sorted retained hashes of a text."""
+def _retained(x: Column, bits: int) -> Column:
+    return F.shiftrightunsigned(x, 64 - bits) == 0
+
 
-    def retained(h: Column) -> Column:
-        return let(
-            F.filter(h, lambda x: F.shiftrightunsigned(x, 64 - bits) == 0),
+def _sketched(hashes: Column, bits: int) -> Column:
+    """The sketch of some hashes: those below the fraction, or the smallest."""
+    return let(
+        hashes,
+        lambda h: let(
+            F.filter(h, lambda x: _retained(x, bits)),
             lambda low: F.when((F.size(low) == 0) & (F.size(h) > 0), F.array(F.array_min(h))).otherwise(F.array_sort(F.array_distinct(low))),
-        )
+        ),
+    )
 
-    return let(shingle_hashes(text, words), retained)
+
+def sketch(text: Column, words: int = WORDS, bits: int = SCALE_BITS) -> Column:
+    """The sorted retained hashes of a text."""
+    return _sketched(shingle_hashes(text, words), bits)
 
 
 def encoded(s: Column) -> Column:
@@ -56,9 +65,9 @@ def encoded(s: Column) -> Column:
     return F.concat(F.lit(f"s{SCALE_BITS}:"), F.array_join(F.transform(s, lambda x: F.hex(x)), ","))
 
 
-def merged(a: Column, b: Column) -> Column:
-    """The sketch of two texts taken together."""
-    return F.array_sort(F.array_union(a, b))
+def merged(a: Column, b: Column, bits: int = SCALE_BITS) -> Column:
+    """The sketch of the shingles of two texts taken together."""
+    return _sketched(F.concat(a, b), bits)
 
 
 def resemblance(a: Column, b: Column) -> Column:
@@ -67,9 +76,10 @@ def resemblance(a: Column, b: Column) -> Column:
     return F.when((F.size(a) == 0) & (F.size(b) == 0), F.lit(1.0)).otherwise(let(common, lambda c: c / (F.size(a) + F.size(b) - c)))
 
 
-def containment(a: Column, b: Column) -> Column:
-    """Estimated share of the first text's shingles that the second has too."""
-    return F.when(F.size(a) == 0, F.lit(1.0)).otherwise(F.size(F.array_intersect(a, b)) / F.size(a))
+def containment(a: Column, b: Column, bits: int = SCALE_BITS) -> Column:
+    """Estimated share of the first text's shingles that the second has too; null where the first has a stand-in and the second does not."""
+    stands_in = lambda s: (F.size(s) == 1) & ~_retained(F.get(s, 0), bits)
+    return F.when(F.size(a) == 0, F.lit(1.0)).when(stands_in(a) & (F.size(b) > 0) & ~stands_in(b), F.lit(None).cast("double")).otherwise(F.size(F.array_intersect(a, b)) / F.size(a))
 
 
 def followed(docs: DataFrame, per_partition: int = 4) -> DataFrame:

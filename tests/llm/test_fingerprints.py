@@ -68,6 +68,23 @@ def test_merge_and_containment(spark):
     assert r.share == pytest.approx(196 / 896, abs=0.08)
 
 
+def test_merge_of_short_texts(spark):
+    """The merge equals the sketch of both texts' shingles, and one of stand-ins alone keeps the smallest."""
+    texts = ["a b c d e f", "g h i j k l", "", "one two", "x y z p q r s", "m n o p q", "the cat sat on the mat again"]
+    rows = [(a, b) for a in texts for b in texts]
+    df = spark.createDataFrame(rows, "a string, b string")
+    both = P._sketched(F.concat(P.shingle_hashes(F.col("a")), P.shingle_hashes(F.col("b"))), P.SCALE_BITS)
+    s, t = P.sketch(F.col("a")), P.sketch(F.col("b"))
+    got = df.select("a", "b", P.merged(s, t).alias("m"), both.alias("want"), P.containment(s, t).alias("c"), s.alias("s"), t.alias("t")).collect()
+    real = lambda h: h >= 0 and h >> (64 - P.SCALE_BITS) == 0
+    for r in got:
+        assert r.m == r.want
+        assert any(map(real, r.m)) or len(r.m) <= 1
+        if any(map(real, r.t)) and r.s and not any(map(real, r.s)):
+            assert r.c is None
+    assert any(r.c is None for r in got) and any(len(r.s) == 1 and not real(r.s[0]) for r in got)
+
+
 def test_no_python_in_plan(spark, sf):
     plan = op7_fingerprints(spark, sf)._jdf.queryExecution().toString()
     assert not any(w in plan for w in ("Python", "Pandas", "Arrow"))
