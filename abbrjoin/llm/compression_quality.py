@@ -108,25 +108,20 @@ def _dictionary(samples: list[bytes]) -> bytes:
         return b"".join(samples)[-DICTIONARY:] or b"\n"
 
 
-def fit(docs: DataFrame, labels: DataFrame, train: Column | None = None, label: str = "quality", samples: int = 2500, calibration: int = 12000, block: int = BLOCK) -> Model:
+def fit(docs: DataFrame, labels: DataFrame, train: Column | None = None, label: str = "quality", samples: int = 2500, calibration: int = 24000, block: int = BLOCK) -> Model:
     """Dictionaries and calibration from labelled rows; train: which rows of docs may teach."""
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     known = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col(f"`{label}`").cast("int").alias("label")).filter("label in (0, 1)").dropDuplicates(["doc_id"])
     if train is not None:
-        rows = rows.filter(train)
+        rows, known = rows.filter(train), known.filter(train)
     order = F.xxhash64("doc_id")
-    picked = []
-    for value, most in ((1, samples), (0, samples), (1, calibration), (0, calibration)):
-        picked.append(known.filter(F.col("label") == value).orderBy(order, "doc_id").limit(most).select("doc_id", "label"))
+    picked = [known.filter(F.col("label") == value).orderBy(order, "doc_id").limit(samples).select("doc_id", "label") for value in (1, 0)]
     joined = rows.join(F.broadcast(picked[0].unionByName(picked[1])), "doc_id")  # at most 2 * samples rows
     place = F.greatest(F.lit(1), F.pmod(order, F.greatest(F.length("text") - block, F.lit(1))).cast("int"))
     got = joined.select("label", F.substring("text", place, F.lit(block)).alias("piece")).filter("piece is not null").collect()
     good, bad = (_dictionary(sorted(r.piece.encode() for r in got if r.label == v)) for v in (1, 0))
-    share = known.groupBy("label").count().collect()
-    total = {r["label"]: r["count"] for r in share}
-    # Classes keep their proportion in the calibration rows, so that scores are probabilities.
-    part = min(1.0, calibration / max(1, sum(total.values())))
-    chosen = known.filter(F.pmod(F.xxhash64("doc_id", F.lit("calibration")), F.lit(1 << 20)) < int(part * (1 << 20))).limit(2 * calibration)
+    # Drawn from all labelled rows alike, so that classes keep their proportion and scores are probabilities.
+    chosen = known.orderBy(F.xxhash64("doc_id", F.lit("calibration")), "doc_id").limit(calibration)
     seen = measure(rows.join(F.broadcast(chosen), "doc_id").select("label", "text"), good, bad, block).collect()
     y = np.array([r.label for r in seen], float)
     if len(set(y)) < 2:

@@ -7,7 +7,7 @@ goes the other way, which keeps a flexible model from overfitting. The model is
 
 Fitted on a bounded sample (``positives`` and ``unlabelled`` rows, drawn by the id's hash over all documents); every row
 is scored over its whole text. Defined results: a null text or one without known words scores the intercept; without any
-positive row all scores are 0.
+positive row the intercept is -30 and all scores are below 1e-12.
 """
 
 from __future__ import annotations

@@ -88,3 +88,54 @@ def test_words_of_a_small_language_have_weights():
     model = T.train(texts(985, 7) + texts(15, 9), texts(100, 7) + texts(1900, 8), 0.05, bits=10)
     assert model.weights[7] > 0 and model.weights[9] > 0 and model.weights[8] == 0
     assert all(T._sigmoid(model.weights[x].sum() + model.intercept) >= 0.5 for x in texts(20, 9))
+
+
+def test_quality_scores_by_brute_force(spark, sf):
+    """Every score of a table again, text by text, with the library's plain compressor and the calibration's formula."""
+    import zstandard
+
+    docs, labels = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/labels.parquet")
+    model = Q.fit(docs, labels, ~Q.held_out(3, 1))
+    tools = [zstandard.ZstdCompressor(level=Q.LEVEL, dict_data=zstandard.ZstdCompressionDict(d), write_content_size=False, write_dict_id=False) for d in (model.good, model.bad)]
+    want = {}
+    for r in docs.collect():
+        raw = (r.text or "").encode()
+        good, bad = (sum(len(t.compress(raw[i : i + 4096])) for i in range(0, len(raw), 4096)) for t in tools)
+        m = (bad - good) / (bad + good) if raw else 0.0
+        x = [1, 20 * m, 100 * m * abs(m), good / len(raw) if raw else 0.0, bad / len(raw) if raw else 0.0]
+        want[r.doc_id] = 1 / (1 + np.exp(-np.clip(np.dot(x, model.weights), -30, 30)))
+    got = {r.doc_id: r.score for r in op9_compression_quality(spark, sf).collect()}
+    assert got == pytest.approx(want, abs=1e-9)
+
+
+def test_quality_learns_from_the_teaching_rows_only(spark):
+    """Other labels of the held-out rows change nothing."""
+    from pyspark.sql import functions as F
+
+    docs, labels, _ = frames(spark)
+    out = Q.held_out(3, 1)
+    other = labels.withColumn("quality", F.when(out, 1 - F.col("quality")).otherwise(F.col("quality")))
+    for fit in (Q.fit, lambda d, x, t: T.fit(d, x.withColumn("toxic", F.col("quality")), t)):
+        one, two = fit(docs, labels, ~out), fit(docs, other, ~out)
+        assert np.array_equal(one.weights, two.weights)
+
+
+def test_toxicity_scores_by_brute_force(spark, sf):
+    """Every score of a table again, from plain sets of words."""
+    import re
+
+    docs, labels = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/labels.parquet")
+    model = T.fit(docs, labels, ~Q.held_out(5, 0))
+
+    def place(word):
+        b = np.frombuffer(word, np.uint8)
+        return int(T.K.span_hash(T.K.prefix_hash(b), np.array([0]), np.array([len(b)]))[0] >> np.uint64(64 - T.BITS))
+
+    want = {}
+    for r in docs.collect():
+        raw = bytes(c + 32 if 65 <= c <= 90 else c for c in (r.text or "").encode())
+        words = set(re.findall(rb"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", raw))
+        z = model.intercept + sum(float(model.weights[p]) for p in {place(w) for w in words})
+        want[r.doc_id] = 1 / (1 + np.exp(-z))
+    got = {r.doc_id: r.score for r in op6_toxicity(spark, sf).collect()}
+    assert got == pytest.approx(want, abs=1e-6)
