@@ -2,8 +2,9 @@
 
 A multinomial logistic regression over sparse word n-grams (one to three words) tells licence families from each other
 and from text that is no licence. It is trained here from notices of each family, varied by leaving words out, with
-sentences of ordinary prose as the unknown class; a temperature fitted on variants kept apart calibrates it. A
-prediction is confirmed where a template of its family has enough of its words in the paragraph.
+sentences of ordinary prose as the unknown class; a temperature fitted on notices and sentences that a first model has not
+seen calibrates it. A prediction is confirmed where a template of its family has enough of its neighbouring words
+in the paragraph. Lines that a break wraps within a sentence are one paragraph.
 
 Only n-grams with a telling word (one of a notice that is no function word) are features, so a paragraph without telling
 words is unknown by its intercept, and texts are cut into paragraphs only where one occurs. Each distinct paragraph is
@@ -25,23 +26,26 @@ from pyspark.sql import functions as F
 from abbrjoin.llm.fingerprints import let
 
 UNKNOWN = "unknown"
-#: Short notices of licence families as they are usually given.
+#: Notices and paragraphs of licence families as they are usually given.
 NOTICES: dict[str, list[str]] = {
-    "apache": ["Licensed under the Apache License, Version 2.0.", "Licensed under the Apache License, Version 2.0 (the License); you may not use this file except in compliance with the License.", "This project is released under Apache 2.0.", "SPDX-License-Identifier: Apache-2.0"],
-    "mit": ["Released under the MIT License.", "This software is distributed under the MIT license.", "Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files.", "SPDX-License-Identifier: MIT"],
-    "bsd": ["Distributed under the BSD License.", "Licensed under the 3-clause BSD license.", "Redistribution and use in source and binary forms, with or without modification, are permitted.", "SPDX-License-Identifier: BSD-3-Clause"],
-    "gpl": ["This work is licensed under the GNU General Public License, version 3.", "This program is free software: you can redistribute it and/or modify it under the terms of the GNU General Public License.", "Released under the GPL, version 2 or later.", "SPDX-License-Identifier: GPL-3.0-or-later"],
-    "lgpl": ["Licensed under the GNU Lesser General Public License.", "This library is free software under the terms of the GNU Lesser General Public License, version 2.1.", "SPDX-License-Identifier: LGPL-2.1"],
-    "mpl": ["This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0.", "Licensed under the Mozilla Public License.", "SPDX-License-Identifier: MPL-2.0"],
-    "cc": ["Licensed under CC BY-NC 4.0.", "Licensed under CC BY 4.0.", "This work is licensed under a Creative Commons Attribution 4.0 International License.", "Creative Commons Attribution-ShareAlike, CC BY-SA 4.0.", "Published under CC0 1.0."],
+    "apache": ["Released under the Apache License, Version 2.0.", "Licensed under the Apache License, Version 2.0 (the License); you may not use this file except in compliance with the License. You may obtain a copy of the License at", "This project is released under Apache 2.0.", "SPDX-License-Identifier: Apache-2.0", "Unless required by applicable law or agreed to in writing, software distributed under the License is distributed on an AS IS BASIS, WITHOUT WARRANTIES OR CONDITIONS OF ANY KIND, either express or implied."],
+    "mit": ["Distributed under the MIT License.", "This software is available under the terms of the MIT license.", "Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files (the Software), to deal in the Software without restriction.", "SPDX-License-Identifier: MIT", "The above copyright notice and this permission notice shall be included in all copies or substantial portions of the Software."],
+    "bsd": ["Distributed under the BSD License.", "Licensed under the 3-clause BSD license.", "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met:", "SPDX-License-Identifier: BSD-3-Clause", "Redistributions of source code must retain the above copyright notice, this list of conditions and the following disclaimer.", "Neither the name of the copyright holder nor the names of its contributors may be used to endorse or promote products derived from this software without specific prior written permission."],
+    "gpl": ["Released under the GNU General Public License, version 3 or later.", "This program is free software: you can redistribute it and/or modify it under the terms of the GNU General Public License as published by the Free Software Foundation.", "Licensed under the GPL, version 2.", "SPDX-License-Identifier: GPL-3.0-or-later", "You should have received a copy of the GNU General Public License along with this program."],
+    "lgpl": ["Licensed under the GNU Lesser General Public License.", "This library is free software; you can redistribute it and/or modify it under the terms of the GNU Lesser General Public License as published by the Free Software Foundation.", "Released under the LGPL, version 2.1 or later.", "SPDX-License-Identifier: LGPL-2.1"],
+    "mpl": ["This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0.", "Licensed under the Mozilla Public License.", "Released under the MPL 2.0.", "SPDX-License-Identifier: MPL-2.0"],
+    "cc": ["Licensed under CC BY 4.0.", "This work is licensed under a Creative Commons Attribution 4.0 International License.", "Available under CC BY-SA 3.0.", "Creative Commons Attribution-NonCommercial, CC BY-NC-ND 4.0.", "Published under CC0 1.0."],
     "public_domain": ["This work is in the public domain.", "Dedicated to the public domain.", "This is free and unencumbered software released into the public domain.", "Released under the Unlicense."],
-    "proprietary": ["All rights reserved.", "Copyright, all rights reserved.", "Unauthorized copying of this file is strictly prohibited.", "Proprietary and confidential."],
+    "proprietary": ["Copyright, all rights reserved.", "All rights are reserved by the author.", "Unauthorized copying of this file, via any medium, is strictly prohibited.", "Proprietary and confidential."],
 }
 #: Function words and other words too common to tell a licence.
 COMMON = set("a an and any are as at be by for free from in into is it its may no not of on or person same that the this to under use was were with without you work works version later terms file files copy form forms general international public source code library program project associated".split())
 #: Sentences without a licence, for the unknown class, some with telling words in another sense.
-OTHER = ["The driver showed his licence at the border and went on.", "Permission to leave was granted in the morning.", "All seats in the first row are reserved for guests.", "The library is open to the public from nine to five.", "She studied at MIT and moved to Berlin later.", "An apache helicopter flew over the domain of the duke.", "General rules are in the public part of the form.", "Copyright law is a subject of the second year.", "The commons are a shared resource of the village.", "Software engineers modify the source and redistribute the work.", "The terms of the agreement were not disclosed.", "He was free to use the files in any form."]
+OTHER = ["The driver showed his licence at the border and went on.", "Permission to leave was granted in the morning.", "All seats in the first row are reserved for guests.", "The library is open to the public from nine to five.", "She studied at MIT and moved to Berlin later.", "An apache helicopter flew over the domain of the duke.", "General rules are in the public part of the form.", "Copyright law is a subject of the second year.", "The commons are a shared resource of the village.", "Software engineers modify the source and redistribute the work.", "The terms of the agreement were not disclosed.", "The press of the university prints a new book under a licence each spring.", "His warranty was void and the conditions of the sale were implied.", "The foundation published the names of all holders of a permit.", "He was free to use the files in any form."]
 DROP, VARIANTS = 0.12, 60
+#: Where a paragraph ends: at a line break behind the end of a sentence, before a blank line or before an identifier; any
+#: other line break wraps a line.
+ENDS = r"(?<=[.!?:;])[ \t]*\r?\n|\r?\n[ \t]*\r?\n|\r?\n(?=[^A-Za-z0-9\n]{0,8}SPDX-)"
 
 
 def words_of(text: str) -> list[str]:
@@ -56,6 +60,11 @@ def grams(words: list[str], tells: set[str]) -> set[str]:
     return {" ".join(words[i : i + k]) for k in (1, 2, 3) for i in range(len(words) - k + 1) if tells & set(words[i : i + k])}
 
 
+def neighbours(words: list[str]) -> set[str]:
+    """The pairs of neighbouring words: a template is compared in them, since its words alone stand in many texts."""
+    return {f"{a} {b}" for a, b in zip(words[:-1], words[1:], strict=True)}
+
+
 @dataclass
 class Model:
     classes: list[str]
@@ -70,42 +79,60 @@ def _softmax(z: np.ndarray) -> np.ndarray:
     return e / e.sum(axis=1, keepdims=True)
 
 
-@cache
-def trained(seed: int = 7, steps: int = 400, ridge: float = 1e-4) -> Model:
-    """The model of the notices above; a few hundred variants, so a moment of numpy on the driver."""
-    rng, tells = random.Random(seed), set(telling())
-    classes = [UNKNOWN, *NOTICES]
+def _variants(rng: random.Random, tells: set[str], notices: list[tuple[str, int]], sentences: list[str]) -> list[tuple[list[str], int]]:
+    """(words, class) of texts made from notices and sentences by leaving words out and putting prose beside them."""
     prose = sorted({w for s in OTHER for w in words_of(s)} - tells)
     texts: list[tuple[list[str], int]] = []
-    for c, family in enumerate(NOTICES.values(), 1):
-        for notice in family:
-            for k in range(VARIANTS):
-                own = [w for w in words_of(notice) if k == 0 or rng.random() > DROP]
-                around = [rng.choice(prose) for _ in range(rng.choice([0, 0, 4, 12]))]
-                texts.append((around + own if rng.random() < 0.5 else own + around, c if len(own) > 1 else 0))
-    for sentence in OTHER:
+    for notice, c in notices:
+        for k in range(VARIANTS):
+            own = [w for w in words_of(notice) if k == 0 or rng.random() > DROP]
+            around = [rng.choice(prose) for _ in range(rng.choice([0, 0, 4, 12]))]
+            texts.append((around + own if rng.random() < 0.5 else own + around, c if len(own) > 1 else 0))
+    for sentence in sentences:
         for k in range(3 * VARIANTS):
             own = [w for w in words_of(sentence) if k == 0 or rng.random() > DROP]
             if rng.random() < 0.3:
                 own.insert(rng.randrange(len(own) + 1), rng.choice(sorted(tells)))
             texts.append((own, 0))
-    rng.shuffle(texts)
-    kept = len(texts) // 5
-    sets = [grams(w, tells) for w, _ in texts]
-    features = sorted({g for s in sets[kept:] for g in s})
+    return texts
+
+
+def _matrix(texts: list[tuple[list[str], int]], features: list[str], tells: set[str]) -> np.ndarray:
     at = {g: i for i, g in enumerate(features)}
     x = np.zeros((len(texts), len(features)), np.float32)
-    for i, s in enumerate(sets):
-        x[i, [at[g] for g in s if g in at]] = 1
-    y = np.eye(len(classes), dtype=np.float32)[[c for _, c in texts]]
-    w, b = np.zeros((len(features), len(classes)), np.float32), np.zeros(len(classes), np.float32)
+    for i, (w, _) in enumerate(texts):
+        x[i, [at[g] for g in grams(w, tells) if g in at]] = 1
+    return x
+
+
+def _fitted(texts: list[tuple[list[str], int]], k: int, tells: set[str], steps: int, ridge: float) -> tuple[list[str], np.ndarray, np.ndarray]:
+    features = sorted({g for w, _ in texts for g in grams(w, tells)})
+    x, y = _matrix(texts, features, tells), np.eye(k, dtype=np.float32)[[c for _, c in texts]]
+    w, b = np.zeros((len(features), k), np.float32), np.zeros(k, np.float32)
     for _ in range(steps):
-        error = (_softmax(x[kept:] @ w + b) - y[kept:]) / (len(texts) - kept)
-        w -= 20.0 * (x[kept:].T @ error + ridge * w)
+        error = (_softmax(x @ w + b) - y) / len(texts)
+        w -= 20.0 * (x.T @ error + ridge * w)
         b -= 20.0 * error.sum(axis=0)
-    z = x[:kept] @ w + b
-    options = np.linspace(0.5, 4, 36)
-    loss = [-np.log(np.maximum((_softmax(z / t) * y[:kept]).sum(axis=1), 1e-12)).mean() for t in options]
+    return features, w, b
+
+
+@cache
+def trained(seed: int = 7, steps: int = 150, ridge: float = 1e-4) -> Model:
+    """The model of the notices above; a few thousand variants, so a moment of numpy on the driver.
+
+    The temperature is that of a first model which has seen neither the last notice of any family nor the last sentences.
+    """
+    rng, tells = random.Random(seed), set(telling())
+    classes = [UNKNOWN, *NOTICES]
+    notices = [(n, c) for c, family in enumerate(NOTICES.values(), 1) for n in family]
+    unseen = [(family[-1], c) for c, family in enumerate(NOTICES.values(), 1)]
+    features, w, b = _fitted(_variants(rng, tells, [n for n in notices if n not in unseen], OTHER[:-3]), len(classes), tells, steps, ridge)
+    apart = _variants(rng, tells, unseen, OTHER[-3:])
+    z = _matrix(apart, features, tells) @ w + b
+    own = np.array([c for _, c in apart])
+    options = np.linspace(0.5, 8, 76)
+    loss = [-np.log(np.maximum(_softmax(z / t)[np.arange(len(own)), own], 1e-12)).mean() for t in options]
+    features, w, b = _fitted(_variants(rng, tells, notices, OTHER), len(classes), tells, steps, ridge)
     return Model(classes, features, w, b, float(options[int(np.argmin(loss))]))
 
 
@@ -134,15 +161,16 @@ def classify(paragraphs: DataFrame, model: Model | None = None, confirm: float =
     scored = distinct.join(sums, "paragraph", "left").select("paragraph", "words", z.alias("z"))
     names = F.array(*[F.lit(c) for c in model.classes])
     top = scored.select("paragraph", "words", "z", F.array_max("z").alias("top")).select("paragraph", "words", F.get(names, F.array_position("z", F.col("top")).cast("int") - 1).alias("family"), (1 / F.aggregate("z", F.lit(0.0), lambda a, v: a + F.exp(v - F.col("top")))).alias("confidence"))
-    templates = F.create_map(*[x for f, texts in NOTICES.items() for x in (F.lit(f), F.array(*[F.array(*[F.lit(w) for w in sorted(set(words_of(t)))]) for t in texts]))])
-    likeness = let(F.element_at(templates, F.col("family")), lambda t: F.array_max(F.transform(t, lambda own: F.size(F.array_intersect(own, F.col("words"))) / F.size(own))))
+    templates = F.create_map(*[x for f, texts in NOTICES.items() for x in (F.lit(f), F.array(*[F.array(*[F.lit(w) for w in sorted(neighbours(words_of(t)))]) for t in texts]))])
+    pairs = of(2, F.col("words"))
+    likeness = let(F.element_at(templates, F.col("family")), lambda t: let(pairs, lambda p: F.array_max(F.transform(t, lambda own: F.size(F.array_intersect(own, p)) / F.size(own)))))
     return top.select("paragraph", "family", "confidence", F.coalesce(likeness >= confirm, F.lit(False)).alias("confirmed"))
 
 
 def scan(docs: DataFrame, model: Model | None = None, confirm: float = 0.6) -> DataFrame:
     """doc_id, families (confirmed, sorted), n_paragraphs (with a telling word), n_confirmed, confidence (greatest of a confirmed one, else null)."""
     own = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
-    lines = F.when(_tells(paragraph_words(F.col("text"))), F.filter(F.split("text", "\r?\n"), lambda p: _tells(paragraph_words(p)))).otherwise(F.array().cast("array<string>"))
+    lines = F.when(_tells(paragraph_words(F.col("text"))), F.filter(F.split("text", ENDS), lambda p: _tells(paragraph_words(p)))).otherwise(F.array().cast("array<string>"))
     parts = own.select("doc_id", F.xxhash64("text").alias("h"), F.length("text").alias("n"), F.posexplode_outer(lines).alias("at", "paragraph"))
     known = classify(parts.filter("paragraph is not null"), model, confirm).withColumnRenamed("paragraph", "p")
     # Rows without a paragraph get a key of their own, a number and so no paragraph with a telling word, or one task would have them all.
