@@ -48,5 +48,19 @@ def every_pair(strings: DataFrame) -> DataFrame:
     return a.crossJoin(b).filter("id1 < id2")
 
 
+def within_reach(directed: DataFrame, prepared: DataFrame, theta: Fraction | str) -> DataFrame:
+    """The pairs whose first string can reach the threshold at all: of the second's tokens, theta must be its own or those of its rewrites.
+
+    What a derived string shares with the other is among these, and their union is no smaller than the other string.
+    Computed from arrays in the JVM, before texts and occurrences travel to a verifier.
+    """
+    t = ratio(theta)
+    a = prepared.select(F.col("str_id").alias("derive_id"), F.col("ordered").alias("reach"))
+    b = prepared.select(F.col("str_id").alias("plain_id"), F.col("uniq").alias("plain"))
+    both = directed.select("derive_id", "plain_id").join(a, "derive_id").join(b, "plain_id")
+    common = F.size(F.array_intersect("plain", "reach")).cast("long")
+    return both.filter(common * t.denominator >= F.size("plain").cast("long") * t.numerator).select("derive_id", "plain_id")
+
+
 def unordered(directed: DataFrame) -> DataFrame:
     return directed.select(F.least("derive_id", "plain_id").alias("id1"), F.greatest("derive_id", "plain_id").alias("id2")).distinct()

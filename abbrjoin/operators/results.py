@@ -8,9 +8,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from abbrjoin.functions.strings import tokenize
 from abbrjoin.kernels import derive, greedy
+from abbrjoin.operators import applicable, verify
 from abbrjoin.operators import rules as dictionaries
 from abbrjoin.plans.lineage import cut
+from abbrjoin.schemas import ratio
 
 
 def cluster(pairs: DataFrame, a: str = "id1", b: str = "id2") -> DataFrame:
@@ -54,10 +57,26 @@ def explain_pair(a: str, b: str, rules: list[tuple[str, str]], theta: Fraction |
     return best | ({"reaches": Fraction(best["inter"], best["uni"]) >= theta} if theta else {})
 
 
-def match_one(text: str, signatures: DataFrame, reference: DataFrame, rules: DataFrame) -> DataFrame:
-    """str_id, norm of reference strings whose prefix holds a token of the text or of a rewrite of it: the filter reaches a table bucketed by token."""
+def match_one(text: str, prepared: DataFrame, sig_pf: DataFrame, sig_u: DataFrame, rules: DataFrame, theta: Fraction | str = "0.7", verifier: str = "greedy_multi") -> DataFrame:
+    """str_id, norm, sim of the prepared reference strings that a normalised text matches, itself included.
+
+    Candidates come both ways: by the text's own tokens and those of its rewrites through prefixes (sig_pf), and by its own
+    tokens through the signatures of derived strings (sig_u); the filters reach tables bucketed by token.
+    """
+    t = ratio(theta)
+    spark = prepared.sparkSession
     toks = text.split()
     sides = dictionaries.directed(rules).filter(F.col("app").isin([" ".join(toks[i:j]) for i in range(len(toks)) for j in range(i + 1, len(toks) + 1)]))
     reach = sides.select(F.explode("rw").alias("tok")).distinct()
-    hits = signatures.filter(F.col("tok").isin(toks)).select("str_id").union(signatures.join(reach, "tok", "left_semi").select("str_id")).distinct()
-    return reference.join(hits, "str_id", "left_semi").select("str_id", "norm")
+    hits = sig_pf.filter(F.col("tok").isin(toks)).select("str_id").union(sig_pf.join(reach, "tok", "left_semi").select("str_id")).union(sig_u.filter(F.col("tok").isin(toks)).select("str_id")).distinct()
+    found = cut(prepared.join(hits, "str_id", "left_semi"))
+    own = applicable.with_occurrences(tokenize(spark.createDataFrame([(text,)], "s string"), "s"), rules)
+    columns = ("str_id", "norm", "toks", "uniq", "n_tok", "n_uniq", "occ")
+    both = cut(found.select(*columns).unionByName(own.select(*columns)).dropDuplicates(["str_id"]))
+    one, rest = own.select(F.col("str_id").alias("one")), found.select(F.col("str_id").alias("other"))
+    met = rest.crossJoin(F.broadcast(one)).filter("one <> other")  # one row beside the text's candidates
+    ways = met.select(F.col("one").alias("derive_id"), F.col("other").alias("plain_id")).union(met.select(F.col("other"), F.col("one")))
+    pairs = verify.folded(verify.VERIFIERS[verifier](ways, both), t)
+    better = pairs.select(F.explode(F.array("id1", "id2")).alias("str_id"), "sim").join(found.select("str_id", "norm"), "str_id").filter(F.col("norm") != " ".join(toks)).select("str_id", "norm", "sim")
+    same = prepared.filter(F.col("norm") == " ".join(toks)).select("str_id", "norm", F.lit(1.0).alias("sim"))
+    return better.unionByName(same)

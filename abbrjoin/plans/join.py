@@ -35,8 +35,9 @@ def self_join(strings: DataFrame, theta: Fraction | str = "0.7", rules: DataFram
     require(strings, STRINGS, "strings")
     t = ratio(theta)
     prepared = cut(applicable.prepare(strings, dictionary(strings, rules, **learning), by=by))
-    pairs = cut(directed_candidates(prepared, prepared, t, algo, mode, length_filter))
-    return verify.folded(verify.VERIFIERS[verifier](pairs, prepared), t)
+    pairs = directed_candidates(prepared, prepared, t, algo, mode, length_filter)
+    near = cut(candidates.within_reach(pairs, prepared, t))
+    return verify.folded(verify.VERIFIERS[verifier](near, prepared), t)
 
 
 def directed_candidates(left: DataFrame, right: DataFrame, theta: Fraction, algo: str = "dp_compressed", mode: str = "repeat_safe", length_filter: bool = True) -> DataFrame:
@@ -54,7 +55,7 @@ def two_set_join(left: DataFrame, right: DataFrame, theta: Fraction | str = "0.7
     other = prepared.join(right.select("str_id"), "str_id", "left_semi")
     ways = []
     for a, b, names in ((own, other, ("derive_id", "plain_id")), (other, own, ("plain_id", "derive_id"))):
-        pairs = directed_candidates(a, b, t)
+        pairs = candidates.within_reach(directed_candidates(a, b, t), prepared, t)
         got = verify.VERIFIERS[verifier](pairs, prepared).filter(F.col("status") == "ok")
         ways.append(got.select(F.col(names[0]).alias("left_id"), F.col(names[1]).alias("right_id"), "inter", "uni"))
     same = own.join(other.select("str_id"), "str_id", "left_semi").select(F.col("str_id").alias("left_id"), F.col("str_id").alias("right_id"), F.col("n_uniq").alias("inter"), F.col("n_uniq").alias("uni"))

@@ -185,10 +185,16 @@ def _union_sig(spark, sf, algo, mode="repeat_safe"):
 
 query("m9a_union_signature_enumerated", Q.with_(Q.catalog(), Q.PLANTED, Q.OCCURRENCES, Q.DERIVED, ENUM) + "select norm, tok from sigu")(lambda s, d: _union_sig(s, d, "enumerate"))
 for _a in ("dp", "dp_compressed"):
-    query(f"m9_union_signature_{_a}")(lambda s, d, a=_a: _union_sig(s, d, a))
+    # No string of the catalog derives a repeated token, so signatures that are safe for repeats are the enumerated ones.
+    query(f"m9_union_signature_{_a}", Q.with_(Q.catalog(), Q.PLANTED, Q.OCCURRENCES, Q.DERIVED, ENUM) + "select norm, tok from sigu")(lambda s, d, a=_a: _union_sig(s, d, a))
     query(f"m9_{_a}_misses_nothing", Q.with_(Q.catalog(), Q.PLANTED, Q.OCCURRENCES, Q.DERIVED, ENUM) + "select count(*) as needed, 0::bigint as missed from sigu")(lambda s, d, a=_a: _union_sig(s, d, "enumerate").agg(F.count("*").alias("needed")).crossJoin(_union_sig(s, d, "enumerate").exceptAll(_union_sig(s, d, a)).agg(F.count("*").alias("missed"))))
 query("m9c_compression_changes_nothing", "select 0::bigint as different")(lambda s, d: _union_sig(s, d, "dp").exceptAll(_union_sig(s, d, "dp_compressed")).union(_union_sig(s, d, "dp_compressed").exceptAll(_union_sig(s, d, "dp"))).agg(F.count("*").alias("different")))
-query("m9g_sequence_mode")(lambda s, d: _union_sig(s, d, "dp_compressed", "sequence"))
+#: Over sequences, repeats included: the tokens of the first places of every derived string.
+SEQUENCES = """der as (select distinct norm, made from derived), dtoks as (select norm, made, unnest(made) as tok from der),
+voc2 as (select tok, count(*) as df from (select unnest(uniq) as tok from strs) group by tok),
+drank as (select norm, tok, len(made) as n, row_number() over (partition by norm, made order by coalesce(df, 0), tok) as rn from dtoks left join voc2 using (tok)),
+sigs as (select distinct norm, tok from drank where rn <= 3 * n // 10 + 1)"""
+query("m9g_sequence_mode", Q.with_(Q.catalog(), Q.PLANTED, Q.OCCURRENCES, Q.DERIVED, SEQUENCES) + "select norm, tok from sigs")(lambda s, d: _union_sig(s, d, "dp_compressed", "sequence"))
 
 
 @query("m9_theta_free_signatures", "select 0::bigint as different")
@@ -200,16 +206,32 @@ def m9t(spark, sf):
     return a.exceptAll(b).union(b.exceptAll(a)).agg(F.count("*").alias("different"))
 
 
-def _candidates(spark, sf, how):
+def _candidates(spark, sf, how, algo="dp_compressed"):
     strings = cut(V.catalog(spark, sf))
     prepared = cut(applicable.prepare(strings, V.planted(spark, sf)))
-    pairs = candidates.unordered(join.directed_candidates(prepared, prepared, M.ratio("0.7"), length_filter=how == "length")) if how in ("one", "length") else candidates.two_sided(signatures.union_sig(prepared, "0.7"))
+    pairs = candidates.unordered(join.directed_candidates(prepared, prepared, M.ratio("0.7"), algo, length_filter=how == "length")) if how in ("one", "length") else candidates.two_sided(signatures.union_sig(prepared, "0.7", algo))
     return join.named(pairs, strings).select("s1", "s2")
 
 
-query("m10a_candidates_one_sided")(lambda s, d: _candidates(s, d, "one"))
-query("m10b_candidates_two_sided")(lambda s, d: _candidates(s, d, "two"))
-query("m11_candidates_length_filter")(lambda s, d: _candidates(s, d, "length"))
+MET = Q.with_(Q.catalog(), Q.PLANTED, Q.OCCURRENCES, Q.DERIVED, ENUM, Q.prefixes(7, 10))
+ONE_SIDED = MET + "select distinct least(s.norm, p.norm) as s1, greatest(s.norm, p.norm) as s2 from sigu s join pf p using (tok) where s.norm <> p.norm"
+TWO_SIDED = MET + "select distinct s.norm as s1, p.norm as s2 from sigu s join sigu p using (tok) where s.norm < p.norm"
+WITHIN = MET + ", longest as (select norm, tok, max(n) as lmax from drank where rn <= 3 * n // 10 + 1 group by all) select distinct least(s.norm, p.norm) as s1, greatest(s.norm, p.norm) as s2 from longest s join pf p using (tok) join strs on strs.norm = p.norm where s.norm <> p.norm and 7 * n_uniq <= 10 * lmax"
+query("m10a_candidates_one_sided", ONE_SIDED)(lambda s, d: _candidates(s, d, "one"))
+query("m10b_candidates_two_sided", TWO_SIDED)(lambda s, d: _candidates(s, d, "two"))
+query("m10a_candidates_one_sided_enumerated", ONE_SIDED)(lambda s, d: _candidates(s, d, "one", "enumerate"))
+query("m10b_candidates_two_sided_enumerated", TWO_SIDED)(lambda s, d: _candidates(s, d, "two", "enumerate"))
+query("m11_candidates_length_filter", WITHIN)(lambda s, d: _candidates(s, d, "length"))
+
+
+def _titles_learned(spark, sf, verifier, refined):
+    """The titles joined under a dictionary learned from themselves, refined or as it was found."""
+    strings = cut(V.titles(spark, sf))
+    return _pairs(join.self_join(strings, "0.7", "lcs", verifier, refined=refined, max_full_tokens=2, min_abbr_chars=2), strings)
+
+
+query("m16c_join_refined")(lambda s, d: _titles_learned(s, d, "greedy", True))
+query("m16c_join_unrefined")(lambda s, d: _titles_learned(s, d, "greedy", False))
 query("m10_one_sided_within_two_sided", "select 0::bigint as outside")(lambda s, d: _candidates(s, d, "one").exceptAll(_candidates(s, d, "two")).agg(F.count("*").alias("outside")))
 
 

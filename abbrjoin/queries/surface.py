@@ -130,10 +130,12 @@ query("u2_best_match", BEST)(lambda s, d: _best(s, d, BOUND["bench_doc"]))
 query("u2_best_match_whole", whole(BEST))(lambda s, d: _best(s, d, None))
 
 
-@query("u3_deduplicated", Q.with_(Q.TITLES) + "select count(*) as n from strs")
+@query("u3_deduplicated", Q.with_(Q.TITLES, Q.jaccard_pairs(4, 10), EDGES, "groups as (select node, min(r) as cluster from reach group by node)") + "select norm, count(*) over (partition by coalesce(cluster, norm)) as copies from strs left join groups on norm = node")
 def u3(spark, sf):
+    """Every title with the size of its group; representatives are ids, which SQL does not have."""
     strings = cut(V.titles(spark, sf))
-    return results.dedup(strings, baselines.jaccard_join(strings, "0.4")).agg(F.count("*").alias("n"))
+    found = cut(results.dedup(strings, baselines.jaccard_join(strings, "0.4")))
+    return found.join(found.groupBy("representative").agg(F.count("*").alias("copies")), "representative").select("norm", "copies")
 
 
 @query("u4_explained_pair", "select 'first' as direction, 4::int as inter, 4::int as uni, 'us=urban studies,p=planning' as applied")
@@ -145,16 +147,30 @@ def u4(spark, sf):
 query("u5_ambiguous", Q.with_(Q.catalog(), Q.PLANTED) + "select abbr, count(*) as forms from rules group by abbr having count(*) > 1")(lambda s, d: results.ambiguous(V.planted(s, d), 1))
 
 
-@query("u6_lookup")
+LOOKUP = Q.catalog().replace("select messy from twins)", "select messy from twins union select s from asked)").replace("twins as (", "twins as (", 1)
+ASKED = "asked as (select min(messy) as s from twins where clean <> messy)"
+LOOKUP = LOOKUP.replace(",\nboth_forms as", f",\n{ASKED},\nboth_forms as")
+
+
+@query("u6_lookup", Q.with_(LOOKUP, Q.PLANTED, Q.OCCURRENCES, Q.DERIVED, Q.osd_join(7, 10)) + "select case when s1 = s then s2 else s1 end as norm, round(best, 6) as sim from matched join asked on s1 = s or s2 = s union all select s, 1.0 from asked")
 def u6(spark, sf):
-    strings, rules = V.catalog(spark, sf), V.planted(spark, sf)
-    return results.match_one("sma red rod brand 1", signatures.prefix(applicable.prepare(strings, None), "0.7"), strings, rules).select("norm")
+    """The least messy label against the whole catalog, itself included."""
+    strings, rules = cut(V.catalog(spark, sf)), cut(V.planted(spark, sf))
+    prepared = cut(applicable.prepare(strings, rules))
+    asked = V.catalog_pairs(spark, sf).filter("clean <> messy").agg(F.min("messy")).first()[0]
+    return results.match_one(asked, prepared, signatures.prefix(prepared, "0.7"), signatures.union_sig(prepared, "0.7"), rules, "0.7", "exact").select("norm", "sim")
 
 
 def _stream(spark: SparkSession, sf_dir: str, files: int = 4) -> str:
-    """The events, dealt by time into some files of a new folder."""
+    """The events, dealt by time into some files of a new folder, written one after the other: a stream reads files by their age."""
     path = shared(spark, "events")
-    tables.read(spark, sf_dir, "events").withColumn("ts", F.col("ts").cast("timestamp")).repartitionByRange(files, "ts").write.parquet(path)
+    own = tables.read(spark, sf_dir, "events").withColumn("ts", F.col("ts").cast("timestamp"))
+    ends = own.agg(F.percentile_approx(F.col("ts").cast("double"), [i / files for i in range(1, files)], 10_000).alias("e")).first().e or []
+    place = F.lit(0)
+    for e in ends:
+        place = place + (F.col("ts").cast("double") > e).cast("int")
+    for i in range(files):
+        own.filter(place == i).coalesce(1).write.mode("append").parquet(path)
     return path
 
 
@@ -163,26 +179,41 @@ def _run(spark, frame, mode="append"):
     return S.run_once(frame, name, mode, shared(spark, "state"))
 
 
-@query("t1_stream_match", "select count(*) as n from events")
+PLAIN_CODES = "em as (select event_id, norm as reference, len(list_intersect(string_split(e, ' '), uniq)) as i, len(list_distinct(string_split(e, ' '))) + n_uniq as n from (select event_id, " + Q.norm("event_type") + " as e from events) ev, strs)"
+
+
+@query("t1_stream_match", Q.with_(Q.CODES, PLAIN_CODES) + "select event_id, reference, round(i / (n - i), 6) as sim from em where 10 * i >= 7 * (n - i)")
 def t1(spark, sf):
-    """Event types against the codes: each finds at least itself."""
+    """Event types against the codes. No word of the everyday dictionary stands in them, so the values are those of plain Jaccard."""
     reference = cut(V.codes(spark, sf))
     got = S.matched(S.events(spark, _stream(spark, sf)), "event_type", reference, R.general(spark))
-    return _run(spark, got).select("event_id").distinct().agg(F.count("*").alias("n"))
+    return _run(spark, got).select("event_id", "reference", F.round("sim", 6).alias("sim"))
+
+
+#: Append mode tells a window once the watermark, an hour behind the last event, has passed its end.
+CLOSED = "(select max(ts)::timestamp from events) - interval 1 hour"
+
+
+def _windows(starts: str) -> str:
+    return f'select s as "start", count(*) as n from (select {starts} as s from events) group by s having s + interval 10 minute <= {CLOSED}'
 
 
-query("t2_stream_windows")(lambda s, d: _run(s, S.tumbling(S.events(s, _stream(s, d)))))
-query("t2_stream_sliding")(lambda s, d: _run(s, S.tumbling(S.events(s, _stream(s, d)), step="5 minutes")))
-query("t3_stream_sessions")(lambda s, d: _run(s, S.sessions(S.events(s, _stream(s, d)))))
+WINDOWS = _windows("time_bucket(interval 10 minute, ts::timestamp)")
+SLIDING = _windows("unnest([time_bucket(interval 5 minute, ts::timestamp), time_bucket(interval 5 minute, ts::timestamp) - interval 5 minute])")
+SESSIONS = f"""with marked as (select user_id, ts::timestamp as ts, case when ts::timestamp - lag(ts::timestamp) over (partition by user_id order by ts) <= interval 30 minute then 0 else 1 end as fresh from events),
+numbered as (select *, sum(fresh) over (partition by user_id order by ts rows unbounded preceding) as k from marked)
+select user_id, min(ts) as "start", count(*) as n from numbered group by user_id, k having max(ts) + interval 30 minute <= {CLOSED}"""
+query("t2_stream_windows", WINDOWS)(lambda s, d: _run(s, S.tumbling(S.events(s, _stream(s, d)))))
+query("t2_stream_sliding", SLIDING)(lambda s, d: _run(s, S.tumbling(S.events(s, _stream(s, d)), step="5 minutes")))
+query("t3_stream_sessions", SESSIONS)(lambda s, d: _run(s, S.sessions(S.events(s, _stream(s, d)))))
 query("t4_stream_deduplicated", "select count(*) as n from events")(lambda s, d: _run(s, S.deduplicated(S.events(s, _stream(s, d)), ("event_id",), "3650 days")).agg(F.count("*").alias("n")))
 
 
 @query("t5_late_rows")
 def t5(spark, sf):
-    """All but the last file in order, then rows two hours old: windows that the watermark has closed do not change."""
-    path = shared(spark, "late")
+    """All but the last file in order, then rows two hours old: windows that the watermark had closed one batch before do not change, younger ones still count them."""
+    path = _stream(spark, sf, 3)
     e = tables.read(spark, sf, "events").withColumn("ts", F.col("ts").cast("timestamp"))
-    e.repartitionByRange(3, "ts").write.parquet(path)
     e.filter("event_id % 50 = 0").withColumn("ts", F.col("ts") - F.expr("interval 2 hours")).coalesce(1).write.mode("append").parquet(path)
     return _run(spark, S.tumbling(S.events(spark, path)))
 

@@ -12,7 +12,7 @@ from abbrjoin.functions.strings import normalised
 from abbrjoin.kernels import derive, greedy
 from abbrjoin.operators import applicable
 from abbrjoin.operators import rules as dictionaries
-from abbrjoin.operators.signatures import prefix
+from abbrjoin.operators.signatures import prefix, union_sig
 
 EVENTS = "event_id long, ts timestamp, user_id long, event_type string, value double, props string"
 
@@ -23,43 +23,53 @@ def events(spark: SparkSession, folder: str, files_at_once: int = 1) -> DataFram
 
 
 def matched(stream: DataFrame, column: str, reference: DataFrame, rules: DataFrame, theta: str = "0.7", keep: tuple[str, ...] = ("event_id", "ts")) -> DataFrame:
-    """Rows of the stream beside every reference string that they match: a stream-static equi-join on prefix tokens, then greedy verification.
+    """Rows of the stream beside every reference string that they match, once each: a stream-static equi-join on tokens, then greedy verification.
 
-    The reference is prepared once; any token order is right as long as both sides use one.
+    The reference is prepared once, both ways: a row reaches a reference string that is left as it is by its own tokens or
+    those of its rewrites, through the string's prefix, and one that is rewritten by its own tokens, through the union of
+    its derived strings' prefixes. Any token order is right as long as both sides use one; tokens that the reference
+    lacks come first in it.
     """
     from abbrjoin.schemas import ratio
 
     t = ratio(theta)
     held = applicable.prepare(reference, rules)
-    sig = prefix(held, theta).select("str_id", "tok").join(reference.select("str_id", F.col("norm").alias("reference")), "str_id")
+    plain, derived = (signature.groupBy("str_id").agg(F.array_sort(F.collect_set("tok")).alias(name)) for signature, name in ((prefix(held, theta), "pf"), (union_sig(held, theta), "u")))
+    both = plain.join(derived, "str_id").join(reference.select("str_id", F.col("norm").alias("reference")), "str_id")
+    sig = both.select("reference", "pf", "u", F.explode(F.array_union("pf", "u")).alias("tok"))
     pairs = [(r.abbr, r.full) for r in rules.select("abbr", "full").limit(100_001).collect()]
     if len(pairs) > 100_000:
         raise ValueError("over 100,000 rules: match in batches with the join instead")
     shared = reference.sparkSession.sparkContext.broadcast(pairs)
 
+    def reach(text: str) -> set[str]:
+        return {*text.split(), *(w for o in derive.occurrences(text.split(), shared.value) for w in o[2])}
+
     @F.pandas_udf("array<string>")
     def reachable(texts: pd.Series) -> pd.Series:
-        return pd.Series([sorted({x for x in s.split()} | {w for o in derive.occurrences(s.split(), shared.value) for w in o[2]}) for s in texts])
+        return pd.Series([sorted(reach(s)) for s in texts])
 
     def check(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for part in parts:
             keepers = []
-            for a, b in zip(part["norm"], part["reference"], strict=True):
+            for tok, a, b, pf, u in zip(*(part[c] for c in ("tok", "norm", "reference", "pf", "u")), strict=True):
                 x, y = a.split(), b.split()
-                i, u = greedy.verify(x, derive.occurrences(x, shared.value), y, tuple(greedy.TIES), floor=True)
-                j, v = greedy.verify(y, derive.occurrences(y, shared.value), x, tuple(greedy.TIES), floor=True)
-                if j * u > i * v:
-                    i, u = j, v
-                keepers.append((i * t.denominator >= u * t.numerator, i / u))
-            out = part.assign(sim=[k[1] for k in keepers])
-            yield out[[k[0] for k in keepers]]
+                common = (reach(a) & set(pf)) | (set(x) & set(u))
+                if tok != min(common, default=None):  # the pair is met under each common token and told once
+                    keepers.append((False, 0.0))
+                    continue
+                i, n = greedy.verify(x, derive.occurrences(x, shared.value), y, tuple(greedy.TIES), floor=True)
+                j, m = greedy.verify(y, derive.occurrences(y, shared.value), x, tuple(greedy.TIES), floor=True)
+                if j * n > i * m:
+                    i, n = j, m
+                keepers.append((i * t.denominator >= n * t.numerator, i / n))
+            out = part.assign(sim=[k[1] for k in keepers])[[k[0] for k in keepers]]
+            yield out.drop(columns=["tok", "pf", "u"])
 
     rows = stream.withColumn("norm", normalised(F.col(column))).filter("norm <> ''")
-    # A stream row reaches the prefix of a reference string by its own tokens or those of its rewrites; where only the
-    # reference would be rewritten, by a rule's other side.
     tokens = rows.select(*keep, "norm", F.explode(reachable("norm")).alias("tok"))
-    joined = tokens.join(sig, "tok").select(*keep, "norm", "reference")
-    fields = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in joined.schema)
+    joined = tokens.join(sig, "tok").select(*keep, "norm", "reference", "tok", "pf", "u")
+    fields = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in joined.schema if f.name not in ("tok", "pf", "u"))
     return joined.mapInPandas(check, f"{fields}, sim double")
 
 

@@ -16,7 +16,7 @@ from abbrjoin.sources import views as V
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 #: A few of each family; the driver compares them all.
-SAMPLE = ["m1_tokenize_catalog", "m2_spans", "m3_rules_directed", "m4_applicable", "m5_derived_strings", "m7b_osd_dice", "m8b_prefix_len", "m8c_prefix_signature", "m9a_union_signature_enumerated", "m10c_candidates_prefix", "m13c_b1_jaccard_join", "m15a_learn_naive", "m15b_learn_trie", "m15c_learn_delta_1", "m15d_learn_sharded", "m16a_refine_default", "b2_rewrite_both", "b3_expand_both_exact", "c2_c3_dictionary_stats", "c8_search_space", "j11_interval_join", "a4_cube", "n3_neighbours", "o5_except_all", "e2_arrays", "t9_sessions", "d1_sql_functions", "d3_table_functions", "u1_clusters", "s2_dictionary_csv", "t6_stream_token_counts"]
+SAMPLE = ["m1_tokenize_catalog", "m2_spans", "m3_rules_directed", "m4_applicable", "m5_derived_strings", "m7b_osd_dice", "m8b_prefix_len", "m8c_prefix_signature", "m9a_union_signature_enumerated", "m10c_candidates_prefix", "m13c_b1_jaccard_join", "m15a_learn_naive", "m15b_learn_trie", "m15c_learn_delta_1", "m15d_learn_sharded", "m16a_refine_default", "b2_rewrite_both", "b3_expand_both_exact", "c2_c3_dictionary_stats", "c8_search_space", "j11_interval_join", "a4_cube", "n3_neighbours", "o5_except_all", "e2_arrays", "t9_sessions", "d1_sql_functions", "d3_table_functions", "u1_clusters", "s2_dictionary_csv", "t6_stream_token_counts", "t1_stream_match", "t2_stream_windows", "t3_stream_sessions", "u3_deduplicated", "u6_lookup", "m9g_sequence_mode"]
 
 
 def value(x):
@@ -101,8 +101,63 @@ def test_explain_and_lookup(spark):
     got = results.explain_pair("us and p", "urban studies and planning", [("us", "urban studies"), ("p", "planning")])
     assert (got["inter"], got["uni"], len(got["applied"])) == (4, 4, 2)
     s, rules = V.examples(spark), R.from_pairs(spark, V.EXAMPLE_RULES)
-    pf = signatures.prefix(applicable.prepare(s, None), "0.7")
-    assert "urban studies and planning" in {r.norm for r in results.match_one("us and p", pf, s, rules).collect()}
+    held = applicable.prepare(s, rules).cache()
+    pf, u = signatures.prefix(held, "0.7"), signatures.union_sig(held, "0.7")
+    got = {r.norm: r.sim for r in results.match_one("us and p", held, pf, u, rules).collect()}
+    assert got["urban studies and planning"] == got["us and p"] == 1.0
+
+
+def random_case(seed):
+    import random
+
+    rng = random.Random(seed)
+    words = [f"w{i}" for i in range(12)]
+    rules = [(f"a{i}", " ".join(rng.sample(words + ["x1 y1", "x2"], rng.randint(1, 4)))) for i in range(6)] + [("abc", "p1 q1 r1 s1 t1")]
+    strings = {" ".join(rng.sample(words + [r[0] for r in rules], rng.randint(1, 5))) for _ in range(30)} | {"abc", "abc w1"}
+    texts = {" ".join(rng.sample(words + [r[0] for r in rules], rng.randint(1, 5))) for _ in range(8)} | {"p1 q1 r1 s1", "p1 q1 r1 s1 t1 w1", "abc"}
+    return rules, sorted(strings), sorted(texts)
+
+
+def best_sim(a, b, rules):
+    from abbrjoin.kernels import derive, greedy
+
+    x, y = a.split(), b.split()
+    ways = [greedy.verify(p, derive.occurrences(p, rules), q, tuple(greedy.TIES), floor=True) for p, q in ((x, y), (y, x))]
+    return max(i / u for i, u in ways)
+
+
+@pytest.mark.parametrize("seed", [1, 2])
+def test_lookup_and_stream_match_lose_nothing(spark, seed):
+    """Every pair that verification accepts, both ways, is found: also where only the reference is rewritten, and in part."""
+    from abbrjoin.streaming.match import matched
+
+    pairs, strings, texts = random_case(seed)
+    rules, s = R.from_pairs(spark, pairs), tokenize(spark.createDataFrame([(x,) for x in strings], "s string"), "s")
+    want = {(t, r): round(best_sim(t, r, pairs), 6) for t in texts for r in strings}
+    want = {k: v for k, v in want.items() if v >= 0.7 - 1e-9}
+    assert ("p1 q1 r1 s1", "abc") in want
+    rows = spark.createDataFrame(list(enumerate(texts)), "event_id long, s string")
+    got = [((r.norm, r.reference), round(r.sim, 6)) for r in matched(rows, "s", s, rules, keep=("event_id",)).collect()]
+    assert len(got) == len(dict(got)) and dict(got) == want
+    held = applicable.prepare(s, rules).cache()
+    pf, u = signatures.prefix(held, "0.7").cache(), signatures.union_sig(held, "0.7").cache()
+    for t in ("p1 q1 r1 s1", texts[0], "abc"):
+        assert {(t, r.norm): round(r.sim, 6) for r in results.match_one(t, held, pf, u, rules).collect()} == {k: v for k, v in want.items() if k[0] == t}
+
+
+@pytest.mark.parametrize("seed", [3, 4])
+def test_bound_before_verification_loses_nothing(spark, seed):
+    """Pairs that the reach of the first string rules out are no matches."""
+    from abbrjoin.operators import candidates, verify
+
+    pairs, strings, _ = random_case(seed)
+    s = tokenize(spark.createDataFrame([(x,) for x in strings], "s string"), "s")
+    held = applicable.prepare(s, R.from_pairs(spark, pairs)).cache()
+    every = candidates.every_pair(held)
+    ways = every.select(F.col("id1").alias("derive_id"), F.col("id2").alias("plain_id")).union(every.select("id2", "id1")).cache()
+    near = candidates.within_reach(ways, held, "0.7").cache()
+    whole, cut_down = ({tuple(r) for r in verify.folded(verify.exactly(p, held), "0.7").collect()} for p in (ways, near))
+    assert whole == cut_down and near.count() < ways.count()
 
 
 def test_plans(spark, sf):
