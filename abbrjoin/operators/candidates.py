@@ -55,10 +55,11 @@ def within_reach(directed: DataFrame, prepared: DataFrame, theta: Fraction | str
     Computed from arrays in the JVM, before texts and occurrences travel to a verifier.
     """
     t = ratio(theta)
-    a = prepared.select(F.col("str_id").alias("derive_id"), F.col("ordered").alias("reach"))
-    b = prepared.select(F.col("str_id").alias("plain_id"), F.col("uniq").alias("plain"))
+    short = lambda c: F.transform(c, lambda x: F.hash(x))  # noqa: E731  tokens as 32 bits: two that agree only loosen the bound
+    a = prepared.select(F.col("str_id").alias("derive_id"), short("ordered").alias("reach"))
+    b = prepared.select(F.col("str_id").alias("plain_id"), short("uniq").alias("plain"))
     both = directed.select("derive_id", "plain_id").join(a, "derive_id").join(b, "plain_id")
-    common = F.size(F.array_intersect("plain", "reach")).cast("long")
+    common = F.size(F.filter("plain", lambda x: F.array_contains(F.col("reach"), x))).cast("long")
     return both.filter(common * t.denominator >= F.size("plain").cast("long") * t.numerator).select("derive_id", "plain_id")
 
 

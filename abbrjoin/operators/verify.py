@@ -13,21 +13,28 @@ from pyspark.sql import functions as F
 from abbrjoin.kernels import derive, greedy
 from abbrjoin.schemas import ratio
 
+#: Second strings that a task keeps parsed.
+STRINGS_HELD = 100_000
 OUT = "derive_id long, plain_id long, inter int, uni int, ns long, status string"
 
 
 def _texts(prepared: DataFrame) -> DataFrame:
-    """Strings and occurrences as texts: cheap to pass on with every pair, and parsed once for each string."""
+    """Strings and occurrences as texts: cheap to pass on, and parsed once for each string."""
     places = F.transform("occ", lambda o: F.concat_ws(":", o["start"], o["end"], F.array_join(o["rw"], " ")))
     return prepared.select("str_id", "norm", F.array_join(places, "|").alias("places"))
 
 
-def _payload(pairs: DataFrame, prepared: DataFrame) -> DataFrame:
-    """The strings' texts and occurrences beside the pair's ids."""
+def _payload(pairs: DataFrame, prepared: DataFrame, both: bool) -> DataFrame:
+    """A row of the first string, with its occurrences, and behind it its pairs, each with the second string.
+
+    Occurrences can be far longer than strings, so those of the first travel once for all its pairs, and those of the
+    second only where a measure rewrites both.
+    """
     own = _texts(prepared)
-    a = own.select(F.col("str_id").alias("derive_id"), F.col("norm").alias("a"), F.col("places").alias("a_occ"))
-    b = own.select(F.col("str_id").alias("plain_id"), F.col("norm").alias("b"), F.col("places").alias("b_occ"))
-    return pairs.select("derive_id", "plain_id").join(a, "derive_id").join(b, "plain_id")
+    b = own.select(F.col("str_id").alias("plain_id"), F.col("norm").alias("text"), (F.col("places") if both else F.lit("")).alias("places"))
+    met = pairs.select("derive_id", "plain_id").join(b, "plain_id").select("derive_id", "plain_id", "text", "places")
+    first = own.select(F.col("str_id").alias("derive_id"), F.lit(None).cast("long").alias("plain_id"), F.col("norm").alias("text"), "places")
+    return first.unionByName(met).repartition("derive_id").sortWithinPartitions("derive_id", F.col("plain_id").asc_nulls_first())
 
 
 def _parsed(text: str, places: str) -> tuple[list[str], list[derive.Occurrence]]:
@@ -38,38 +45,48 @@ def _parsed(text: str, places: str) -> tuple[list[str], list[derive.Occurrence]]
     return text.split(" "), sorted(found)
 
 
-def _run(pairs: DataFrame, prepared: DataFrame, value: Callable, ready: Callable = lambda toks, occ: (toks, occ)) -> DataFrame:
-    """value(ready(first), ready(second)) -> (intersection, union) of each pair; ready is made once for each string of a batch."""
+def _run(pairs: DataFrame, prepared: DataFrame, value: Callable, ready: Callable = lambda toks, occ: (toks, occ), second: Callable | None = None) -> DataFrame:
+    """value(ready(first), second(second)) -> (intersection, union) of each pair; ready is made once for each first string. second: of tokens, where they are all that is needed of the second string."""
 
     def over(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        held, first = None, None
+        made: dict[int, object] = {}
         for part in parts:
-            made: dict[int, object] = {}
             rows = []
-            for x, y, a, a_occ, b, b_occ in zip(*(part[c].tolist() for c in ("derive_id", "plain_id", "a", "a_occ", "b", "b_occ")), strict=True):
+            for x, y, text, places in zip(part["derive_id"].tolist(), part["plain_id"].tolist(), part["text"].tolist(), part["places"].tolist(), strict=True):
+                if y is None or y != y:
+                    held, first = x, (text, places, None)
+                    continue
                 began = time.perf_counter_ns()
+                y = int(y)
                 try:
-                    for key, text, places in ((x, a, a_occ), (y, b, b_occ)):
-                        if key not in made:
-                            made[key] = ready(*_parsed(text, places))
-                    i, u, status = *value(made[x], made[y]), "ok"
+                    if first[2] is None:
+                        first = (*first[:2], ready(*_parsed(*first[:2])))
+                    if y not in made:
+                        if len(made) >= STRINGS_HELD:
+                            made.clear()
+                        made[y] = second(text.split(" ")) if second else ready(*_parsed(text, places))
+                    i, u, status = *value(first[2], made[y]), "ok"
                 except derive.OverBudget:
                     i, u, status = 0, 1, "budget"
-                rows.append((x, y, i, u, time.perf_counter_ns() - began, status))
+                rows.append((held, y, i, u, time.perf_counter_ns() - began, status))
             yield pd.DataFrame(rows, columns=["derive_id", "plain_id", "inter", "uni", "ns", "status"])
 
-    return _payload(pairs, prepared).mapInPandas(over, OUT)
+    # Ids are longs that a frame with missing ones would turn into floats.
+    sent = _payload(pairs, prepared, second is None).withColumn("plain_id", F.col("plain_id").cast("string"))
+    return sent.mapInPandas(over, OUT)
 
 
 def greedily(pairs: DataFrame, prepared: DataFrame, ties: tuple[str, ...] = ("balanced",), floor: bool = False) -> DataFrame:
     """Greedy value of each directed pair; several ties keep the best, floor adds plain Jaccard."""
-    return _run(pairs, prepared, lambda a, b: greedy.verify(a[0], a[1], b[0], ties, floor))
+    return _run(pairs, prepared, lambda a, b: a.verify(b, floor), lambda toks, occ: greedy.Rewriter(toks, occ, ties), list)
 
 
 def exactly(pairs: DataFrame, prepared: DataFrame, budget: int | None = 1_000_000, f: str = "jaccard") -> DataFrame:
-    def ready(toks: list[str], occ: list) -> tuple[set[str], list[frozenset[str]]]:
-        return set(toks), list({frozenset(d) for d in derive.derive(toks, occ, budget)})
+    def ready(toks: list[str], occ: list) -> list[frozenset[str]]:
+        return list({frozenset(d) for d in derive.derive(toks, occ, budget)})
 
-    return _run(pairs, prepared, lambda a, b: derive.best(derive.parts(f, d, b[0]) for d in a[1]), ready)
+    return _run(pairs, prepared, lambda a, b: derive.best(derive.parts(f, d, b) for d in a), ready, set)
 
 
 def rewrite_both(pairs: DataFrame, prepared: DataFrame, budget: int | None = 1_000_000) -> DataFrame:

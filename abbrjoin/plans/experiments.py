@@ -96,11 +96,11 @@ def _dictionaries(spark: SparkSession, sf_dir: str, strings: DataFrame) -> dict[
 
 
 def dictionary_accuracy(spark: SparkSession, sf_dir: str, theta: str = "0.7") -> DataFrame:
-    """The same join under different dictionaries."""
+    """The same join, verified greedily under one tie policy, under different dictionaries."""
     strings, truth = cut(V.catalog(spark, sf_dir, True)), cut(V.catalog_truth(spark, sf_dir, True))
     out = []
     for name, rules in _dictionaries(spark, sf_dir, strings).items():
-        pairs = join.self_join(strings, theta, cut(rules), "greedy_multi")
+        pairs = join.self_join(strings, theta, cut(rules), "greedy")
         out.append(metrics.prf(cut(pairs), truth).select(F.lit(name).alias("dictionary"), "*"))
     return _union(out)
 
@@ -115,24 +115,24 @@ def dictionary_profile(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _union(out)
 
 
-def _bench_strings(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
-    strings = cut(V.catalog(spark, sf_dir))
-    return strings, cut(refine.apply(learn.trie(strings, 0, **LEARNING), PATTERNS))
+def _bench_strings(spark: SparkSession, sf_dir: str, view: str = "catalog", bounds: dict | None = None, patterns: tuple[str, ...] = PATTERNS) -> tuple[DataFrame, DataFrame]:
+    """A view and the refined dictionary learned from it; bounds: of the learner, those of these tables' invented words if not given."""
+    strings = cut(V.VIEWS[view](spark, sf_dir))
+    return strings, cut(refine.apply(learn.trie(strings, 0, **(LEARNING if bounds is None else bounds)), patterns))
 
 
-def signature_time(spark: SparkSession, sf_dir: str, thetas: tuple[str, ...] = THETAS) -> DataFrame:
-    """algo, theta, seconds of the signature step over the catalog and its learned dictionary."""
-    strings, rules = _bench_strings(spark, sf_dir)
+def signature_time(spark: SparkSession, sf_dir: str, thetas: tuple[str, ...] = THETAS, **of) -> DataFrame:
+    """algo, theta, seconds of the signature step over a view and its learned dictionary."""
+    strings, rules = _bench_strings(spark, sf_dir, **of)
     prepared = cut(applicable.prepare(strings, rules))
     metrics.timed(signatures.union_sig(prepared, thetas[0], "dp_compressed"))  # workers start
     rows = [(algo, t, metrics.timed(signatures.union_sig(prepared, t, algo, "sequence"))) for algo in ("dp", "dp_compressed") for t in thetas]
     return _rows(spark, rows, "algo string, theta string, seconds double")
 
 
-def candidate_counts(spark: SparkSession, sf_dir: str, thetas: tuple[str, ...] = THETAS) -> DataFrame:
+def candidate_counts(spark: SparkSession, sf_dir: str, thetas: tuple[str, ...] = THETAS, **of) -> DataFrame:
     """method, theta, pairs after the filter; one table of signatures serves all thresholds."""
-    strings = cut(V.catalog(spark, sf_dir))
-    prepared = cut(applicable.prepare(strings, refine.apply(learn.trie(strings, 0, **LEARNING), PATTERNS)))
+    prepared = cut(applicable.prepare(*_bench_strings(spark, sf_dir, **of)))
     low = thetas[0]
     sig_u, sig_e = cut(signatures.union_sig(prepared, low)), cut(signatures.union_sig(prepared, low, "expand_dp"))
     out = []
@@ -143,9 +143,9 @@ def candidate_counts(spark: SparkSession, sf_dir: str, thetas: tuple[str, ...] =
     return _union(out)
 
 
-def verification_time(spark: SparkSession, sf_dir: str, theta: str = "0.7") -> DataFrame:
-    """method, candidates, mean seconds a pair, over the candidates of the whole catalog."""
-    strings, rules = _bench_strings(spark, sf_dir)
+def verification_time(spark: SparkSession, sf_dir: str, theta: str = "0.7", **of) -> DataFrame:
+    """method, candidates, mean seconds a pair, over the candidates of a whole view."""
+    strings, rules = _bench_strings(spark, sf_dir, **of)
     prepared = cut(applicable.prepare(strings, rules))
     ways = cut(join.directed_candidates(prepared, prepared, ratio(theta)))
     out = []
@@ -154,6 +154,12 @@ def verification_time(spark: SparkSession, sf_dir: str, theta: str = "0.7") -> D
     return _union(out)
 
 
+def rule_density(spark: SparkSession, sf_dir: str, view: str = "titles", bounds: dict | None = None) -> DataFrame:
+    """strings, rules, max_n, avg_n: how many rules apply to a string under a dictionary learned without bounds."""
+    strings, rules = _bench_strings(spark, sf_dir, view, bounds or {}, refine.DEFAULT)
+    return metrics.dictionary_stats(strings, rules).crossJoin(rules.agg(F.count("*").alias("rules"))).crossJoin(strings.agg(F.count("*").alias("strings")))
+
+
 def join_scale(spark: SparkSession, sf_dir: str, fractions: tuple[int, ...] = (25, 50, 75, 100)) -> DataFrame:
     """percent, strings, seconds of the whole join on shares of the sentences, everyday rules and those planted in the catalog."""
     strings = cut(V.sentences(spark, sf_dir))

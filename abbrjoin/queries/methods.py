@@ -393,6 +393,12 @@ query("w2_dictionary_profile")(experiments.dictionary_profile)
 query("w3_signature_time")(experiments.signature_time)
 query("w4_candidate_counts")(experiments.candidate_counts)
 query("w5_verification_time")(experiments.verification_time)
+#: Titles under a dictionary learned without any bound on spans or abbreviations: hundreds of rules apply to a string.
+DENSE = {"view": "titles", "bounds": {}, "patterns": ("vowel_consonant", "no_self_token")}
+query("w2_dictionary_profile_dense")(experiments.rule_density)
+query("w3_signature_time_dense")(lambda s, d: experiments.signature_time(s, d, ("0.7",), **DENSE))
+query("w4_candidate_counts_titles")(lambda s, d: experiments.candidate_counts(s, d, view="titles"))
+query("w5_verification_time_titles")(lambda s, d: experiments.verification_time(s, d, view="titles"))
 query("w6_join_scale")(experiments.join_scale)
 query("w7_rule_counts")(experiments.rule_counts)
 query("w8_dictionary_accuracy")(experiments.dictionary_accuracy)

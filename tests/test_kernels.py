@@ -192,3 +192,17 @@ def test_trie_equals_naive():
             text = "".join(rng.choice("abc") for _ in range(rng.randint(0, 8)))
             assert trie.walk(text)[0] == {w for w in words if len(w) - lcs(w, text) <= delta and lcs(w, text) >= 1}
     assert variants("abc", 1) == {"abc", "ab", "ac", "bc"}
+
+
+def test_prepared_greedy_equals_the_plain_one():
+    rng = random.Random(12)
+    words = [f"t{i}" for i in range(9)]
+    for _ in range(3000):
+        toks, other = rng.choices(words, k=rng.randint(1, 6)), rng.choices(words, k=rng.randint(1, 6))
+        occ = set()
+        for _ in range(rng.randint(0, 12)):
+            a = rng.randint(1, len(toks))
+            occ.add((a, rng.randint(a, min(len(toks), a + 2)), tuple(rng.choices(words, k=rng.randint(1, 3)))))
+        for ties in (("balanced",), ("larger_c",), ("leftmost",), tuple(greedy.TIES)):
+            for floor in (False, True):
+                assert greedy.Rewriter(toks, sorted(occ), ties).verify(other, floor) == greedy.verify(toks, sorted(occ), other, ties, floor)
