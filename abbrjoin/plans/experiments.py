@@ -95,11 +95,13 @@ def _dictionaries(spark: SparkSession, sf_dir: str, strings: DataFrame) -> dict[
     return examples | {"general": dictionaries.general(spark), "handcrafted": V.planted(spark, sf_dir), "learned_0": learned[0], "learned_1": learned[1]}
 
 
-def dictionary_accuracy(spark: SparkSession, sf_dir: str, theta: str = "0.7") -> DataFrame:
-    """The same join, verified greedily under one tie policy, under different dictionaries."""
+def dictionary_accuracy(spark: SparkSession, sf_dir: str, theta: str = "0.7", names: tuple[str, ...] | None = None) -> DataFrame:
+    """The same join, verified greedily under one tie policy, under different dictionaries: those named, or all."""
     strings, truth = cut(V.catalog(spark, sf_dir, True)), cut(V.catalog_truth(spark, sf_dir, True))
     out = []
     for name, rules in _dictionaries(spark, sf_dir, strings).items():
+        if names is not None and name not in names:
+            continue
         pairs = join.self_join(strings, theta, cut(rules), "greedy")
         out.append(metrics.prf(cut(pairs), truth).select(F.lit(name).alias("dictionary"), "*"))
     return _union(out)

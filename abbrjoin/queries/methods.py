@@ -401,7 +401,10 @@ query("w4_candidate_counts_titles")(lambda s, d: experiments.candidate_counts(s,
 query("w5_verification_time_titles")(lambda s, d: experiments.verification_time(s, d, view="titles"))
 query("w6_join_scale")(experiments.join_scale)
 query("w7_rule_counts")(experiments.rule_counts)
-query("w8_dictionary_accuracy")(experiments.dictionary_accuracy)
+# Examples at 0.4 give hundreds of rules a string, so that every pair is verified: a query of its own.
+SPARSE = ("examples_0.6", "examples_0.8", "general", "handcrafted", "learned_0", "learned_1")
+query("w8_dictionary_accuracy")(lambda s, d: experiments.dictionary_accuracy(s, d, names=SPARSE))
+query("w8_dictionary_accuracy_examples_04")(lambda s, d: experiments.dictionary_accuracy(s, d, names=("examples_0.4",)))
 query("w9_learn_scale")(experiments.learn_scale)
 query("w10_samples")(experiments.samples)
 query("w12_error_report")(experiments.error_report)
