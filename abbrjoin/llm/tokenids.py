@@ -9,6 +9,7 @@ whole text, which the tests hold against the library on every text of a table.
 from __future__ import annotations
 
 from functools import lru_cache
+from itertools import chain
 
 import numpy as np
 
@@ -49,15 +50,26 @@ class Encoder:
         self.at = np.zeros(0, np.int64)
         self.size = np.zeros(0, np.int64)
         self.flat = np.zeros(0, self.kind)
+        self.met = np.zeros(0, bool)
+
+    def _make_room(self, more: int) -> None:
+        """Before the cache would overflow, pieces go that were not met again since they were learnt or kept; all if that is too few."""
+        keep = np.flatnonzero(self.met)
+        if 2 * len(keep) + more > self.most:
+            self._clear()
+            return
+        size = self.size[keep]
+        self.flat = self.flat[K.ranges(self.at[keep], size)]
+        self.key, self.at, self.size, self.met = self.key[keep], np.cumsum(size) - size, size, np.zeros(len(keep), bool)
 
     def _learn(self, key: np.ndarray, texts: list[str]) -> None:
         """key: sorted, none of them known."""
         got = [e.ids for e in self.library.encode_batch_fast(texts, add_special_tokens=False)]
         size = np.fromiter(map(len, got), np.int64, len(got))
         at = len(self.flat) + np.cumsum(size) - size
-        self.flat = np.concatenate([self.flat, np.fromiter((i for x in got for i in x), self.kind, int(size.sum()))])
+        self.flat = np.concatenate([self.flat, np.fromiter(chain.from_iterable(got), self.kind, int(size.sum()))])
         where = np.searchsorted(self.key, key)
-        self.key, self.at, self.size = np.insert(self.key, where, key), np.insert(self.at, where, at), np.insert(self.size, where, size)
+        self.key, self.at, self.size, self.met = np.insert(self.key, where, key), np.insert(self.at, where, at), np.insert(self.size, where, size), np.insert(self.met, where, False)
 
     def _known(self, key: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         if not len(self.key):
@@ -101,11 +113,12 @@ class Encoder:
         start = np.flatnonzero(mark)
         end = np.append(start[1:], len(data))
         key, first, of = np.unique(K.span_hash(K.prefix_hash(data), start, end), return_index=True, return_inverse=True)
-        known, _ = self._known(key)
+        known, where = self._known(key)
+        self.met[where[known]] = True
         if not known.all():
             if len(self.key) + int((~known).sum()) > self.most:
-                self._clear()
-                known[:] = False
+                self._make_room(len(key))
+                known, _ = self._known(key)
             new = first[~known]
             raw = data.tobytes()
             self._learn(key[~known], [raw[s:e].decode("utf-8", "replace") for s, e in zip(start[new], end[new], strict=True)])
