@@ -88,20 +88,21 @@ def osd(a: Sequence[str], occ_a: Sequence[Occurrence], b: Sequence[str], occ_b:
     return max(Fraction(*osd_directed(a, occ_a, b, f, limit)), Fraction(*osd_directed(b, occ_b, a, f, limit)))
 
 
-def rewrite_both(a: Sequence[str], occ_a: Sequence[Occurrence], b: Sequence[str], occ_b: Sequence[Occurrence], limit: int | None = None) -> tuple[int, int]:
-    """Best pair of derived strings of both."""
-    left, right = [set(d) for d in derive(a, occ_a, limit)], [set(d) for d in derive(b, occ_b, limit)]
+def best_of_sets(left: Sequence[set[str] | frozenset[str]], right: Sequence[set[str] | frozenset[str]], limit: int | None = None) -> tuple[int, int]:
+    """Best Jaccard of a set of one side and a set of the other."""
     if limit is not None and len(left) * len(right) > limit:
-        raise OverBudget(f"{len(left) * len(right)} pairs of derived strings")
+        raise OverBudget(f"{len(left) * len(right)} pairs of sets")
     return best(parts("jaccard", x, y) for x in left for y in right)
 
 
+def rewrite_both(a: Sequence[str], occ_a: Sequence[Occurrence], b: Sequence[str], occ_b: Sequence[Occurrence], limit: int | None = None) -> tuple[int, int]:
+    """Best pair of derived strings of both."""
+    return best_of_sets([set(d) for d in derive(a, occ_a, limit)], [set(d) for d in derive(b, occ_b, limit)], limit)
+
+
 def expand_both(a: Sequence[str], occ_a: Sequence[Occurrence], b: Sequence[str], occ_b: Sequence[Occurrence], limit: int | None = None) -> tuple[int, int]:
     """Best pair of expanded strings of both."""
-    left, right = appended(a, occ_a, limit), appended(b, occ_b, limit)
-    if limit is not None and len(left) * len(right) > limit:
-        raise OverBudget(f"{len(left) * len(right)} pairs of expanded strings")
-    return best(parts("jaccard", x, y) for x in left for y in right)
+    return best_of_sets(appended(a, occ_a, limit), appended(b, occ_b, limit), limit)
 
 
 def append_one_sided(a: Sequence[str], occ_a: Sequence[Occurrence], b: Sequence[str], occ_b: Sequence[Occurrence]) -> tuple[int, int]:

@@ -9,6 +9,24 @@ from pyspark.sql import functions as F
 
 from abbrjoin.schemas import ratio
 
+#: Signature rows of one token on either side that meet in one group; longer lists are dealt into parts of about as many.
+PART = 8_192
+
+
+def _met(a: DataFrame, a_id: str, b: DataFrame, b_id: str, part: int = PART) -> DataFrame:
+    """a and b joined on tok. The lists of a frequent token are dealt by id, and every part of one meets every part of the other.
+
+    Counts are aggregated before they are shuffled; there are no more frequent tokens than rows / part.
+    """
+    sides = a.select("tok", F.lit(1).alias("x"), F.lit(0).alias("y")).unionByName(b.select("tok", F.lit(0).alias("x"), F.lit(1).alias("y")))
+    parts = lambda c: F.ceil(F.sum(c) / part).cast("long")
+    hot = sides.groupBy("tok").agg(F.greatest(parts("x"), F.lit(1)).alias("x"), F.greatest(parts("y"), F.lit(1)).alias("y")).filter("x > 1 or y > 1")
+    own = lambda i, n: F.coalesce(F.pmod(F.xxhash64(i), F.col(n)), F.lit(0))
+    every = lambda n: F.explode(F.sequence(F.lit(0).cast("long"), F.coalesce(F.col(n), F.lit(1)) - 1))
+    left = a.join(hot, "tok", "left").select(*a.columns, own(a_id, "x").alias("i"), every("y").alias("j"))
+    right = b.join(hot, "tok", "left").select(*b.columns, own(b_id, "y").alias("j"), every("x").alias("i"))
+    return left.join(right, ["tok", "i", "j"]).drop("i", "j")
+
 
 def one_sided(sig_u: DataFrame, sig_pf: DataFrame, theta: Fraction | str | None = None, length_filter: bool = False) -> DataFrame:
     """derive_id, plain_id: a token of the first's derived strings' signatures is in the second's prefix.
@@ -17,7 +35,7 @@ def one_sided(sig_u: DataFrame, sig_pf: DataFrame, theta: Fraction | str | None
     In repeat-safe signatures l can exceed the distinct length, so only n <= l / theta is used.
     """
     a, b = sig_u.select(F.col("str_id").alias("derive_id"), "tok", "lmax"), sig_pf.select(F.col("str_id").alias("plain_id"), "tok", F.col("tmax_den").alias("n"))
-    both = a.join(b, "tok").filter("derive_id <> plain_id")
+    both = _met(a, "derive_id", b, "plain_id").filter("derive_id <> plain_id")
     if length_filter and theta is not None:
         t = ratio(theta)
         both = both.filter(F.col("n").cast("long") * t.numerator <= F.col("lmax").cast("long") * t.denominator)
@@ -27,7 +45,7 @@ def one_sided(sig_u: DataFrame, sig_pf: DataFrame, theta: Fraction | str | None
 def two_sided(sig_u: DataFrame) -> DataFrame:
     """id1 < id2 that share a token of their unions of signatures."""
     a, b = sig_u.select(F.col("str_id").alias("id1"), "tok"), sig_u.select(F.col("str_id").alias("id2"), "tok")
-    return a.join(b, "tok").filter("id1 < id2").select("id1", "id2").distinct()
+    return _met(a, "id1", b, "id2").filter("id1 < id2").select("id1", "id2").distinct()
 
 
 def prefix(sig_pf: DataFrame) -> DataFrame:

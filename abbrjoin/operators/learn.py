@@ -15,8 +15,8 @@ from abbrjoin.kernels.trie import lcs as lcs_of
 from abbrjoin.operators.rules import from_columns
 from abbrjoin.plans.lineage import cut
 
-#: A vocabulary of at most this many tokens is broadcast as one trie; a larger one is dealt into tries by first character.
-BROADCAST_TOKENS = 2_000_000
+#: A vocabulary of at most this many characters is broadcast as one trie; a larger one is dealt into tries by first character.
+BROADCAST_CHARS = 4_000_000
 
 
 def vocabulary(strings: DataFrame, min_abbr_chars: int = 1) -> DataFrame:
@@ -43,18 +43,18 @@ def naive(strings: DataFrame, delta: int = 0, max_full_tokens: int | None = None
     return _found(pairs.filter(hit), "naive")
 
 
-def walked(strings: DataFrame, delta: int = 0, strategy: str = "broadcast", max_full_tokens: int | None = None, min_abbr_chars: int = 1, min_lcs: int = 1, salts: int = 8, fuse: bool = False) -> DataFrame:
+def walked(strings: DataFrame, delta: int = 0, strategy: str = "broadcast", max_full_tokens: int | None = None, min_abbr_chars: int = 1, min_lcs: int = 1, salts: int | None = None, fuse: bool = False) -> DataFrame:
     """abbr, full, nodes: the trie walk over every distinct span; nodes is how many trie nodes a span's walk saw.
 
     broadcast: one trie for all workers, only for a vocabulary within the bound; otherwise, and with 'sharded', a trie for
-    each first character, and a span goes to the tries of the characters it holds. fuse: the vowel pattern of the refiner inside the walk, against
+    each first character, and a span goes to the tries of the characters it holds; each trie is built in `salts` tasks, by default as many as shuffles have partitions. fuse: the vowel pattern of the refiner inside the walk, against
     the matched part of the token where misses are allowed.
     """
     def of(trie: Trie, full: str) -> tuple[set[str], int]:
         return trie.walk_fused(full) if fuse else trie.walk(full.replace(" ", ""))
 
     words, texts = vocabulary(strings, min_abbr_chars), distinct_spans(strings, max_full_tokens)
-    if strategy == "broadcast" and words.limit(BROADCAST_TOKENS + 1).count() <= BROADCAST_TOKENS:
+    if strategy == "broadcast" and (words.agg(F.sum(F.length("abbr"))).first()[0] or 0) <= BROADCAST_CHARS:
         tokens = strings.sparkSession.sparkContext.broadcast(sorted(r.abbr for r in words.toLocalIterator()))
 
         def over(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -68,6 +68,7 @@ def walked(strings: DataFrame, delta: int = 0, strategy: str = "broadcast", max_
                 yield pd.DataFrame(rows, columns=["abbr", "full", "nodes"])
 
         return texts.mapInPandas(over, "abbr string, full string, nodes int")
+    salts = salts or int(strings.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     # A variant may begin with any of the token's first delta + 1 characters.
     firsts = F.array_distinct(F.transform(F.sequence(F.lit(1), F.least(F.length("abbr"), F.lit(delta + 1))), lambda i: F.col("abbr").substr(i, F.lit(1))))
     left = words.select("abbr", F.explode(firsts).alias("shard")).withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))

@@ -15,6 +15,8 @@ from abbrjoin.schemas import ratio
 
 #: Second strings that a task keeps parsed.
 STRINGS_HELD = 100_000
+#: Second strings that a task keeps with all that they derive or expand to.
+DERIVED_HELD = 5_000
 OUT = "derive_id long, plain_id long, inter int, uni int, ns long, status string"
 
 
@@ -63,7 +65,7 @@ def _run(pairs: DataFrame, prepared: DataFrame, value: Callable, ready: Callable
                     if first[2] is None:
                         first = (*first[:2], ready(*_parsed(*first[:2])))
                     if y not in made:
-                        if len(made) >= STRINGS_HELD:
+                        if len(made) >= (STRINGS_HELD if second else DERIVED_HELD):
                             made.clear()
                         made[y] = second(text.split(" ")) if second else ready(*_parsed(text, places))
                     i, u, status = *value(first[2], made[y]), "ok"
@@ -90,11 +92,16 @@ def exactly(pairs: DataFrame, prepared: DataFrame, budget: int | None = 1_000_00
 
 
 def rewrite_both(pairs: DataFrame, prepared: DataFrame, budget: int | None = 1_000_000) -> DataFrame:
-    return _run(pairs, prepared, lambda a, b: derive.rewrite_both(*a, *b, budget))
+    def ready(toks: list[str], occ: list) -> list[frozenset[str]]:
+        return list({frozenset(d) for d in derive.derive(toks, occ, budget)})
+
+    return _run(pairs, prepared, lambda a, b: derive.best_of_sets(a, b, budget), ready)
 
 
 def expand_both(pairs: DataFrame, prepared: DataFrame, exact: bool = False, budget: int | None = 1_000_000) -> DataFrame:
-    return _run(pairs, prepared, (lambda a, b: derive.expand_both(*a, *b, budget)) if exact else (lambda a, b: greedy.expand_greedy(*a, *b)))
+    if exact:
+        return _run(pairs, prepared, lambda a, b: derive.best_of_sets(a, b, budget), lambda toks, occ: list(map(frozenset, derive.appended(toks, occ, budget))))
+    return _run(pairs, prepared, lambda a, b: greedy.expand_greedy(*a, *b))
 
 
 def append_one_sided(pairs: DataFrame, prepared: DataFrame) -> DataFrame:

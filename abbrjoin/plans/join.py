@@ -42,7 +42,7 @@ def self_join(strings: DataFrame, theta: Fraction | str = "0.7", rules: DataFram
 
 def directed_candidates(left: DataFrame, right: DataFrame, theta: Fraction, algo: str = "dp_compressed", mode: str = "repeat_safe", length_filter: bool = True) -> DataFrame:
     """Pairs (derive_id of left, plain_id of right) that the filter leaves; enumerated signatures have no lengths to filter by."""
-    sig_u, sig_pf = signatures.union_sig(left, theta, algo, mode), signatures.prefix(right, theta)
+    sig_u, sig_pf = cut(signatures.union_sig(left, theta, algo, mode)), signatures.prefix(right, theta)
     return candidates.one_sided(sig_u, sig_pf, theta, length_filter and algo.startswith("dp"))
 
 

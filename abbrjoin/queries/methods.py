@@ -57,7 +57,7 @@ for _name, _text in (("catalog", Q.catalog()), ("titles", Q.TITLES), ("sentences
     query(f"m1_tokenize_{_name}", Q.with_(_text) + STR)(lambda s, d, v=_name: _view(s, d, v).select("norm", "n_tok", "n_uniq"))
     if _name in BOUND:
         query(f"m1_tokenize_{_name}_whole", whole(Q.with_(_text) + STR))(lambda s, d, v=_name: _view(s, d, v, False).select("norm", "n_tok", "n_uniq"))
-query("m1_tokenize_turns")(lambda s, d: V.turns(s, d).select("norm", "n_tok", "n_uniq"))
+query("m1_tokenize_turns", whole(Q.with_(Q.TURNS) + STR))(lambda s, d: V.turns(s, d).select("norm", "n_tok", "n_uniq"))
 
 
 @query("m2_spans", Q.with_(Q.catalog(), "sp0 as (select norm, toks, n_tok, unnest(range(1, n_tok + 1)) as s from strs), sp as (select norm, toks, s, unnest(range(s, least(n_tok, s + 2) + 1)) as e from sp0)") + "select norm, s::int as \"start\", e::int as \"end\", array_to_string(toks[s:e], ' ') as span from sp")
@@ -117,7 +117,8 @@ query("m7_osd_exact_join_09", EXACT.replace("10 * i >= 7 *", "10 * i >= 9 *"))(_
 query("m13a_self_join")(_catalog_join("greedy_multi"))
 query("m13a_self_join_enumerated_signatures", EXACT)(_catalog_join("exact", algo="enumerate"))
 query("m13a_self_join_uncompressed", EXACT)(_catalog_join("exact", algo="dp"))
-query("m13a_self_join_sequence_mode")(_catalog_join("exact", mode="sequence"))
+# No string of the catalog derives a repeated token, so this mode loses nothing here.
+query("m13a_self_join_sequence_mode", EXACT)(_catalog_join("exact", mode="sequence"))
 query("m13a_self_join_no_length_filter", EXACT)(_catalog_join("exact", length_filter=False))
 query("m8a_order_lexical_same_result", EXACT)(_catalog_join("exact", by="lexical"))
 query("m8a_order_random_same_result", EXACT)(_catalog_join("exact", by="random"))
@@ -267,8 +268,8 @@ JAC = Q.with_(Q.catalog(), Q.jaccard_pairs(7, 10)) + "select s1, s2, round(inter
 query("m13c_b1_jaccard_join", JAC)(lambda s, d: _pairs(baselines.jaccard_join(V.catalog(s, d), "0.7"), V.catalog(s, d)))
 for _t, _n in (("0.7", 7), ("0.8", 8), ("0.9", 9)):
     query(f"b1_jaccard_sentences_0{_n}", Q.with_(Q.TITLES, Q.jaccard_pairs(_n, 10)) + "select s1, s2, round(inter / uni, 6) as sim from jac")(lambda s, d, t=_t: _pairs(baselines.jaccard_join(V.titles(s, d), t), V.titles(s, d)))
-    # Over the sentences themselves; SQL without a filter takes too long for an oracle.
-    query(f"b1_jaccard_sentences_0{_n}_whole")(lambda s, d, t=_t: _pairs(baselines.jaccard_join(V.sentences(s, d), t), V.sentences(s, d)))
+    # Over the sentences themselves; the SQL filters by prefixes too, and a test compares with all pairs.
+    query(f"b1_jaccard_sentences_0{_n}_whole", whole(Q.with_(Q.SENTENCES, Q.prefixes(_n, 10), Q.filtered_pairs(_n, 10))) + "select s1, s2, round(inter / uni, 6) as sim from jac")(lambda s, d, t=_t: _pairs(baselines.jaccard_join(V.sentences(s, d), t), V.sentences(s, d)))
 
 #: Pairs whose longest common subsequences are known.
 LCS_PAIRS = [("bill", "william", 3), ("te", "database", 2), ("newyork", "new york", 7), ("manuver", "maneuver", 7), ("daper", "athletics phys ed recreation", 4), ("mgmt", "management", 4), ("hst", "health sciences technology", 3)]
@@ -303,7 +304,7 @@ for _p, _c in _TESTS.items():
 query("m16a_refine_default", L3 + f" where {_TESTS['vowel_consonant']} and {_TESTS['no_self_token']}")(lambda s, d: refine.apply(learn.trie(V.catalog(s, d), max_full_tokens=3)).select("abbr", "full"))
 
 query("m16d_fused_walk", L3 + f" where {_TESTS['vowel_consonant']}")(_learned(V.catalog, learn.trie, max_full_tokens=3, fuse=True))
-query("m16e_fused_walk_delta_1")(_learned(V.codes, learn.trie, delta=1, max_full_tokens=2, fuse=True))
+query("m16e_fused_walk_delta_1", Q.with_(Q.CODES, Q.learned(2, 1)) + f"select distinct abbr, \"full\" from forms, fulls where v <> '' and abbr <> \"full\" and {Q.vowel_test('v')}")(_learned(V.codes, learn.trie, delta=1, max_full_tokens=2, fuse=True))
 query("p1_token_bounds", Q.with_(Q.SENTENCES) + "select norm, n_tok::int as n_tok from strs where n_tok between 3 and 6")(lambda s, d: V.sentences(s, d).filter("n_tok between 3 and 6").select("norm", "n_tok"))
 
 WORKLOAD_PATTERNS = ("vowel_consonant", "no_self_token", "initials")
@@ -350,14 +351,14 @@ def _catalog(join_of) -> Query:
 query("b2_rewrite_both_catalog")(_catalog(lambda s, r: baselines.rewrite_both_join(s, r, "0.7")))
 query("b3_expand_both_exact_catalog")(_catalog(lambda s, r: baselines.expand_both_join(s, r, "0.7", True)))
 query("b3_expand_both_greedy_catalog")(_catalog(lambda s, r: baselines.expand_both_join(s, r, "0.7")))
-query("b12_exact_all_pairs_catalog")(_catalog(lambda s, r: baselines.exact_join(s, r, "0.7")))
-query("b4_append_one_sided")(lambda s, d: experiments.appended_sims(V.examples(s), _example_rules(s)))
+query("b12_exact_all_pairs_catalog", EXACT)(_catalog(lambda s, r: baselines.exact_join(s, r, "0.7")))
+query("b4_append_one_sided", Q.with_(Q.inline_strings(V.EXAMPLES), Q.inline_rules(V.EXAMPLE_RULES), Q.OCCURRENCES, GROWN, "one as (select sets.norm as x, strs.norm as y, len(list_intersect(d, uniq)) as i, len(d) + n_uniq as n from sets, strs where sets.norm <> strs.norm)") + "select least(x, y) as s1, greatest(x, y) as s2, round(max(i / (n - i)), 6) as sim from one group by all")(lambda s, d: experiments.appended_sims(V.examples(s), _example_rules(s)))
 
 
 
 for _t in ("0.4", "0.6", "0.8"):
 
-    @query(f"b8_example_dictionary_{_t.replace('.', '')}")
+    @query(f"b8_example_dictionary_{_t.replace('.', '')}", Q.with_(Q.catalog(), Q.jaccard_pairs(int(_t[2:]), 10), Q.FROM_EXAMPLES) + 'select abbr, "full", support from exemplified')
     def b8(spark, sf, t=_t):
         strings = cut(V.catalog(spark, sf))
         return learn.from_examples(baselines.jaccard_join(strings, t), strings).select("abbr", "full", "support")
@@ -380,7 +381,9 @@ query("c1_accuracy_jaccard", Q.with_(Q.catalog(), Q.jaccard_pairs(7, 10), "outs
 query("c1s_accuracy_sampled")(lambda s, d: metrics.prf(metrics.sampled(baselines.jaccard_join(V.sentences(s, d), "0.7"), 50), metrics.sampled(baselines.jaccard_join(V.sentences(s, d), "0.8"), 50)))
 query("c2_c3_dictionary_stats", Q.with_(Q.catalog(), Q.PLANTED, Q.OCCURRENCES, """ro as (select distinct spans.norm as norm, least(array_to_string(o.rw, ' '), span) as x, greatest(array_to_string(o.rw, ' '), span) as y from spans join sides on span = app join occ o on o.norm = spans.norm and o.s = spans.s and o.e = spans.e and array_to_string(o.rw, ' ') = sides.rw), per as (select norm, count(*) as n from ro group by norm), often as (select abbr from rules group by abbr having count(*) > 5), tk as (select unnest(toks) as tok from strs)""") + "select (select max(n) from per) as max_n, (select round(sum(n) / (select count(*) from strs), 6) from per) as avg_n, (select round(count(abbr) / count(*), 6) from tk left join often on tok = abbr) as f_share")(lambda s, d: metrics.dictionary_stats(V.catalog(s, d), V.planted(s, d)))
 query("c8_search_space", Q.with_(Q.catalog()) + "select (select sum(n_tok) from strs)::bigint * (select sum(n_tok + (n_tok - 1) + (n_tok - 2)) from strs)::bigint as search_space")(lambda s, d: metrics.search_space(V.catalog(s, d), 3))
-query("c11_trie_nodes")(lambda s, d: learn.walked(V.catalog(s, d), max_full_tokens=3).groupBy("full").agg(F.max("nodes").alias("nodes")).agg(F.count("*").alias("spans"), F.max("nodes").alias("most"), F.round(F.avg("nodes"), 6).alias("mean")))
+# A walk sees the root and every prefix of a token that is a subsequence of the span.
+NODES = Q.with_(Q.catalog(), Q.learned(3), "heads as (select distinct substr(abbr, 1, k) as h from (select abbr, unnest(range(1, length(abbr) + 1)) as k from vocab)), likes as (select regexp_replace(h, '(.)', '%\\1', 'g') || '%' as p from heads), walks as (select \"full\", 1 + count(*) as nodes from fulls join likes on replace(\"full\", ' ', '') like p group by \"full\")")
+query("c11_trie_nodes", NODES + "select count(*) as spans, max(nodes)::int as most, round(avg(nodes), 6) as mean from walks")(lambda s, d: learn.walked(V.catalog(s, d), max_full_tokens=3).groupBy("full").agg(F.max("nodes").alias("nodes")).agg(F.count("*").alias("spans"), F.max("nodes").alias("most"), F.round(F.avg("nodes"), 6).alias("mean")))
 PROFILE = "select count(*) as n_strings, round(avg(n_tok), 6) as avg_tokens, max(n_tok)::int as max_tokens from strs"
 for _name, _text in (("catalog", Q.catalog()), ("titles", Q.TITLES), ("sentences", Q.SENTENCES)):
     query(f"c13_profile_{_name}", Q.with_(_text) + PROFILE)(lambda s, d, v=_name: metrics.profile(_view(s, d, v)))

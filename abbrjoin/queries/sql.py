@@ -105,6 +105,23 @@ jm as (select a.norm as s1, b.norm as s2, count(*) as inter, any_value(a.n_uniq
 jac as (select s1, s2, inter, total - inter as uni from jm where {den} * inter >= {num} * (total - inter))"""
 
 
+def filtered_pairs(num: int, den: int) -> str:
+    """jac as in jaccard_pairs, but only of strings that share a token of their prefixes (after prefixes())."""
+    return f"""
+near as (select distinct a.norm as s1, b.norm as s2 from pf a join pf b using (tok) where a.norm < b.norm),
+nm as (select s1, s2, len(list_intersect(x.uniq, y.uniq)) as inter, x.n_uniq + y.n_uniq as total from near join strs x on x.norm = s1 join strs y on y.norm = s2),
+jac as (select s1, s2, inter, total - inter as uni from nm where {den} * inter >= {num} * (total - inter))"""
+
+
+#: Rules from the parts that matched strings (jac) do not share, in the order in which they stand; needs two pairs or more.
+FROM_EXAMPLES = """
+apart as (select list_filter(x.toks, lambda t, i: not list_contains(y.toks, t) and list_position(x.toks, t) = i) as p, list_filter(y.toks, lambda t, i: not list_contains(x.toks, t) and list_position(y.toks, t) = i) as q
+    from jac join strs x on x.norm = s1 join strs y on y.norm = s2),
+short as (select p, q, array_to_string(p, ' ') as pt, array_to_string(q, ' ') as qt from apart where len(p) between 1 and 4 and len(q) between 1 and 4),
+turned as (select case when len(p) > len(q) or (len(p) = len(q) and pt > qt) then [qt, pt] else [pt, qt] end as r from short),
+exemplified as (select r[1] as abbr, r[2] as "full", count(*) as support from turned group by all having count(*) >= 2)"""
+
+
 def vowel_test(abbr: str = "abbr", full: str = '"full"') -> str:
     return f"""regexp_matches({full}, '^' || regexp_replace(regexp_replace({abbr}, '([^aeiou])', '.*\\1', 'g'), '([aeiou])', '(?:|.*[^b-df-hj-np-tv-z])\\1', 'g'))"""
 

@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 import __spark_entry__ as entry
 from abbrjoin.functions import measures as M
 from abbrjoin.functions.strings import tokenize
-from abbrjoin.operators import applicable, learn, refine, results, signatures
+from abbrjoin.operators import applicable, candidates, learn, refine, results, signatures
 from abbrjoin.operators import rules as R
 from abbrjoin.plans import baselines, join, metrics
 from abbrjoin.sources import views as V
@@ -185,3 +185,13 @@ def test_strategies_agree(spark):
     s = V.examples(spark)
     sets = [{(r.abbr, r.full) for r in f.collect()} for f in (learn.trie(s, 1, max_full_tokens=2), learn.trie(s, 1, "sharded", max_full_tokens=2), learn.naive(s, 1, max_full_tokens=2))]
     assert sets[0] == sets[1] == sets[2]
+
+
+def test_frequent_tokens_are_dealt_in_parts(spark):
+    """Lists of a token longer than a part meet whole, each pair once."""
+    a = spark.createDataFrame([(i, "hot") for i in range(50)] + [(1, "cold"), (2, "left")], "a long, tok string")
+    b = spark.createDataFrame([(i, "hot") for i in range(30)] + [(1, "cold"), (2, "right"), (3, None)], "b long, tok string")
+    for part in (1, 7, 40, 1000):
+        got = [tuple(r) for r in candidates._met(a, "a", b, "b", part).select("a", "b", "tok").collect()]
+        assert sorted(got) == sorted([(i, j, "hot") for i in range(50) for j in range(30)] + [(1, 1, "cold")])
+    assert candidates._met(a.limit(0), "a", b, "b", 3).count() == 0
