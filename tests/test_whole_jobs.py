@@ -46,3 +46,15 @@ def test_rules_are_counted_over_all_spans(spark, sf):
     print([tuple(r) for r in got], [tuple(r) for r in bounded])
     assert {r.search_space for r in got} == {sum(n) * sum(k * (k + 1) // 2 for k in n)}
     assert all(a.l_rules > b.l_rules for a, b in zip(sorted(got), sorted(bounded), strict=True))
+
+
+def test_time_ranges_round_seconds_as_sql_does(spark, tmp_path):
+    """Events 3600.9 and 3599.2 s before another, where cutting seconds off and rounding them differ."""
+    import duckdb
+
+    c = duckdb.connect()
+    c.execute("set timezone = 'UTC'")
+    c.execute(f"copy (select * from (values (1, timestamp '2024-01-01 00:00:00.4'), (2, timestamp '2024-01-01 01:00:00.6'), (3, timestamp '2024-01-01 01:00:01.5'), (4, timestamp '2024-01-01 02:00:01.5')) v(event_id, ts), (select 1 as user_id)) to '{tmp_path}/events.parquet'")
+    c.execute(f"create view events as from '{tmp_path}/events.parquet'")
+    got = entry.queries()["n5_time_range"](spark, str(tmp_path)).collect()
+    assert sorted((r.event_id, r.n) for r in got) == sorted(c.execute(entry.oracle_sql()["n5_time_range"]).fetchall())
