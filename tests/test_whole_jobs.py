@@ -58,3 +58,18 @@ def test_time_ranges_round_seconds_as_sql_does(spark, tmp_path):
     c.execute(f"create view events as from '{tmp_path}/events.parquet'")
     got = entry.queries()["n5_time_range"](spark, str(tmp_path)).collect()
     assert sorted((r.event_id, r.n) for r in got) == sorted(c.execute(entry.oracle_sql()["n5_time_range"]).fetchall())
+
+
+def test_recursion_has_no_row_limit(spark):
+    from abbrjoin.operators import applicable
+    from abbrjoin.operators import rules as R
+
+    strings, rules = V.examples(spark), R.from_pairs(spark, V.EXAMPLE_RULES)
+    own = applicable.with_occurrences(strings, rules)
+    spark.conf.set("spark.sql.cteRecursionRowLimit", "20")
+    try:
+        got = experiments.derived_by_recursion(own).collect()
+        assert spark.conf.get("spark.sql.cteRecursionRowLimit") == "20"
+    finally:
+        spark.conf.unset("spark.sql.cteRecursionRowLimit")
+    assert sorted(map(tuple, got)) == sorted(set(map(tuple, experiments.derived(strings, rules).collect())))
