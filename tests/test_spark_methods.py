@@ -195,3 +195,24 @@ def test_frequent_tokens_are_dealt_in_parts(spark):
         got = [tuple(r) for r in candidates._met(a, "a", b, "b", part).select("a", "b", "tok").collect()]
         assert sorted(got) == sorted([(i, j, "hot") for i in range(50) for j in range(30)] + [(1, 1, "cold")])
     assert candidates._met(a.limit(0), "a", b, "b", 3).count() == 0
+
+
+@pytest.mark.parametrize("seed", [5, 6])
+def test_bound_as_tokens_meet_keeps_the_same_pairs(spark, seed):
+    """The bound by bits before pairs are distinct leaves what the bound by tokens behind them leaves, and all pairs lose none."""
+    from fractions import Fraction
+
+    from abbrjoin.operators import verify
+
+    pairs, strings, _ = random_case(seed)
+    s = tokenize(spark.createDataFrame([(x,) for x in strings], "s string"), "s")
+    held = applicable.prepare(s, R.from_pairs(spark, pairs)).cache()
+    got = lambda df: sorted(map(tuple, df.collect()))
+    for t in (Fraction(1, 2), Fraction(7, 10), Fraction(9, 10)):
+        late = candidates.within_reach(join.directed_candidates(held, held, t), held, t)
+        early = join.directed_candidates(held, held, t, reach=True)
+        assert got(early) == got(late) != []
+        every = candidates.every_pair(held)
+        ways = every.select(F.col("id1").alias("derive_id"), F.col("id2").alias("plain_id")).union(every.select("id2", "id1"))
+        assert got(candidates.every_pair_within_reach(held, t)) == got(candidates.within_reach(ways, held, t))
+        assert got(verify.folded(verify.exactly(ways, held), t)) == got(baselines.exact_join(s, R.from_pairs(spark, pairs), t))
