@@ -115,6 +115,12 @@ def refreshed(stream: DataFrame, path: str, column: str, checkpoint: str, learn:
     return stream.select(column).writeStream.foreachBatch(add).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 
 
+def run_to_files(frame: DataFrame, path: str, checkpoint: str) -> DataFrame:
+    """Drives a stream that only appends over what is there into files of a shared folder: its rows never stand in the driver."""
+    frame.writeStream.format("parquet").outputMode("append").option("checkpointLocation", checkpoint).trigger(availableNow=True).start(path).awaitTermination()
+    return frame.sparkSession.read.schema(frame.schema).parquet(path)
+
+
 def run_once(frame: DataFrame, name: str, mode: str = "append", checkpoint: str | None = None) -> DataFrame:
     """Drives a stream over what is there into a memory table."""
     writer = frame.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True)

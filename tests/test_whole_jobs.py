@@ -73,3 +73,8 @@ def test_recursion_has_no_row_limit(spark):
     finally:
         spark.conf.unset("spark.sql.cteRecursionRowLimit")
     assert sorted(map(tuple, got)) == sorted(set(map(tuple, experiments.derived(strings, rules).collect())))
+
+
+def test_rows_of_appending_streams_stand_in_files(spark, sf):
+    for name in ("t3_stream_sessions", "t4_stream_deduplicated"):
+        assert entry.queries()[name](spark, sf).inputFiles()
