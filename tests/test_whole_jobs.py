@@ -78,3 +78,8 @@ def test_recursion_has_no_row_limit(spark):
 def test_rows_of_appending_streams_stand_in_files(spark, sf):
     for name in ("t3_stream_sessions", "t4_stream_deduplicated"):
         assert entry.queries()[name](spark, sf).inputFiles()
+
+
+@pytest.mark.parametrize("name", ["b12_exact_all_pairs", "b2_rewrite_both", "b2_rewrite_both_by_derivation", "b2s_rewrite_both_enumerated_signatures"])
+def test_two_sided_baselines_read_a_table(name):
+    assert "from part)" in entry.oracle_sql()[name]
