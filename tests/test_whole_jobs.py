@@ -83,3 +83,8 @@ def test_rows_of_appending_streams_stand_in_files(spark, sf):
 @pytest.mark.parametrize("name", ["b12_exact_all_pairs", "b2_rewrite_both", "b2_rewrite_both_by_derivation", "b2s_rewrite_both_enumerated_signatures"])
 def test_two_sided_baselines_read_a_table(name):
     assert "from part)" in entry.oracle_sql()[name]
+
+
+def test_general_dictionary_counts_strings_of_a_table(spark, sf):
+    got = entry.queries()["b10_general_dictionary"](spark, sf)
+    assert got.inputFiles() and got.columns == ["abbr", "full", "strings"]
