@@ -88,3 +88,8 @@ def test_two_sided_baselines_read_a_table(name):
 def test_general_dictionary_counts_strings_of_a_table(spark, sf):
     got = entry.queries()["b10_general_dictionary"](spark, sf)
     assert got.inputFiles() and got.columns == ["abbr", "full", "strings"]
+
+
+def test_similarity_function_reads_a_table(spark, sf):
+    got = entry.queries()["d2_osd_function"](spark, sf)
+    assert got.inputFiles() and {r.a for r in got.collect()} == {1.0}
