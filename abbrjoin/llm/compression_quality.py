@@ -79,7 +79,7 @@ def measure(df: DataFrame, good: bytes, bad: bytes, block: int = BLOCK) -> DataF
     """The features of every row beside its other columns."""
     K.bound_batches(df.sparkSession)
     rest = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in df.schema if f.name != "text")
-    return df.mapInArrow(_measured(good, bad, block), f"{rest}, margin double, as_good double, as_bad double")
+    return df.mapInArrow(K.lean(_measured(good, bad, block)), f"{rest}, margin double, as_good double, as_bad double")
 
 
 def _design(x: np.ndarray) -> np.ndarray:

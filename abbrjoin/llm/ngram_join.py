@@ -49,8 +49,8 @@ HEAD = np.dtype([("row", "<i8"), ("s1", "<i8"), ("s2", "<i8"), ("n", "<u4")])
 KEY = np.dtype([("key", "<u8"), ("node", "<i8"), ("label", "<i8"), ("hub", "<i8"), ("n", "<u4"), ("own", "<u4"), ("open", "u1")])
 #: Tokens of a hub's group in one part: two parts are compared in a task.
 TOKENS_A_PART = 1 << 20
-#: Cells of a matrix of differences that a task holds.
-CELLS = 1 << 23
+#: Cells of a matrix of differences that a task holds, four of which meet at once, and rows of it at most.
+CELLS, STEP = 1 << 21, 512
 FOLD = np.uint64(0x2545F4914F6CDD1D)
 
 
@@ -372,34 +372,31 @@ def links_of_group(nodes: np.ndarray, n: np.ndarray, labels: np.ndarray, hub_siz
             v = up[v]
         return v
 
-    columns: list[tuple[np.ndarray, np.ndarray, int]] = []
+    columns: list[tuple[np.ndarray, np.ndarray, np.ndarray, int]] = []
     for lists in (lacks, adds):
         flat, row = np.concatenate([np.zeros(0, np.int64), *lists]), np.repeat(np.arange(len(lists)), [len(x) for x in lists])
         tok, col, times = np.unique(flat, return_inverse=True, return_counts=True)
         shared = times[col] > 1
         _, col = np.unique(col[shared], return_inverse=True)
-        columns.append((row[shared], col, int(col.max()) + 1 if len(col) else 1))
-    lack = np.array([len(x) for x in lacks])
-    step = max(1, CELLS // max(c for _, _, c in columns))
+        held = np.bincount(row[shared], minlength=len(lists))
+        columns.append((np.cumsum(held) - held, held, col, int(col.max()) + 1 if len(col) else 1))
+    n, lack = n.astype(np.int32), np.array([len(x) for x in lacks], np.int32)
+    step = min(STEP, max(1, CELLS // max(width for *_, width in columns)))
 
     def rows(which: np.ndarray, k: int) -> np.ndarray:
-        row, col, width = columns[k]
-        at = np.full(len(nodes), -1)
-        at[which] = np.arange(len(which))
-        keep = at[row] >= 0
+        start, held, col, width = columns[k]
         out = np.zeros((len(which), width), np.float32)
-        out[at[row[keep]], col[keep]] = 1
+        out[np.repeat(np.arange(len(which)), held[which]), col[K.ranges(start[which], held[which])]] = 1
         return out
 
     links = []
-    step = min(step, 2048)
     for a in range(0, len(apart), step):
         own = apart[a : a + step]
         own_rows = [rows(own, k) for k in (0, 1)]
         for b in range(0, len(every), step):
             other = every[b : b + step]
             both = sum((own_rows[k] @ rows(other, k).T for k in (0, 1)), np.zeros(1, np.float32))
-            common = np.rint(both).astype(np.int64) + hub_size - lack[own][:, None] - lack[other][None, :]
+            common = np.rint(both).astype(np.int32) + np.int32(hub_size) - lack[own][:, None] - lack[other][None, :]
             good = (DEN * common >= NUM * (n[own][:, None] + n[other][None, :] - common)) & (labels[own][:, None] != labels[other][None, :])
             for i, j in zip(*np.nonzero(good), strict=True):
                 x, y = find(int(labels[own[i]])), find(int(labels[other[j]]))
@@ -413,7 +410,9 @@ def _hub_links(table: pa.Table) -> pa.Table:
     lacks, adds = ([np.asarray(x, np.int64) for x in table.column(c).to_pylist()] for c in ("lacks", "adds"))
     node, n, label, apart = (table.column(c).to_numpy() for c in ("x", "n", "label", "apart"))
     links = links_of_group(node, n, label, table.column("hub_size")[0].as_py(), lacks, adds, np.flatnonzero(apart == 1), np.flatnonzero(apart == 0))
-    return pa.table({"x": pa.array([a for a, _ in links], pa.int64()), "y": pa.array([b for _, b in links], pa.int64())})
+    out = pa.table({"x": pa.array([a for a, _ in links], pa.int64()), "y": pa.array([b for _, b in links], pa.int64())})
+    K.release()
+    return out
 
 
 PAIR = np.dtype([("x", "<i8"), ("y", "<i8"), ("nx", "<u4"), ("ny", "<u4"), ("open", "u1")])

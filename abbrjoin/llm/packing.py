@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from abbrjoin.llm import kernels as K
-from abbrjoin.llm.tokenids import default_path, encoder
+from abbrjoin.llm.tokenids import KEPT, default_path, encoder
 
 CAPACITY, END_ID = 2048, 0
 BINS_A_SHARD = 4000
@@ -56,7 +56,7 @@ def pieces(docs: DataFrame, path: str | None = None, capacity: int = CAPACITY, e
             if out:
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out, strict=True), (pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64()), strict=True)], names=["doc_id", "piece", "start", "length", "ids_crc32"])
 
-    return K.clean_ids(docs, "doc_id", "text").mapInArrow(over, PIECES)
+    return K.clean_ids(docs, "doc_id", "text").mapInArrow(K.lean(over, KEPT), PIECES)
 
 
 def best_two_fit(lengths: np.ndarray, capacity: int = CAPACITY) -> tuple[np.ndarray, np.ndarray]:
@@ -152,7 +152,7 @@ def pack(docs: DataFrame, path: str | None = None, capacity: int = CAPACITY, end
 
     dealt = cut.withColumn("shard", F.pmod(F.xxhash64("doc_id", "piece", "ids_crc32"), F.lit(shards)).cast("int"))
     parts = min(shards, K.partitions(docs.sparkSession))
-    return dealt.withColumn("part", F.pmod("shard", F.lit(parts)).cast("int")).repartitionById(parts, F.col("part")).drop("part").sortWithinPartitions("shard").mapInArrow(over, f"{PIECES}, sequence_id long, offset long")
+    return dealt.withColumn("part", F.pmod("shard", F.lit(parts)).cast("int")).repartitionById(parts, F.col("part")).drop("part").sortWithinPartitions("shard").mapInArrow(K.lean(over, KEPT), f"{PIECES}, sequence_id long, offset long")
 
 
 def sequences(docs: DataFrame, packed: DataFrame, path: str | None = None, end_id: int = END_ID) -> DataFrame:
@@ -167,7 +167,7 @@ def sequences(docs: DataFrame, packed: DataFrame, path: str | None = None, end_i
             rows = [np.append(ids[e - n : e], end_id).astype(np.int32) for n, e in zip(count, cut, strict=True)]
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(rows, pa.list_(pa.int32()))], names=["doc_id", "ids"])
 
-    ids = K.clean_ids(docs, "doc_id", "text").mapInArrow(over, "doc_id long, ids array<int>")
+    ids = K.clean_ids(docs, "doc_id", "text").mapInArrow(K.lean(over, KEPT), "doc_id long, ids array<int>")
     placed = packed.select("doc_id", "start", "length", "sequence_id", "offset").join(ids, "doc_id")
     part = F.struct("offset", F.slice("ids", F.col("start").cast("int") + 1, F.col("length").cast("int")).alias("ids"))
     return placed.groupBy("sequence_id").agg(F.array_sort(F.collect_list(part)).alias("parts")).select("sequence_id", F.flatten("parts.ids").alias("ids"))

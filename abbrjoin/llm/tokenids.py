@@ -16,6 +16,8 @@ import numpy as np
 from abbrjoin.llm import kernels as K
 
 CACHE_PIECES = 1 << 19
+#: The name under which a worker keeps its encoders.
+KEPT = "encoder"
 #: The tokenizer file that the public package names.
 VOCABULARY = "byte_bpe_50k.json"
 
@@ -131,4 +133,5 @@ class Encoder:
 @lru_cache(maxsize=2)
 def encoder(path: str) -> Encoder:
     """One for each worker process and vocabulary, kept between tasks."""
+    K.keep(KEPT, encoder.cache_clear)
     return Encoder(path)

@@ -152,3 +152,16 @@ def test_links_of_group():
 
         every = [(a, b) for a in range(30) for b in range(a) if alike(sets[a], sets[b], n[a], n[b])]
         assert joined(got) == joined(every)
+
+
+def test_a_group_is_compared_in_bounded_memory():
+    import tracemalloc
+
+    own = [np.array([i], np.int64) for i in range(3000)]
+    which = np.arange(3000)
+    tracemalloc.start()
+    got = J.links_of_group(which, np.full(3000, 10), which.copy(), 10, own, own, which[:1500], which)
+    most = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert not got  # 8 of 12 tokens are shared
+    assert most < 60e6

@@ -173,3 +173,17 @@ def test_files_edges(spark, tool):
     empty = token_files.new_folder(spark)
     assert token_files.write(df.limit(0), empty) == []
     assert token_files.read(spark, empty).count() == 0
+
+
+def test_a_lean_task_of_another_operator_drops_the_encoder():
+    from abbrjoin.llm import kernels as K
+    from abbrjoin.llm import tokenids
+
+    tokenids.encoder(tokenids.default_path())
+    assert list(K.lean(iter, tokenids.KEPT)([1])) == [1]
+    assert tokenids.encoder.cache_info().currsize == 1
+    assert list(K.lean(iter)([1])) == [1]
+    assert tokenids.encoder.cache_info().currsize == 0
+    tokenids.encoder(tokenids.default_path())
+    K.forget()
+    assert tokenids.encoder.cache_info().currsize == 0
