@@ -3,8 +3,9 @@
 import pytest
 
 import __spark_entry__ as entry
+from abbrjoin.functions.strings import tokenize
 from abbrjoin.operators import learn
-from abbrjoin.plans import baselines, experiments
+from abbrjoin.plans import baselines, experiments, join
 from abbrjoin.plans.lineage import cut
 from abbrjoin.sources import views as V
 from tests.test_spark_methods import canonical, duck  # noqa: F401
@@ -93,3 +94,26 @@ def test_general_dictionary_counts_strings_of_a_table(spark, sf):
 def test_similarity_function_reads_a_table(spark, sf):
     got = entry.queries()["d2_osd_function"](spark, sf)
     assert got.inputFiles() and {r.a for r in got.collect()} == {1.0}
+
+
+@pytest.mark.parametrize("theta", ["0.4", "0.7", "0.9"])
+@pytest.mark.parametrize("frequent", [1, 64])
+def test_close_join_finds_the_pairs_of_the_plain_join(spark, sf, monkeypatch, theta, frequent):
+    from abbrjoin.operators import close_sets
+
+    monkeypatch.setattr(close_sets, "FREQUENT", frequent)
+    strings = V.sentences(spark, sf).unionByName(tokenize(spark.createDataFrame([(x,) for x in ("qa", "qa qa", "qa qb", "qb qa", "qb", "qa qb qc", "qc qb qa qa", " ".join(f"w{i}" for i in range(400)), " ".join(f"w{i}" for i in range(30, 390)))], "s string"), "s")).dropDuplicates(["str_id"])
+    plain = join.named(baselines.jaccard_join(strings, theta), strings).select("s1", "s2", "sim")
+    close = baselines.close_join(strings, theta)
+    assert sorted(map(tuple, plain.collect())) == sorted(map(tuple, close.collect()))
+
+
+def test_close_sets_have_no_key_of_one_frequent_token():
+    import numpy as np
+
+    from abbrjoin.operators import close_sets
+
+    tok, size = np.array([5, 6, 7, 8, 5, 6, 9]), np.array([4, 3])
+    row, key = close_sets.keys(tok, size, np.array([5, 6]), np.array([1, 2]), close_sets.ratio("0.7"))
+    assert not {5, 6} & set(key.tolist())
+    assert len(set(key[row == 0]) & set(key[row == 1])) <= 1
