@@ -5,7 +5,7 @@ import pytest
 import __spark_entry__ as entry
 from abbrjoin.functions.strings import tokenize
 from abbrjoin.operators import learn
-from abbrjoin.plans import baselines, experiments, join
+from abbrjoin.plans import baselines, experiments, join, metrics
 from abbrjoin.plans.lineage import cut
 from abbrjoin.sources import views as V
 from tests.test_spark_methods import canonical, duck  # noqa: F401
@@ -117,3 +117,12 @@ def test_close_sets_have_no_key_of_one_frequent_token():
     row, key = close_sets.keys(tok, size, np.array([5, 6]), np.array([1, 2]), close_sets.ratio("0.7"))
     assert not {5, 6} & set(key.tolist())
     assert len(set(key[row == 0]) & set(key[row == 1])) <= 1
+
+
+def test_sampled_accuracy_joins_the_sampled_strings(spark, sf, monkeypatch):
+    monkeypatch.setattr(baselines, "jaccard_join", None)
+    strings = metrics.part(V.sentences(spark, sf), "str_id", 50).collect()
+    by = [(r.norm, frozenset(r.uniq)) for r in strings]
+    met = [(len(a & b), len(a | b)) for i, (_, a) in enumerate(by) for _, b in by[i + 1 :]]
+    n_out, n_truth = (sum(10 * i >= t * u for i, u in met) for t in (7, 8))
+    assert entry.queries()["c1s_accuracy_sampled"](spark, sf).first()[:3] == (n_out, n_truth, n_truth)
