@@ -6,7 +6,7 @@ from fractions import Fraction as Fr
 import pytest
 
 from abbrjoin.kernels import derive as D
-from abbrjoin.kernels import dp, greedy
+from abbrjoin.kernels import dp, expand, greedy
 from abbrjoin.kernels.trie import Trie, lcs, variants
 from abbrjoin.schemas import ratio
 
@@ -206,3 +206,14 @@ def test_prepared_greedy_equals_the_plain_one():
         for ties in (("balanced",), ("larger_c",), ("leftmost",), tuple(greedy.TIES)):
             for floor in (False, True):
                 assert greedy.Rewriter(toks, sorted(occ), ties).verify(other, floor) == greedy.verify(toks, sorted(occ), other, ties, floor)
+
+
+def test_expansion_by_bits_has_the_plain_values():
+    rnd = random.Random(5)
+    rules = [("a", "b c"), ("b", "d"), ("c d", "e f g"), ("e", "a h"), ("f", "h"), ("g", "b")]
+    for _ in range(400):
+        a, b = ([rnd.choice("abcdefgh") for _ in range(rnd.randint(1, 5))] for _ in "12")
+        x, y = D.occurrences(a, rules), D.occurrences(b, rules)
+        one, other = expand.Expandable(a, x), expand.Expandable(b, y)
+        assert expand.greedily(one, other) == greedy.expand_greedy(a, x, b, y)
+        assert Fr(*expand.exact(one, other)) == Fr(*D.expand_both(a, x, b, y))
