@@ -146,3 +146,12 @@ def test_two_sided_rewriting_of_the_catalog_is_whole(spark, sf):
     plan = entry.queries()["b2_rewrite_both_catalog"](spark, sf)
     assert sorted(map(tuple, plan.collect())) == sorted(map(tuple, want.collect())) != []
     assert "mapInPandas" not in plan._jdf.queryExecution().toString()
+
+
+@pytest.mark.parametrize("name", ["b3_expand_both_exact", "b3_expand_both_greedy", "b3s_expand_both_enumerated_signatures", "b4_append_one_sided"])
+def test_expansions_read_a_table(spark, sf, duck, name):  # noqa: F811
+    # Cuts hide the files, so the strings themselves tell: they are labels of the given tables.
+    sql = entry.oracle_sql().get(name, entry.oracle_sql()["b3_expand_both_exact"])
+    own = {r[0] for r in duck.execute("select distinct lower(p_type) from part").fetchall()}
+    got = entry.queries()[name](spark, sf)
+    assert "from part)" in sql and own & {x for r in got.collect() for x in (r.s1, r.s2)}
