@@ -155,3 +155,12 @@ def test_expansions_read_a_table(spark, sf, duck, name):  # noqa: F811
     own = {r[0] for r in duck.execute("select distinct lower(p_type) from part").fetchall()}
     got = entry.queries()[name](spark, sf)
     assert "from part)" in sql and own & {x for r in got.collect() for x in (r.s1, r.s2)}
+
+
+def test_example_rules_need_no_ids(spark, sf):
+    from abbrjoin.operators import close_sets
+
+    strings = cut(V.catalog(spark, sf))
+    plain = learn.from_examples(baselines.jaccard_join(strings, "0.4"), strings).select("abbr", "full", "support")
+    own = learn.from_examples(close_sets.close(strings, "0.4")).select("abbr", "full", "support")
+    assert sorted(map(tuple, own.collect())) == sorted(map(tuple, plain.collect())) != []
