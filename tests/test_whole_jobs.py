@@ -164,3 +164,39 @@ def test_example_rules_need_no_ids(spark, sf):
     plain = learn.from_examples(baselines.jaccard_join(strings, "0.4"), strings).select("abbr", "full", "support")
     own = learn.from_examples(close_sets.close(strings, "0.4")).select("abbr", "full", "support")
     assert sorted(map(tuple, own.collect())) == sorted(map(tuple, plain.collect())) != []
+
+
+@pytest.mark.parametrize("verifier", ["greedy", "exact"])
+@pytest.mark.parametrize(("few", "told"), [(256, 1_000_000), (0, 1_000_000), (256, 0)])
+def test_two_sets_match_as_all_pairs_do(spark, monkeypatch, verifier, few, told):
+    import random
+
+    from abbrjoin.kernels import derive, greedy
+    from abbrjoin.operators import close_sets
+    from abbrjoin.operators import rules as R
+
+    monkeypatch.setattr(join, "DERIVED_OF_ONE", few)
+    monkeypatch.setattr(close_sets, "TOLD_KEYS", told)
+    monkeypatch.setattr(close_sets, "FREQUENT", 3)
+    rnd, pairs = random.Random(2), [("st", "street"), ("ny", "new york"), ("new york", "big apple")]
+    words = ["st", "street", "ny", "new", "york", "big", "apple", *"abcdef"]
+    texts = [sorted({" ".join(rnd.choice(words) for _ in range(rnd.randint(1, 5))) for _ in range(60)}) for _ in "12"]
+    left, right = (cut(tokenize(spark.createDataFrame([(x,) for x in own], "s string"), "s")) for own in texts)
+    ways = {"greedy": lambda a, b: greedy.greedy(a, derive.occurrences(a, pairs), b)[:2], "exact": lambda a, b: derive.osd_directed(a, derive.occurrences(a, pairs), b)}
+    want = {}
+    for x in texts[0]:
+        for y in texts[1]:
+            sims = [1.0] if x == y else [i / u for i, u in (ways[verifier](x.split(), y.split()), ways[verifier](y.split(), x.split()))]
+            if max(sims) >= 0.7:
+                want[x, y] = round(max(sims), 6)
+    got = join.two_set_join(left, right, "0.7", R.from_pairs(spark, pairs), verifier)
+    names = {r.str_id: r.norm for r in left.union(right).collect()}
+    assert {(names[r.left_id], names[r.right_id]): r.sim for r in got.collect()} == want != {}
+
+
+def test_two_set_join_sends_no_signatures_where_no_rule_applies(spark, sf, monkeypatch):
+    from abbrjoin.operators import rules as R
+
+    monkeypatch.setattr(join, "directed_candidates", None)
+    left, right = (join.slim(x) for x in V.bench_doc(spark, sf))
+    assert join.two_set_join(left, right, "0.7", R.general(spark)).count() > 0
