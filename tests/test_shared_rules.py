@@ -67,3 +67,13 @@ def test_refined_join_lists_no_occurrences(spark, monkeypatch):
         want = sorted(map(tuple, join.self_join(strings, "0.7", "lcs", "greedy", refined=True, **LEARNED).collect()))
     monkeypatch.setattr(applicable, "find", None)
     assert sorted(map(tuple, join.self_join(strings, "0.7", "lcs", "greedy", refined=True, **LEARNED).collect())) == want and want
+
+
+def test_unrefined_join_lists_no_occurrences(spark, monkeypatch):
+    """A token and a pair that it is in are a rule too."""
+    strings = cut(tokenize(spark.createDataFrame([(x,) for x in made(8, 60, "abdei")], "s string"), "s"))
+    with monkeypatch.context() as m:
+        m.setattr(shared_rules, "fits", lambda strings: False)
+        want = sorted(map(tuple, join.self_join(strings, "0.7", "lcs", "greedy", refined=False, **LEARNED).collect()))
+    monkeypatch.setattr(applicable, "find", None)
+    assert sorted(map(tuple, join.self_join(strings, "0.7", "lcs", "greedy", refined=False, **LEARNED).collect())) == want and want
