@@ -171,6 +171,25 @@ def test_budget_is_loud():
         D.derive(x, D.occurrences(x, [("a", "b"), ("a", "c d")]), 100)
 
 
+@pytest.mark.parametrize("f", ["jaccard", "dice", "cosine"])
+def test_states_equal_derived_strings(f):
+    rng = random.Random(11)
+    for _ in range(300):
+        word = lambda: " ".join(rng.choice("abcdefgh") for _ in range(rng.randint(1, 3)))
+        rules = [(x, y) for x, y in ((word(), word()) for _ in range(7)) if x != y]
+        a, b = ([rng.choice("abcdefgh") for _ in range(rng.randint(1, 7))] for _ in range(2))
+        occ = D.occurrences(a, rules)
+        assert D.osd_by_states(a, occ, b, f) == D.osd_directed(a, occ, b, f)
+
+
+def test_states_reach_strings_that_derive_too_many():
+    a = [f"x{i}" for i in range(24)]
+    occ = D.occurrences(a, [(x, f"{y}{i}") for i, x in enumerate(a) for y in "pqrst"])
+    with pytest.raises(D.OverBudget):
+        D.derive(a, occ, 1000)
+    assert D.osd_by_states(a, occ, [f"q{i}" for i in range(20)]) == (20, 24)
+
+
 @pytest.mark.parametrize(("a", "b", "gap"), [("bill", "william", 1), ("te", "database", 0), ("newyork", "newyork", 0), ("manuver", "maneuver", 0), ("daper", "athleticsphysedrecreation", 1)])
 def test_lcs_gaps(a, b, gap):
     assert len(a) - lcs(a, b) == gap

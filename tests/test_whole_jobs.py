@@ -217,3 +217,24 @@ def test_greedy_loss_counts_every_candidate(spark, sf, monkeypatch, held):
     exact, multi = sims(verify.exactly(ways, prepared)), sims(verify.VERIFIERS["greedy_multi"](ways, prepared))
     loss = [exact[k] - multi[k] for k in exact]
     assert got["greedy_multi"] == (pairs, sum(x > 1e-9 for x in loss), round(max(loss), 6))
+
+
+def test_exact_join_keeps_strings_that_derive_too_many(spark):
+    """Twelve places with four rewrites each derive 244 million strings."""
+    from abbrjoin.operators import rules as R
+
+    long, full = " ".join(f"w{i}" for i in range(12)), " ".join(f"q{i}" for i in range(12))
+    s = tokenize(spark.createDataFrame([(long,), (full,), ("other words",)], "s string"), "s")
+    prepared = cut(applicable.prepare(s, R.from_pairs(spark, [(f"w{i}", f"{c}{i}") for i in range(12) for c in "pqrs"])))
+    every = candidates.every_pair(prepared)
+    ways = every.select(F.col("id1").alias("derive_id"), F.col("id2").alias("plain_id")).union(every.select("id2", "id1"))
+    got = verify.exactly(ways, prepared, 1000).collect()
+    assert {r.status for r in got} == {"ok"} and max(r.inter / r.uni for r in got) == 1
+    assert verify.folded(verify.exactly(ways, prepared, 1000), "0.7").count() == 1
+
+
+def test_directed_query_joins_strings_that_derive_too_many(spark, sf, monkeypatch):
+    """With a budget of two strings nearly all titles of parts are over it, and the rows are the same."""
+    want = sorted(map(tuple, entry.queries()["m7a_osd_one_direction"](spark, sf).collect()))
+    monkeypatch.setattr(verify.exactly, "__defaults__", (2, "jaccard"))
+    assert sorted(map(tuple, entry.queries()["m7a_osd_one_direction"](spark, sf).collect())) == want and want
