@@ -146,3 +146,34 @@ def test_lookup_equals_a_dictionary():
         h = np.concatenate([known, rng.integers(0, 1 << 64, 100, dtype=np.uint64)])
         table = dict(zip(known.tolist(), values.tolist(), strict=True))
         assert L.looked_up(h, known, values, -1).tolist() == [table.get(x, -1) for x in h.tolist()]
+
+
+@pytest.mark.parametrize("size", [64, 10**6])
+def test_rounds_together_see_every_place_once(size):
+    """All places of all texts, however these are dealt; with few batches all of a round's places again."""
+    from collections import Counter
+
+    import pyarrow as pa
+
+    import abbrjoin.llm.kernels as K
+
+    rng, words = np.random.default_rng(2), [f"w{k}" for k in range(10, 60)]
+    texts = [" ".join(rng.choice(words, n)) for n in rng.integers(0, 90, 60)] + [None, "", "w11"]
+    h = K.span_hash(K.prefix_hash(np.frombuffer("".join(words).encode(), np.uint8)), np.arange(50) * 3, np.arange(50) * 3 + 3)
+    model, ids = L.Model(np.sort(h), np.argsort(h) + 2, L.Network.new(8, 8)), {w: k + 2 for k, w in enumerate(words)}
+    want = Counter()
+    for t in texts:
+        pad = [0, 0, *(ids[w] for w in (t or "").split()), 0, 0]
+        want.update((*pad[i : i + 2], *pad[i + 3 : i + 5], pad[i + 2]) for i in range(len(pad) - 4))
+
+    def seen(turn, least, deal):
+        batches = [pa.RecordBatch.from_pydict({"text": pa.array(texts[a : a + deal], pa.string())}) for a in range(0, len(texts), deal)]
+        found = list(L._spread(iter(batches), model, least, turn, 2, size, 7))
+        return len(found), Counter((*row, t) for around, target in found for row, t in zip(around.tolist(), target.tolist(), strict=True))
+
+    for deal in (7, 63):
+        once = [seen(turn, 1, deal) for turn in (0, 1)]
+        assert once[0][1] + once[1][1] == want
+        assert not size < 10**6 or all(n == -(-sum(c.values()) // size) for n, c in once)
+    n, again = seen(0, 100, 7)
+    assert n >= 100 and again == Counter({k: v * (n // once[0][0]) for k, v in once[0][1].items()})
