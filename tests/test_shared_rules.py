@@ -77,3 +77,23 @@ def test_unrefined_join_lists_no_occurrences(spark, monkeypatch):
         want = sorted(map(tuple, join.self_join(strings, "0.7", "lcs", "greedy", refined=False, **LEARNED).collect()))
     monkeypatch.setattr(applicable, "find", None)
     assert sorted(map(tuple, join.self_join(strings, "0.7", "lcs", "greedy", refined=False, **LEARNED).collect())) == want and want
+
+
+def test_lists_are_turned_in_parts(monkeypatch):
+    monkeypatch.setattr(shared_rules, "TURNED_AT_ONCE", 7)
+    r = random.Random(5)
+    lists = [np.array(sorted(r.sample(range(12), r.choice([0, 0, 1, 3, 11]))), np.int32) for _ in range(40)]
+    starts, holders = shared_rules._turned(shared_rules._listed(lists), 14)
+    assert [holders[a:b].tolist() for a, b in zip(starts, starts[1:], strict=False)] == [[k for k, x in enumerate(lists) if m in x] for m in range(14)]
+    assert [x.tolist() for x in shared_rules._turned(shared_rules._listed([]), 2)] == [[0, 0, 0], []]
+
+
+@pytest.mark.parametrize("refined", [True, False])
+def test_driver_holds_rules_once(spark, refined, monkeypatch):
+    """The driver does not gather a list for each token and pair."""
+    texts = made(9, 40, "abdei")
+    strings = cut(tokenize(spark.createDataFrame([(x,) for x in texts], "s string"), "s"))
+    norm = {r.str_id: texts.index(r.norm) for r in strings.collect()}
+    monkeypatch.setattr(shared_rules, "_listed", None)
+    got = {(norm[r.derive_id], norm[r.plain_id]): (r.inter, r.uni) for r in shared_rules.greedy_pairs(strings, "0.7", refined, 2).collect()}
+    assert got == by_hand(texts, refined) and got
