@@ -60,6 +60,18 @@ def test_passes_are_the_greedy_choice(refined, bits, monkeypatch):
         assert got == by_hand(texts, refined) and len(got) > 20
 
 
+@pytest.mark.parametrize("refined", [True, False])
+def test_many_pairs_of_few_tokens_are_bits_too(refined, monkeypatch):
+    """A second string whose tokens fit a long is held against all others at once, however many of their pairs the strings have."""
+    monkeypatch.setattr(shared_rules, "BITS", 5)
+    monkeypatch.setattr(shared_rules.Held, "_one_by_one", None)
+    texts = made(3, 60, "ab", 5, 3)
+    own = held(texts, refined)
+    assert max(len(own.within(np.unique(own.flat[a:b]).astype(np.int64))) for a, b in zip(own.starts, own.starts[1:], strict=False)) > 10
+    got = {(x, y): (i, u) for y in range(len(texts)) for x, i, u in own.matches(y).tolist()}
+    assert got == by_hand(texts, refined) and len(got) > 20
+
+
 def test_refined_join_lists_no_occurrences(spark, monkeypatch):
     strings = cut(tokenize(spark.createDataFrame([(x,) for x in made(7, 60, "abdei")], "s string"), "s"))
     with monkeypatch.context() as m:
